@@ -148,20 +148,25 @@ def triangles(edges: DataFrame) -> DataFrame:
     return x.join(y, "b").join(z, ["a", "c"]).select("a", "b", "c")
 
 
-def fiedler_by_power(vertices: DataFrame, edges: DataFrame, rounds: int = 40) -> DataFrame:
-    """tab, x: the second Laplacian vector of a connected graph that no place should hold, by power iteration on (1.5 d I - L), d the largest degree, the mean being removed."""
-    both = kept(edges.select("u", "v").union(edges.select("v", "u")).distinct(), "edges")
+def fiedler_by_power(vertices: DataFrame, edges: DataFrame, rounds: int = 96, every: int = 8) -> DataFrame:
+    """tab, x: the second Laplacian vector of a connected graph that no place should hold.
+
+    Power iteration on (1.5 d I - L), d the largest degree: each round is one join with that matrix's entries and one sum.
+    After ``every`` rounds the mean is removed, the vector scaled, and written to the shared folder.
+    """
     degree = kept(degrees(vertices, edges), "degrees")
     most = 1.5 * (degree.agg(F.max("degree")).first()[0] or 1)
-    x = kept(degree.select("tab", "degree", ((F.pmod(F.xxhash64("tab"), F.lit(1000)) / 1000.0) - 0.5).alias("x")), "vector")
-    for _ in range(rounds):
-        got = both.join(x.select(F.col("tab").alias("v"), "x"), "v").groupBy("u").agg(F.sum("x").alias("got"))
-        moved = x.join(got, x.tab == got.u, "left").select("tab", "degree", ((most - F.col("degree")) * F.col("x") + F.coalesce("got", F.lit(0.0))).alias("x"))
-        moved = kept(moved, "moved")
-        total = moved.agg(F.avg("x").alias("m"), F.stddev_pop("x").alias("s"))
-        x = moved.crossJoin(F.broadcast(total)).select("tab", "degree", ((F.col("x") - F.col("m")) / F.when(F.col("s") > 0, F.col("s")).otherwise(1.0)).alias("x"))  # one row
-        x = kept(x, "vector")
-    return x.select("tab", "x")
+    entries = edges.select("u", "v", F.lit(1.0).alias("m")).union(edges.select("v", "u", F.lit(1.0))).union(degree.select("tab", "tab", most - F.col("degree")))
+    entries = kept(entries, "entries")
+    x = degree.select("tab", ((F.pmod(F.xxhash64("tab"), F.lit(1000)) / 1000.0) - 0.5).alias("x"))
+    for i in range(rounds + 1):
+        if i % every == 0:
+            x = kept(x, "vector")
+            total = x.agg(F.avg("x").alias("mean"), F.stddev_pop("x").alias("dev"))
+            x = x.crossJoin(F.broadcast(total)).select("tab", ((F.col("x") - F.col("mean")) / F.when(F.col("dev") > 0, F.col("dev")).otherwise(1.0)).alias("x"))  # one row
+        if i < rounds:
+            x = entries.join(x, entries.v == x.tab).groupBy("u").agg(F.sum(F.col("m") * F.col("x")).alias("x")).select(F.col("u").alias("tab"), "x")
+    return x
 
 
 def divide_by_component(vertices: DataFrame, edges: DataFrame, picker: str = "betweenness", quality: str = "link") -> DataFrame:

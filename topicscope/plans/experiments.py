@@ -9,7 +9,7 @@ from ..functions.gold import gold_frame
 from ..operators import ensemble, represent
 from ..operators.clustering import agglomerate
 from ..operators.topics import compare_runs, pair_scores, topic_counts
-from ..sources.catalog import Catalog, abbreviated, derived
+from ..sources.catalog import Catalog, abbreviated, abbreviations, derived
 from . import discover
 
 GOLD = {"cat_core": "fine6", "cat_all": "fine6", "cat_split": "split_source", "cat_generic": "fine6", "cat_audit": "fine6"}
@@ -84,7 +84,7 @@ def sampled_references(spark: SparkSession, folder: str, k: int = 4000) -> DataF
 
 
 def abbreviated_truth(spark: SparkSession, catalog: Catalog) -> DataFrame:
-    rows = [(a.table, a.name, abbreviated(a.table), abbreviated(a.name)) for a in catalog.attributes()]
+    rows = [(t, c, abbreviated(t), x) for t, df in catalog.tables.items() for c, x in abbreviations(df.columns).items()]
     return spark.createDataFrame(rows, "t1 string, c1 string, t2 string, c2 string")
 
 

@@ -131,7 +131,7 @@ def derived(spark: SparkSession, folder: str, which: str) -> Catalog:
 
         return Catalog(spark, {n: stamped(df) for n, df in t.items()})
     if which == "cat_abbrev":
-        return Catalog(spark, {abbreviated(n): df.withColumnsRenamed({c: abbreviated(c) for c in df.columns}) for n, df in t.items()})
+        return Catalog(spark, {abbreviated(n): df.withColumnsRenamed(abbreviations(df.columns)) for n, df in t.items()})
     if which == "cat_nulls":
         gap = lambda c: F.when(F.pmod(F.xxhash64(c, F.lit(1)), F.lit(10)) != 0, F.col(c))
         return Catalog(spark, {n: df.withColumns({c: gap(c) for c in KEYS[n][n != "lineitem" :] if c in df.columns}) for n, df in t.items()})
@@ -151,3 +151,19 @@ def abbreviated(name: str) -> str:
         return "".join(rest[:3]) or word[:3]
 
     return "_".join(short(w) if w else "" for w in name.split("_"))
+
+
+def abbreviations(names: Iterable[str]) -> dict[str, str]:
+    """The abbreviated names of a table's columns; a name that is taken gets a number.
+
+    >>> abbreviations(["orderdate", "orderstatus", "total"])
+    {'orderdate': 'rdr', 'orderstatus': 'rdr2', 'total': 'ttl'}
+    """
+    out: dict[str, str] = {}
+    for n in names:
+        short = abbreviated(n)
+        k = 1
+        while (f"{short}{k}" if k > 1 else short) in out.values():
+            k += 1
+        out[n] = f"{short}{k}" if k > 1 else short
+    return out
