@@ -18,15 +18,16 @@ from __future__ import annotations
 
 import math
 import re
+import uuid
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import crc_remainder, uniform
+from .common import crc_remainder, uniform, written
 
 WORDS = re.compile(r"[^\W\d_]+")
 ORDERS = range(6, 0, -1)
@@ -47,39 +48,45 @@ def grams_of(word: str, n: int) -> list[str]:
     return [padded[i : i + n] for i in range(len(padded) - n + 1)]
 
 
-def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Order 0: words; others: n-grams; each with its count in this batch."""
+def _counts(batches: Iterator[pa.RecordBatch], most: int = 60_000) -> Iterator[pa.RecordBatch]:
+    """Order 0: words; others: n-grams; each with its count over as many texts as give ``most`` different words."""
+    words: dict[str, Counter[str]] = {}
     for batch in batches:
-        words: dict[str, Counter[str]] = {}
         for lang, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
             words.setdefault(lang, Counter()).update(words_of(text.as_py()))
-        rows = []
-        for lang, seen in words.items():
-            rows += [(lang, 0, w, n) for w, n in seen.items()]
-            for order in ORDERS:
-                grams: Counter[str] = Counter()
-                for w, n in seen.items():
-                    for g in grams_of(w, order):
-                        grams[g] += n
-                rows += [(lang, order, g, n) for g, n in grams.items()]
-        columns = list(zip(*rows, strict=True)) or [[]] * 4
-        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.string(), pa.int32(), pa.string(), pa.int64()), strict=True)], ["lang", "order", "key", "n"])
+            if len(words[lang]) >= most:
+                yield from _counted(lang, words.pop(lang))
+    for lang, seen in words.items():
+        yield from _counted(lang, seen)
+
+
+def _counted(lang: str, words: Counter[str]) -> Iterator[pa.RecordBatch]:
+    for order in (0, *ORDERS):
+        seen = words
+        if order:
+            seen = Counter()
+            for w, n in words.items():
+                for g in grams_of(w, order):
+                    seen[g] += n
+        k = len(seen)
+        yield pa.RecordBatch.from_arrays([pa.array([lang] * k, pa.string()), pa.array([order] * k, pa.int32()), pa.array(list(seen), pa.string()), pa.array(list(seen.values()), pa.int64())], ["lang", "order", "key", "n"])
 
 
 class Model:
     """Per order a table of keys and a matrix of log10 relative frequencies, one column per language."""
 
-    def __init__(self, rows: list, totals: dict[tuple[str, int], int], penalty: float = 7.0) -> None:
+    def __init__(self, rows: Iterable[tuple[str, int, str, int]], totals: dict[tuple[str, int], int], penalty: float = 7.0) -> None:
+        """``rows``: language, order, key, count."""
+        rows = list(rows)
         self.langs = sorted({lang for lang, _ in totals})
         at = {lang: i for i, lang in enumerate(self.langs)}
-        self.penalty = penalty
+        self.penalty, self.name = penalty, uuid.uuid4().hex
         self.keys: list[dict[str, int]] = [{} for _ in range(7)]
-        for r in rows:
-            self.keys[r["order"]].setdefault(r["key"], len(self.keys[r["order"]]))
+        for _, order, key, _ in rows:
+            self.keys[order].setdefault(key, len(self.keys[order]))
         self.scores = [np.full((len(k) + 1, len(self.langs)), -penalty, np.float32) for k in self.keys]
-        for r in rows:
-            value = math.log10(r["n"] / totals[r["lang"], r["order"]])
-            self.scores[r["order"]][self.keys[r["order"]][r["key"]], at[r["lang"]]] = max(value, -penalty)
+        for lang, order, key, n in rows:
+            self.scores[order][self.keys[order][key], at[lang]] = max(math.log10(n / totals[lang, order]), -penalty)
 
     def unseen(self, word: str) -> np.ndarray:
         for order in ORDERS:
@@ -89,28 +96,65 @@ class Model:
                 return self.scores[order][found].mean(axis=0)
         return self.scores[0][-1]
 
-    def predict(self, text: str, cache: dict[str, np.ndarray], cache_size: int, sureness: int) -> tuple[str, float]:
-        words = words_of(text)
-        if not words or not self.langs:
+
+class Predictor:
+    """Predicts in one worker: scores of unseen words join the known words' matrix until it is full, then they are forgotten."""
+
+    held: dict[str, Predictor] = {}
+
+    def __init__(self, model: Model, cache_size: int = 100_000, sureness: int = 10) -> None:
+        self.model, self.sureness, self.known = model, sureness, len(model.keys[0])
+        self.matrix = np.empty((self.known + cache_size, len(model.langs)), np.float32)
+        self.matrix[: self.known] = model.scores[0][:-1]
+        self.table, self.used = dict(model.keys[0]), self.known
+
+    @classmethod
+    def of(cls, model: Model) -> Predictor:
+        if model.name not in cls.held:
+            cls.held.clear()
+            cls.held[model.name] = cls(model)
+        return cls.held[model.name]
+
+    def place(self, word: str) -> int:
+        """The word's row; -1 if it has no letter."""
+        found = self.table.get(word)
+        if found is not None:
+            return found
+        if not (word.isalpha() or any(map(str.isalpha, word))):
+            found = -1
+        else:
+            if self.used == len(self.matrix):
+                raise OverflowError
+            found, self.used = self.used, self.used + 1
+            self.matrix[found] = self.model.unseen(word)
+        self.table[word] = found
+        return found
+
+    def predict(self, text: str) -> tuple[str, float]:
+        """``sureness``: the score counts so many words as independent at most."""
+        model, words = self.model, WORDS.findall(text.lower())
+        if not words or not model.langs:
             return "und", 0.0
-        table, ids, total = self.keys[0], [], np.zeros(len(self.langs), np.float64)
-        for w in words:
-            i = table.get(w)
-            if i is not None:
-                ids.append(i)
-            elif w in cache:
-                total += cache[w]
-            else:
-                if len(cache) >= cache_size:
-                    cache.clear()
-                cache[w] = self.unseen(w)
-                total += cache[w]
-        if ids:
-            total += self.scores[0][ids].sum(axis=0, dtype=np.float64)
-        mean = total / len(words)
+        total, n = np.zeros(len(model.langs)), 0
+        for part in range(0, len(words), 50_000):
+            get, own = self.table.get, words[part : part + 50_000]
+            at = [get(w, -2) for w in own]
+            if -2 in at:
+                if self.used + at.count(-2) > len(self.matrix) or len(self.table) > 2 * len(self.matrix):
+                    self.table, self.used = dict(model.keys[0]), self.known
+                    at = [self.place(w) for w in own]
+                else:
+                    at = [self.place(w) if i == -2 else i for w, i in zip(own, at, strict=True)]
+            rows = np.array(at)
+            rows = rows[rows >= 0]
+            total += self.matrix[rows].sum(axis=0, dtype=np.float64)
+            n += len(rows)
+        if not n:
+            return "und", 0.0
+        mean = total / n
         best = int(np.argmax(mean))
-        odds = np.exp((mean - mean[best]) * math.log(10) * min(len(words), sureness))
-        return self.langs[best], float(1 / odds.sum())
+        odds = np.exp((mean - mean[best]) * math.log(10) * min(n, self.sureness))
+        return model.langs[best], float(1 / odds.sum())
 
 
 def train(docs: DataFrame, training_documents: int = 30_000, words: int = 20_000, grams: int = 10_000, seed: int = 5) -> Model:
@@ -120,27 +164,22 @@ def train(docs: DataFrame, training_documents: int = 30_000, words: int = 20_000
     if n > training_documents:
         labelled = labelled.where(uniform(seed, "text") < training_documents / n)
     counted = labelled.select("lang", "text").mapInArrow(_counts, "lang string, order int, key string, n long").groupBy("lang", "order", "key").agg(F.sum("n").alias("n"))
+    counted = written(counted, "counted")
     place = F.row_number().over(Window.partitionBy("lang", "order", F.pmod(F.xxhash64("key"), F.lit(16))).orderBy(F.desc("n"), "key"))
     total = counted.groupBy("lang", "order").agg(F.sum("n").alias("n"))
     most = F.when(F.col("order") == 0, words).otherwise(grams) / 16
-    rows = counted.withColumn("place", place).where(F.col("place") <= most).select("lang", "order", "key", "n").collect()
-    return Model(sorted(rows, key=lambda r: (r["order"], r["key"], r["lang"])), {(r["lang"], r["order"]): r["n"] for r in total.collect()})
-
-
-_cache: dict[int, dict[str, np.ndarray]] = {}
+    rows = counted.withColumn("place", place).where(F.col("place") <= most).select("lang", "order", "key", "n").toArrow()  # bounded per language
+    return Model(sorted(zip(*(rows.column(c).to_pylist() for c in ("lang", "order", "key", "n")), strict=True), key=lambda r: (r[1], r[2], r[0])), {(r["lang"], r["order"]): r["n"] for r in total.collect()})
 
 
-def identify(docs: DataFrame, model: Model, columns: tuple[str, ...] = ("doc_id",), cache_size: int = 200_000, sureness: int = 10) -> DataFrame:
-    """Per document its id, lang_pred and score; ``sureness``: the score counts so many words as independent at most."""
+def identify(docs: DataFrame, model: Model) -> DataFrame:
+    """Per document its id, lang_pred and score."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def predicted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        learned = sent.value
-        if id(learned) not in _cache:
-            _cache.clear()
-        cache = _cache.setdefault(id(learned), {})
+        predictor = Predictor.of(sent.value)
         for batch in batches:
-            found = [learned.predict(t.as_py(), cache, cache_size, sureness) for t in batch.column("text")]
+            found = [predictor.predict(t.as_py()) for t in batch.column("text")]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([x for x, _ in found], pa.string()), pa.array([x for _, x in found], pa.float64())], ["doc_id", "lang_pred", "score"])
 
     return docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(predicted, "doc_id long, lang_pred string, score double")
@@ -165,12 +204,9 @@ def accepted_documents(docs: DataFrame, least_score: float = 0.5, **settings: in
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def kept(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        learned = sent.value
-        if id(learned) not in _cache:
-            _cache.clear()
-        cache = _cache.setdefault(id(learned), {})
+        predictor = Predictor.of(sent.value)
         for batch in batches:
-            found = [learned.predict(t.as_py() or "", cache, 200_000, 10) for t in batch.column("text")]
+            found = [predictor.predict(t.as_py() or "") for t in batch.column("text")]
             yield batch.filter(pa.array([x != "und" and s >= least_score for x, s in found], pa.bool_()))
 
     return docs.mapInArrow(kept, docs.schema)

@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from .common import WHITE, components, text_or_empty, written
 
 _words: dict[str, int] = {}
-_WORDS_HELD = 400_000
+_WORDS_HELD = 150_000
 
 
 def shingles(text: str, width: int) -> np.ndarray:
