@@ -38,6 +38,8 @@ def written(df: DataFrame, name: str) -> DataFrame:
     """``df`` as a Parquet table in the shared folder, read again: cuts the lineage and survives lost executors."""
     path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    jvm_path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
+    jvm_path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).deleteOnExit(jvm_path)  # kept as long as the driver
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
