@@ -27,7 +27,7 @@ def split_name(name: str | None) -> list[str]:
 
 
 @udf(T.IntegerType())
-def token_count(name: str) -> int:
+def token_count(name):
     return len(split_name(name))
 
 
