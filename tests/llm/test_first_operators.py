@@ -146,3 +146,26 @@ def test_components(spark):
     edges = [(i, i + 1) for i in range(40)] + [(100, 300), (300, 200), (7, 7)]
     found = {r.node: r.root for r in components(spark.createDataFrame(edges, "a long, b long")).collect()}
     assert found == {**{i: 0 for i in range(41)}, 100: 100, 200: 100, 300: 100}
+
+
+def test_rows_that_share_an_id_all_stay(spark):
+    from topicscope.llm import ngram_join
+
+    rows = [(5, "one two three four five six"), (5, "seven eight nine ten eleven twelve"), (None, "a b c d e f"), (None, "g h i j k l"), (5, "one two three four five six"), (6, "a b c d e f")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    want = sorted([rows[0], rows[1], rows[3], rows[5]], key=str)
+    assert sorted(map(tuple, exact_dedup.keep_duplicates(docs).collect()), key=str) == want
+    assert sorted(map(tuple, ngram_join.keep_one_of_each(docs).collect()), key=str) == want
+
+
+def test_index_owners_have_ranges_of_keys(spark, small):
+    _, index = exact_dedup.hash_index(spark.read.parquet(f"{small}/documents.parquet"), bits=6, capacity=8, owners=4)
+    rows = index.collect()
+    ends = {}
+    for r in rows:
+        key = r.key % (1 << 64)
+        low, high = ends.get(r.owner, (key, key))
+        ends[r.owner] = (min(low, key), max(high, key))
+        assert r.chain == 1
+    spans = [ends[o] for o in sorted(ends)]
+    assert len(spans) == 4 and all(a[1] < b[0] for a, b in zip(spans, spans[1:], strict=False))

@@ -5,10 +5,11 @@
 2. *Directory*: keys are counted by their leading bits. Starting from one bucket, the directory doubles
    while a bucket is overfull and bits remain; cells that need no split share a bucket. It has at most
    2**bits entries, whatever the input, so it may be sent to all tasks.
-3. *Owners*: rows are grouped by bucket, key and the bytes of the normalised text, pre-aggregated where
-   they are read, so a hot group of copies leaves each task as one row. Texts with equal keys and other
-   bytes form a chain, one entry each.
-4. Each document finds its entry by key and digest.
+3. *Bytes*: rows are grouped by bucket, key and the bytes of the normalised text. They are pre-aggregated where
+   they are read, so a hot group of copies leaves each task as one row.
+4. *Owners*: an owner has a run of neighbouring buckets, that is a range of keys. It chains the entries of equal keys
+   and other bytes, and writes its part of the index, sorted by key, to the shared folder.
+5. Each document finds its entry in the index by key and digest.
 
 Defined results: null text counts as empty; empty texts are equal to each other; a row that repeats a
 document's id and text is a member of the same group (``keep_duplicates`` keeps one row of it); null ids
@@ -17,7 +18,7 @@ never become ``keep_id`` unless the whole group has none; an empty table gives n
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import WHITE, text_or_empty, written
@@ -55,38 +56,47 @@ def _cell(bits: int) -> Column:
     return F.shiftrightunsigned("key", 64 - bits).cast("int")
 
 
-def hash_index(docs: DataFrame, bits: int = 12, capacity: int = 4096) -> tuple[DataFrame, DataFrame]:
-    """The probe file (doc_id, key, sha) and the index (bucket, key, chain, sha, keep_id, group_size)."""
+def hash_index(docs: DataFrame, bits: int = 12, capacity: int = 4096, owners: int | None = None) -> tuple[DataFrame, DataFrame]:
+    """The probe file (doc_id, key, sha) and the index (owner, bucket, key, chain, sha, keep_id, group_size).
+
+    ``owners``: the session's number of shuffle partitions, if not given; never more than there are buckets.
+    """
     spark = docs.sparkSession
     texts = docs.select("doc_id", normalised(text_or_empty()).alias("body"))
     probe = written(texts.select("doc_id", F.xxhash64("body").alias("key"), F.sha2("body", 256).alias("sha")), "probe")
     counts = {r["cell"]: r["n"] for r in probe.groupBy(_cell(bits).alias("cell")).agg(F.count("*").alias("n")).collect()}
     bucket_of, _ = build_directory(counts, bits, capacity)
+    buckets = bucket_of[-1] + 1
+    owners = min(buckets, owners or int(spark.conf.get("spark.sql.shuffle.partitions")))
     directory = F.broadcast(spark.createDataFrame(list(enumerate(bucket_of)), "cell int, bucket int"))  # 2**bits rows
     entries = (
         texts.select("doc_id", "body", F.xxhash64("body").alias("key")).withColumn("cell", _cell(bits)).join(directory, "cell")
         .groupBy("bucket", "key", "body").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
-        .select("bucket", "key", F.sha2("body", 256).alias("sha"), "keep_id", "group_size")
+        .select(F.floor(F.col("bucket") * owners / buckets).cast("int").alias("owner"), "bucket", "key", F.sha2("body", 256).alias("sha"), "keep_id", "group_size")
     )
-    return probe, entries
+    owned = entries.repartition(owners, "owner").withColumn("chain", F.row_number().over(Window.partitionBy("owner", "key").orderBy("keep_id", "sha")))
+    return probe, written(owned.sortWithinPartitions("owner", "key", "chain"), "index")
 
 
 def exact_duplicates(docs: DataFrame, bits: int = 12, capacity: int = 4096) -> DataFrame:
     """One row per document: doc_id, keep_id, group_size, kept, text_sha256."""
-    probe, entries = hash_index(docs, bits, capacity)
-    return probe.join(entries.drop("bucket"), ["key", "sha"]).select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), F.col("sha").alias("text_sha256"))
+    probe, index = hash_index(docs, bits, capacity)
+    return probe.join(index.select("key", "sha", "keep_id", "group_size"), ["key", "sha"]).select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), F.col("sha").alias("text_sha256"))
+
 
+def keep_duplicates(docs: DataFrame, bits: int = 12, capacity: int = 4096) -> DataFrame:
+    """The rows of ``docs`` (all columns) that stay: of equal texts the row with the smallest id, once.
 
-def chains(entries: DataFrame) -> DataFrame:
-    """Entries whose key is shared by texts of other bytes, with their place in the chain (a chain has a few entries)."""
-    shared = entries.groupBy("key").agg(F.count("*").alias("length")).where("length > 1")
-    return entries.join(shared, "key")
+    Rows are told apart by id and key, so rows of other texts that share an id, or have none, all stay.
+    """
+    _, index = hash_index(docs, bits, capacity)
+    kept = index.select(_id("keep_id").alias("__id"), F.col("key").alias("__key"))
+    own = docs.withColumn("__id", _id("doc_id")).withColumn("__key", F.xxhash64(normalised(text_or_empty())))
+    return own.join(kept, ["__id", "__key"], "left_semi").dropDuplicates(["__id", "__key"]).select(*docs.columns)
 
 
-def keep_duplicates(docs: DataFrame, bits: int = 12, capacity: int = 4096) -> DataFrame:
-    """The rows of ``docs`` (all columns) that stay: of equal texts the row with the smallest id, once."""
-    kept = exact_duplicates(docs, bits, capacity).where("kept").select(F.col("doc_id").alias("__kept_id")).distinct()
-    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col("__kept_id")), "left_semi").dropDuplicates(["doc_id"])
+def _id(column: str) -> Column:
+    return F.coalesce(F.col(column).cast("long"), F.lit(-(1 << 63)))
 
 
 ORACLE = r"""
