@@ -36,5 +36,6 @@ def write(df: DataFrame, kind: str, name: str, partition_by: tuple[str, ...] = (
 
 
 def write_bucketed(df: DataFrame, table: str, buckets: int, *keys: str) -> None:
-    """A table whose joins and sums on ``keys`` need no shuffle."""
-    df.write.mode("overwrite").bucketBy(buckets, *keys).sortBy(*keys).format("parquet").saveAsTable(table)
+    """A table whose joins and sums on ``keys`` need no shuffle; its files lie in a folder of their own, so an older one is not in the way."""
+    df.sparkSession.sql(f"DROP TABLE IF EXISTS {table}")
+    df.write.bucketBy(buckets, *keys).sortBy(*keys).format("parquet").option("path", fresh_path(df.sparkSession, table)).saveAsTable(table)
