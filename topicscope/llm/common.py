@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
 
@@ -22,6 +24,14 @@ def text_or_empty(column: str = "text") -> Column:
     return F.coalesce(F.col(column), F.lit(""))
 
 
+def give_back() -> None:
+    """Returns a worker's free memory to the system, where the C library can; idle workers then hold little between stages."""
+    gc.collect()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder that all executors share: the session's ``spark.checkpoint.dir``; a temporary one only where none is set."""
     known = spark.conf.get("spark.checkpoint.dir", None)
@@ -54,6 +64,21 @@ def crc_remainder(column: str, modulus: int) -> Column:
     return F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")) % F.lit(modulus)
 
 
+def most_frequent(counts: DataFrame, n: str, most: int) -> DataFrame:
+    """The rows of the highest counts (column ``n``, positive), ``most`` at most.
+
+    Counts are dealt into 32 classes per power of two; the least class that still fits is the threshold. So the driver
+    receives a few thousand sums and then no more than ``most`` rows, however many tasks there are.
+    """
+    level = F.floor(F.log2(n) * 32).cast("int")
+    room, least = most, 1 << 30
+    for r in sorted(counts.groupBy(level.alias("level")).agg(F.count("*").alias("k")).collect(), key=lambda r: -r["level"]):
+        if r["k"] > room:
+            break
+        room, least = room - r["k"], r["level"]
+    return counts.where(level >= least)
+
+
 def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
     """``node, root``: the smallest node of each connected component of ``edges`` (``a``, ``b``, both long).
 

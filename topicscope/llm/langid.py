@@ -21,13 +21,14 @@ import re
 import uuid
 from collections import Counter
 from collections.abc import Iterable, Iterator
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import crc_remainder, uniform, written
+from .common import crc_remainder, give_back, uniform, written
 
 WORDS = re.compile(r"[^\W\d_]+")
 ORDERS = range(6, 0, -1)
@@ -56,8 +57,9 @@ def _counts(batches: Iterator[pa.RecordBatch], most: int = 60_000) -> Iterator[p
             words.setdefault(lang, Counter()).update(words_of(text.as_py()))
             if len(words[lang]) >= most:
                 yield from _counted(lang, words.pop(lang))
-    for lang, seen in words.items():
-        yield from _counted(lang, seen)
+    for lang in sorted(words):
+        yield from _counted(lang, words.pop(lang))
+    give_back()
 
 
 def _counted(lang: str, words: Counter[str]) -> Iterator[pa.RecordBatch]:
@@ -138,14 +140,12 @@ class Predictor:
         total, n = np.zeros(len(model.langs)), 0
         for part in range(0, len(words), 50_000):
             get, own = self.table.get, words[part : part + 50_000]
-            at = [get(w, -2) for w in own]
-            if -2 in at:
-                if self.used + at.count(-2) > len(self.matrix) or len(self.table) > 2 * len(self.matrix):
-                    self.table, self.used = dict(model.keys[0]), self.known
-                    at = [self.place(w) for w in own]
-                else:
-                    at = [self.place(w) if i == -2 else i for w, i in zip(own, at, strict=True)]
-            rows = np.array(at)
+            rows = np.fromiter(map(get, own, repeat(-2)), np.int64, len(own))
+            missed = np.flatnonzero(rows == -2).tolist()
+            if missed:
+                if self.used + len(missed) > len(self.matrix) or len(self.table) > 2 * len(self.matrix):
+                    self.table, self.used, missed = dict(model.keys[0]), self.known, range(len(own))
+                rows[missed] = [self.place(own[i]) for i in missed]
             rows = rows[rows >= 0]
             total += self.matrix[rows].sum(axis=0, dtype=np.float64)
             n += len(rows)
@@ -181,6 +181,9 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
         for batch in batches:
             found = [predictor.predict(t.as_py()) for t in batch.column("text")]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([x for x, _ in found], pa.string()), pa.array([x for _, x in found], pa.float64())], ["doc_id", "lang_pred", "score"])
+        Predictor.held.clear()
+        del predictor
+        give_back()
 
     return docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(predicted, "doc_id long, lang_pred string, score double")
 
@@ -208,5 +211,8 @@ def accepted_documents(docs: DataFrame, least_score: float = 0.5, **settings: in
         for batch in batches:
             found = [predictor.predict(t.as_py() or "") for t in batch.column("text")]
             yield batch.filter(pa.array([x != "und" and s >= least_score for x, s in found], pa.bool_()))
+        Predictor.held.clear()
+        del predictor
+        give_back()
 
     return docs.mapInArrow(kept, docs.schema)

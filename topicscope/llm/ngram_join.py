@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WHITE, components, text_or_empty, written
+from .common import WHITE, components, give_back, text_or_empty, written
 
 _words: dict[str, int] = {}
 _WORDS_HELD = 150_000
@@ -178,6 +178,8 @@ def _keyed(docs: DataFrame, width: int, bands: int, rows: int) -> DataFrame:
                 grams = shingles(text.as_py(), width)
                 found.append(band_keys(minhash(grams, bands * rows), bands) if len(grams) else None)
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(found, pa.list_(pa.int64()))], ["doc_id", "h1", "h2", "keys"])
+        _words.clear()
+        give_back()
 
     body = F.regexp_replace(text_or_empty(), WHITE, " ")
     return docs.select(body.alias("body"), F.col("doc_id").cast("long").alias("doc_id")).select("body", "doc_id", *_identity(F.col("body"))).mapInArrow(keys, "doc_id long, h1 long, h2 long, keys array<long>")
@@ -210,6 +212,8 @@ def _compared(shipped: DataFrame, width: int, bands: int, rows: int, step: int,
                 out.clear()
         done()
         yield _links(out)
+        _words.clear()
+        give_back()
 
     return shipped.mapInArrow(compare, "text_id long, docs long, texts long, to_id long")
 
@@ -219,10 +223,10 @@ def _links(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["text_id", "docs", "texts", "to_id"])
 
 
-def similar_documents(
+def classed_texts(
     docs: DataFrame, threshold: float = 0.8, width: int = 5, bands: int = 30, rows: int = 6, step: int = 20, tolerance: float = 1e-5, block: int = 512
-) -> DataFrame:
-    """Per document: doc_id, class_id, class_size (documents), n_links (documents), n_text_links (different texts)."""
+) -> tuple[DataFrame, DataFrame]:
+    """The documents' keys (doc_id, h1, h2), and per text its class, links, smallest id, and whether it stays for its class."""
     keyed = written(_keyed(docs, width, bands, rows), "keyed")
     texts = keyed.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("keys").alias("keys"))
     texts = written(texts.withColumn("text_id", F.monotonically_increasing_id()), "texts")
@@ -244,12 +248,29 @@ def similar_documents(
     roots = components(links.select(F.col("text_id").alias("a"), F.col("to_id").alias("b")))
     counts = links.groupBy("text_id").agg(F.sum("docs").alias("docs"), F.sum("texts").alias("texts"))
     classed = texts.drop("keys").join(counts, "text_id", "left").join(roots, texts.text_id == roots.node, "left").withColumn("class", F.coalesce("root", "text_id"))
-    classes = classed.groupBy("class").agg(F.min("rep").alias("class_id"), F.sum("copies").alias("class_size"))
-    per_text = classed.join(classes, "class").select("h1", "h2", "class_id", "class_size", (F.col("copies") - 1 + F.coalesce("docs", F.lit(0))).alias("n_links"), F.coalesce("texts", F.lit(0)).alias("n_text_links"))
-    return keyed.select("doc_id", "h1", "h2").join(per_text, ["h1", "h2"]).drop("h1", "h2")
+    first = F.struct(F.col("rep").isNull().alias("none"), "rep", "text_id")
+    classes = classed.groupBy("class").agg(F.min("rep").alias("class_id"), F.sum("copies").alias("class_size"), F.min(first)["text_id"].alias("first"))
+    per_text = classed.join(classes, "class").select(
+        "h1", "h2", "rep", "class_id", "class_size", (F.col("copies") - 1 + F.coalesce("docs", F.lit(0))).alias("n_links"), F.coalesce("texts", F.lit(0)).alias("n_text_links"), (F.col("text_id") == F.col("first")).alias("stays"),
+    )
+    return keyed.select("doc_id", "h1", "h2"), per_text
+
+
+def similar_documents(docs: DataFrame, **settings) -> DataFrame:
+    """Per document: doc_id, class_id, class_size (documents), n_links (documents), n_text_links (different texts)."""
+    keyed, per_text = classed_texts(docs, **settings)
+    return keyed.join(per_text.drop("rep", "stays"), ["h1", "h2"]).drop("h1", "h2")
 
 
 def keep_one_of_each(docs: DataFrame, **settings) -> DataFrame:
-    """The rows of ``docs`` (all columns) with the smallest id of their class, once."""
-    kept = similar_documents(docs, **settings).where(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.col("doc_id").alias("__kept_id")).distinct()
-    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col("__kept_id")), "left_semi").dropDuplicates(["doc_id"])
+    """Of each class the row of ``docs`` (all columns) with the smallest id, once.
+
+    Rows are told apart by id and text, so rows of other classes that share an id, or have none, all stay.
+    """
+    _, per_text = classed_texts(docs, **settings)
+    low = F.lit(-(1 << 63))
+    kept = per_text.where("stays").select(F.coalesce("rep", low).alias("__id"), F.col("h1").alias("__h1"), F.col("h2").alias("__h2"))
+    h1, h2 = _identity(F.regexp_replace(text_or_empty(), WHITE, " "))
+    own = docs.withColumns({"__id": F.coalesce(F.col("doc_id").cast("long"), low), "__h1": h1, "__h2": h2})
+    names = ["__id", "__h1", "__h2"]
+    return own.join(kept, names, "left_semi").dropDuplicates(names).select(*docs.columns)

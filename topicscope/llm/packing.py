@@ -27,6 +27,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import give_back
+
 FIELDS = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
 SCHEMA = ", ".join(f"{x} long" for x in FIELDS)
 #: Texts of these characters alone go to the faster library; classes of all others may differ between Unicode versions.
@@ -39,10 +41,7 @@ class Encoder:
     held: dict[tuple, Encoder] = {}
 
     def __init__(self, path: str, fast_path: str | None, pattern: str | None) -> None:
-        from tokenizers import Tokenizer
-
-        self.whole = Tokenizer.from_file(path)
-        self.fast = None
+        self.path, self.whole, self.fast = path, None, None
         if fast_path:
             import tiktoken
 
@@ -59,6 +58,10 @@ class Encoder:
     def ids(self, text: str) -> np.ndarray:
         if self.fast is not None and not PLAIN.search(text):
             return np.asarray(self.fast.encode_to_numpy(text, disallowed_special=()), dtype="<u4")
+        if self.whole is None:  # most corpora's workers never need it
+            from tokenizers import Tokenizer
+
+            self.whole = Tokenizer.from_file(self.path)
         return np.asarray(self.whole.encode(text, add_special_tokens=False).ids, dtype="<u4")
 
 
@@ -166,6 +169,7 @@ def pack(docs: DataFrame, path: str, fast_path: str | None = None, pattern: str
             yield packer.out()
         packer.close()
         yield packer.out()
+        give_back()
 
     return docs.select(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")).alias("text")).mapInArrow(packed, SCHEMA)
 
