@@ -25,6 +25,8 @@ import sentencepiece
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import most_frequent, written
+
 MARK = "▁"
 UNIT = re.compile(f"{MARK}+[^{MARK}\n]*|\n[^{MARK}\n]*|[^{MARK}\n]+")
 SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
@@ -94,7 +96,8 @@ def _summaries(batches: Iterator[pa.RecordBatch], kept: int) -> Iterator[pa.Reco
 def frequent_units(docs: DataFrame, table_size: int, kept: int) -> list[str]:
     """The units to be sent to all workers, at most ``table_size``."""
     found = docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(lambda b: _summaries(b, kept), "unit string, n long")
-    return [r["unit"] for r in found.groupBy("unit").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "unit").limit(table_size).collect()]
+    sums = written(found.groupBy("unit").agg(F.sum("n").alias("n")), "units")
+    return [r["unit"] for r in most_frequent(sums, "n", table_size).select("unit").collect()]
 
 
 def token_counts(docs: DataFrame, model_path: str, limit: int = 4096, table_size: int = 16384, kept: int = 4096, cache_size: int = 300_000) -> DataFrame:
