@@ -169,3 +169,12 @@ def test_index_owners_have_ranges_of_keys(spark, small):
         assert r.chain == 1
     spans = [ends[o] for o in sorted(ends)]
     assert len(spans) == 4 and all(a[1] < b[0] for a, b in zip(spans, spans[1:], strict=False))
+
+
+def test_most_frequent_fits_its_bound(spark):
+    from topicscope.llm.common import most_frequent
+
+    rows = spark.createDataFrame([(f"w{i}", 1 + i // 10) for i in range(500)], "w string, n long")
+    found = [r.n for r in most_frequent(rows, "n", 100).collect()]
+    assert 60 <= len(found) <= 100 and min(found) > 30
+    assert most_frequent(rows, "n", 3).count() == 0 and most_frequent(rows.limit(0), "n", 3).count() == 0
