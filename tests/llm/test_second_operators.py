@@ -141,12 +141,12 @@ def test_gradients_by_differences():
     use = np.full(18, 1 / 18)
 
     def loss():
-        states = net.forward(x, first, np.zeros((3, 5)))[0]
-        return -net.output(states.reshape(-1, 5), y.ravel())[0].sum() / 18
+        states = net.forward(x, first, np.zeros((5, 3)))[0]
+        return -net.output(lm_scoring.flat_states(states), y.ravel())[0].sum() / 18
 
-    states, saved, kept, _ = net.forward(x, first, np.zeros((3, 5)))
-    _, grads, back = net.output(states.reshape(-1, 5).copy(), y.ravel(), use)
-    net.backward(x, saved, kept, back.reshape(states.shape), grads)
+    states, saved, _ = net.forward(x, first, np.zeros((5, 3)))
+    _, grads, back = net.output(lm_scoring.flat_states(states), y.ravel(), use)
+    net.backward(x, first, saved, back.reshape(5, 6, 3).transpose(1, 0, 2), grads)
     for name, w in net.w.items():
         for at in rng.integers(0, w.size, 6):
             spot = np.unravel_index(at, w.shape)
@@ -161,7 +161,7 @@ def test_gradients_by_differences():
 
 def test_output_is_a_distribution():
     net = lm_scoring.Network(np.arange(1, 65).astype(float), 4)
-    states = np.repeat(np.random.default_rng(0).standard_normal((1, 4)).astype(np.float32), 64, axis=0)
+    states = np.repeat(np.random.default_rng(0).standard_normal((4, 1)).astype(np.float32), 64, axis=1)
     assert np.exp(net.output(states, np.arange(64))[0]).sum() == pytest.approx(1, abs=1e-5)
 
 

@@ -20,8 +20,10 @@ count is 0; an empty table gives no rows.
 from __future__ import annotations
 
 import math
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -29,12 +31,11 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WHITE, crc_remainder, text_or_empty, written
+from .common import crc_remainder, most_frequent, text_or_empty, written
 
 END, RARE, WIDTH = 0, 1, 32
 #: Updates until the full learning rate is reached, and updates that a partition's lanes are sized for.
-WARM_UP, UPDATES = 40, 400
-LETTERS = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+WARM_UP, UPDATES = 40, 250
 
 
 @dataclass
@@ -67,101 +68,141 @@ class Network:
         self.w["bias"][:hidden] = -1.0
 
     def forward(self, x: np.ndarray, fresh: np.ndarray, state: np.ndarray) -> tuple:
-        """States after each step of a window (span, lanes); ``fresh`` marks first tokens, whose state starts at zero."""
+        """States (span, hidden, lanes) of a window; ``fresh`` marks first tokens, whose state starts at zero.
+
+        Arrays keep the lanes last, so that a step works on contiguous rows and in place. Returns the states, what ``backward``
+        needs, and the last state (hidden, lanes).
+        """
         w, n = self.w, self.hidden
-        into = w["in"][x] + w["bias"]
-        kept = (~fresh).astype(np.float32)[:, :, None]
-        saved, h = [], state
+        # inputs of the gates are kept negated, those of the new state times -2, as 1 / (1 + exp(.)) takes them
+        sign = np.array([-1.0] * (2 * n) + [-2.0] * n, w["in"].dtype)
+        into = np.ascontiguousarray(((w["in"] + w["bias"]) * sign)[x].transpose(0, 2, 1))
+        out, before, reset = (np.empty((len(x), n, x.shape[1]), into.dtype) for _ in range(3))
+        gate_w, new_w = -w["gates"].T, -2 * w["new"].T
+        starts = fresh.any(axis=1)
+        h, pre_gates, pre_new = state, np.empty_like(into[0, : 2 * n]), np.empty_like(into[0, :n])
         for t in range(len(x)):
-            h = h * kept[t]
-            gates = 1 / (1 + np.exp(-(into[t, :, : 2 * n] + h @ w["gates"])))
-            z, r = gates[:, :n], gates[:, n:]
-            c = np.tanh(into[t, :, 2 * n :] + (r * h) @ w["new"])
-            out = h + z * (c - h)
-            saved.append((h, gates, c))
-            h = out
-            into[t, :, :n] = out
-        return into[:, :, :n], saved, kept, h
+            if starts[t]:
+                h = np.multiply(h, ~fresh[t], out=before[t])
+            gates, c, rh, s = into[t, : 2 * n], into[t, 2 * n :], reset[t], out[t]
+            gates += np.matmul(gate_w, h, out=pre_gates)
+            _sigmoid(gates)
+            np.multiply(gates[n:], h, out=rh)
+            c += np.matmul(new_w, rh, out=pre_new)
+            _sigmoid(c)  # tanh(x) = 2 / (1 + exp(-2 x)) - 1
+            c *= 2
+            c -= 1
+            np.subtract(c, h, out=s)
+            s *= gates[:n]
+            s += h
+            h = s
+        same = np.flatnonzero(~starts)  # elsewhere the state before a step is the one after the last
+        before[same[same > 0]] = out[same[same > 0] - 1]
+        if len(x) and not starts[0]:
+            before[0] = state
+        return out, (into, before, reset, starts), h.copy()
 
     def output(self, states: np.ndarray, y: np.ndarray, gradient: np.ndarray | None = None) -> tuple:
-        """Natural log probability of each symbol; with ``gradient`` (the places to learn from) also the gradients."""
+        """Natural log probability of each symbol after its state (hidden, tokens); with ``gradient`` (each token's weight) the gradients instead."""
         w = self.w
-        k, inside = y // WIDTH, y % WIDTH
-        logits = states @ w["class"] + w["class_bias"]
-        logits -= logits.max(axis=1, keepdims=True)
+        k = y // WIDTH
+        order = np.argsort(k.astype(np.uint16), kind="stable")  # short keys are sorted by digits
+        states, k, inside = states[:, order], k[order], y[order] % WIDTH
+        cuts = np.searchsorted(k, np.arange(w["class"].shape[1] + 1)).tolist()
         at = np.arange(len(y))
-        own = logits[at, k]
-        np.exp(logits, out=logits)
-        total = logits.sum(axis=1)
-        score = own - np.log(total)
-        order = np.argsort(k, kind="stable")
-        cuts = np.searchsorted(k[order], np.arange(w["class"].shape[1] + 1))
-        grads = None
+        own, logits, total = _softmax(w["class"].T @ states + w["class_bias"][:, None], k, at)
+        score = None if gradient is not None else own - np.log(total)
+        grads, back = None, None
         if gradient is not None:
-            dl = logits / total[:, None]
-            dl[at, k] -= 1
-            dl *= gradient[:, None]
-            back = dl @ w["class"].T
-            grads = {"class": states.T @ dl, "class_bias": dl.sum(axis=0), "word": np.zeros_like(w["word"]), "word_bias": np.zeros_like(w["word_bias"])}
+            gradient = gradient[order]
+            logits *= gradient / total
+            logits[k, at] -= gradient
+            back = w["class"] @ logits
+            grads = {"class": states @ logits.T, "class_bias": logits.sum(axis=1), "word": np.zeros_like(w["word"]), "word_bias": np.zeros_like(w["word_bias"])}
         for c in range(len(cuts) - 1):
-            mine = order[cuts[c] : cuts[c + 1]]
-            if not len(mine):
+            a, b = cuts[c], cuts[c + 1]
+            if a == b:
                 continue
-            s = states[mine]
-            inner = s @ w["word"][c] + w["word_bias"][c]
-            inner -= inner.max(axis=1, keepdims=True)
-            row = np.arange(len(mine))
-            own = inner[row, inside[mine]]
-            np.exp(inner, out=inner)
-            sums = inner.sum(axis=1)
-            score[mine] += own - np.log(sums)
-            if grads is not None:
-                inner /= sums[:, None]
-                inner[row, inside[mine]] -= 1
-                inner *= gradient[mine][:, None]
-                grads["word"][c], grads["word_bias"][c] = s.T @ inner, inner.sum(axis=0)
-                back[mine] += inner @ w["word"][c].T
-        return (score, grads, back) if grads is not None else (score, None, None)
-
-    def backward(self, x: np.ndarray, saved: list, kept: np.ndarray, back: np.ndarray, grads: dict) -> None:
-        """Gradients of the recurrent part, through one window."""
+            s, cell = states[:, a:b], inside[a:b]
+            own, inner, total = _softmax(w["word"][c].T @ s + w["word_bias"][c][:, None], cell, at[: b - a])
+            if grads is None:
+                score[a:b] += own - np.log(total)
+            else:
+                inner *= gradient[a:b] / total
+                inner[cell, at[: b - a]] -= gradient[a:b]
+                grads["word"][c], grads["word_bias"][c] = s @ inner.T, inner.sum(axis=1)
+                back[:, a:b] += w["word"][c] @ inner
+        place = np.empty(len(y), np.int64)
+        place[order] = at
+        return (score[place], None, None) if grads is None else (None, grads, back[:, place])
+
+    def backward(self, x: np.ndarray, fresh: np.ndarray, saved: tuple, back: np.ndarray, grads: dict) -> None:
+        """Gradients of the recurrent part, through one window; sums over steps are made at the end, at once."""
         w, n = self.w, self.hidden
-        span, lanes = x.shape
-        into = np.empty((span, lanes, 3 * n), np.float32)
-        grads["gates"], grads["new"] = np.zeros_like(w["gates"]), np.zeros_like(w["new"])
-        dh = np.zeros((lanes, n), np.float32)
-        for t in range(span - 1, -1, -1):
-            h, gates, c = saved[t]
-            z, r = gates[:, :n], gates[:, n:]
-            dh = dh + back[t]
-            dc = dh * z * (1 - c * c)
-            drh = dc @ w["new"].T
-            into[t, :, 2 * n :] = dc
-            into[t, :, :n] = dh * (c - h) * z * (1 - z)
-            into[t, :, n : 2 * n] = drh * h * r * (1 - r)
-            pre = into[t, :, : 2 * n]
-            grads["gates"] += h.T @ pre
-            grads["new"] += (r * h).T @ dc
-            dh = (dh * (1 - z) + drh * r + pre @ w["gates"].T) * kept[t]
-        flat, rows = x.ravel(), into.reshape(-1, 3 * n)
+        into, before, reset, starts = saved
+        z, r, c = into[:, :n], into[:, n : 2 * n], into[:, 2 * n :]
+        shut = 1 - z
+        to_new = z * (1 - c * c)
+        to_z = (c - before) * z
+        to_z *= shut
+        to_r = before * r
+        to_r *= 1 - r
+        made = np.empty_like(into)
+        dh, new_part, gate_part = np.zeros_like(before[0]), np.empty_like(before[0]), np.empty_like(before[0])
+        for t in range(len(x) - 1, -1, -1):
+            dh += back[t]
+            dc = np.multiply(dh, to_new[t], out=made[t, 2 * n :])
+            np.matmul(w["new"], dc, out=new_part)
+            np.multiply(dh, to_z[t], out=made[t, :n])
+            np.multiply(new_part, to_r[t], out=made[t, n : 2 * n])
+            new_part *= r[t]
+            dh *= shut[t]
+            dh += new_part
+            dh += np.matmul(w["gates"], made[t, : 2 * n], out=gate_part)
+            if starts[t]:
+                dh *= ~fresh[t]
+        rows = np.ascontiguousarray(made.transpose(0, 2, 1)).reshape(-1, 3 * n)
+        grads["gates"] = flat_states(before) @ rows[:, : 2 * n]
+        grads["new"] = flat_states(reset) @ rows[:, 2 * n :]
         grads["bias"] = rows.sum(axis=0)
+        flat = x.ravel().astype(np.uint16)  # short keys are sorted by digits
         order = np.argsort(flat, kind="stable")
         met, first = np.unique(flat[order], return_index=True)
         grads["in"] = np.zeros_like(w["in"])
         grads["in"][met] = np.add.reduceat(rows[order], first, axis=0)
 
 
+def flat_states(states: np.ndarray) -> np.ndarray:
+    """(span, hidden, lanes) as (hidden, span * lanes)."""
+    return states.transpose(1, 0, 2).reshape(states.shape[1], -1)
+
+
+def _sigmoid(x: np.ndarray) -> None:
+    """1 / (1 + exp(x)) in place; where the exponential has no room the result is 0."""
+    np.exp(x, out=x)
+    x += 1
+    np.reciprocal(x, out=x)
+
+
+def _softmax(logits: np.ndarray, row: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The chosen logits, exponentials in place, and their sums; logits stay below what a float's exponential can hold."""
+    np.minimum(logits, 80, out=logits)
+    own = logits[row, at]
+    np.exp(logits, out=logits)
+    return own, logits, logits.sum(axis=0)
+
+
 class Lanes:
     """Documents run side by side: a lane takes the next document when its own ends."""
 
     def __init__(self, lanes: int, span: int, hidden: int) -> None:
         self.size, self.span = lanes, span
         self.queue: list[list] = []  # per lane: rows (before, symbol, number, first) and the place reached
-        self.state = np.zeros((0, hidden), np.float32)
+        self.state = np.zeros((hidden, 0), np.float32)
 
     @staticmethod
     def document(number: int, symbols: np.ndarray) -> np.ndarray:
-        rows = np.zeros((4, len(symbols)), np.int64)
+        rows = np.zeros((4, len(symbols)), np.int32)
         rows[0, 0], rows[0, 1:], rows[1], rows[2], rows[3, 0] = END, symbols[:-1], symbols, number, 1
         return rows
 
@@ -186,14 +227,14 @@ class Lanes:
                     self.queue.append([self.document(*d), 0])
             if not self.queue:
                 return
-            self.state = np.concatenate([self.state[keep], np.zeros((len(self.queue) - len(keep), self.state.shape[1]), np.float32)])
-            out = np.zeros((4, span, len(self.queue)), np.int64)
-            out[2] = -1
+            self.state = np.concatenate([self.state[:, keep], np.zeros((len(self.state), len(self.queue) - len(keep)), np.float32)], axis=1)
+            out = np.zeros((len(self.queue), 4, span), np.int32)
+            out[:, 2] = -1
             for i, lane in enumerate(self.queue):
                 part = lane[0][:, lane[1] : lane[1] + span]
-                out[:, : part.shape[1], i] = part
+                out[i, :, : part.shape[1]] = part
                 lane[1] += span
-            yield out
+            yield np.ascontiguousarray(out.transpose(1, 2, 0))
 
 
 class Trainer:
@@ -201,64 +242,84 @@ class Trainer:
 
     def __init__(self, net: Network, rate: float) -> None:
         self.net, self.rate, self.step = net, rate, 0
-        self.m = {k: np.zeros_like(v) for k, v in net.w.items()}
-        self.v = {k: np.zeros_like(v) for k, v in net.w.items()}
+        self.flat = np.concatenate([v.ravel() for v in net.w.values()])  # the weights become views of it
+        self.m, self.v, at = np.zeros_like(self.flat), np.zeros_like(self.flat), 0
+        for k, w in net.w.items():
+            net.w[k] = self.flat[at : at + w.size].reshape(w.shape)
+            at += w.size
 
     def run(self, documents: Iterator[tuple[int, np.ndarray]], lanes: int, span: int) -> int:
+        np.seterr(over="ignore")
         track, tokens = Lanes(lanes, span, self.net.hidden), 0
         for x, y, number, first in track.windows(documents):
-            states, saved, kept, track.state = self.net.forward(x, first > 0, track.state)
+            fresh = first > 0
+            states, saved, track.state = self.net.forward(x, fresh, track.state)
             use = (number.ravel() >= 0).astype(np.float32)
             n = int(use.sum())
-            _, grads, back = self.net.output(states.reshape(-1, self.net.hidden), y.ravel(), use / max(n, 1))
-            self.net.backward(x, saved, kept, back.reshape(states.shape), grads)
-            self.update(grads)
+            _, grads, back = self.net.output(flat_states(states), y.ravel(), use / max(n, 1))
+            self.net.backward(x, fresh, saved, back.reshape(self.net.hidden, *x.shape).transpose(1, 0, 2), grads)
+            self.update(grads, n / (lanes * span))
             tokens += n
         return tokens
 
-    def update(self, grads: dict) -> None:
+    def update(self, grads: dict, share: float) -> None:
+        """``share``: how full the window was; when few lanes are left, steps are as much smaller."""
         self.step += 1
-        norm = math.sqrt(sum(float((g * g).sum()) for g in grads.values()))
-        scale = min(1.0, 1.0 / max(norm, 1e-12))
-        rate = self.rate * min(1.0, self.step / WARM_UP) * math.sqrt(1 - 0.99**self.step) / (1 - 0.9**self.step)
-        for k, g in grads.items():
-            m, v = self.m[k], self.v[k]
-            m *= 0.9
-            m += (0.1 * scale) * g
-            v *= 0.99
-            v += (0.01 * scale * scale) * g * g
-            self.net.w[k] -= rate * m / (np.sqrt(v) + 1e-6)
-
-
-def words_of(text: str) -> list[bytes]:
+        g = np.concatenate([grads[k].ravel() for k in self.net.w])
+        g *= min(1.0, 1.0 / max(math.sqrt(float(g @ g)), 1e-12))
+        rate = self.rate * share * min(1.0, self.step / WARM_UP) * math.sqrt(1 - 0.99**self.step) / (1 - 0.9**self.step)
+        self.m *= 0.9
+        self.m += 0.1 * g
+        g *= g
+        self.v *= 0.99
+        self.v += 0.01 * g
+        np.sqrt(self.v, out=g)
+        g += 1e-6
+        np.divide(self.m, g, out=g)
+        g *= rate
+        self.flat -= g
+
+
+def words_of(text: bytes) -> list[bytes]:
     """Words with A-Z lower-cased and nothing else.
 
-    >>> words_of("A\u00c9 b") == ["a\u00c9".encode(), b"b"]
+    >>> words_of("A\u00c9 b".encode()) == ["a\u00c9".encode(), b"b"]
     True
     """
-    return text.encode().lower().split()
+    return text.lower().split()
+
 
+def _symbols(words: list[bytes], named: dict[bytes, int]) -> np.ndarray:
+    return np.append(np.fromiter(map(named.get, words, repeat(RARE)), np.int64, len(words)), END)
 
-def _symbols(words: list[bytes], frequent: dict[bytes, tuple[int, int]]) -> np.ndarray:
-    none = (RARE, 0)
-    return np.array([frequent.get(w, none)[0] for w in words] + [END], np.int64)
+
+def _word_counts(batches: Iterator[pa.RecordBatch], most: int = 200_000) -> Iterator[pa.RecordBatch]:
+    """Words with counts, summed over as many texts as give ``most`` different words."""
+    seen: Counter[bytes] = Counter()
+    for batch in batches:
+        for text in batch.column(0):
+            seen.update(words_of(text.as_py()))
+            if len(seen) >= most:
+                yield _counted(seen)
+                seen.clear()
+    yield _counted(seen)
 
 
-def _lowered() -> Column:
-    return F.translate(text_or_empty(), LETTERS, LETTERS.lower())
+def _counted(seen: Counter[bytes]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(list(seen), pa.binary()), pa.array(list(seen.values()), pa.int64())], ["word", "c"])
 
 
 def count_words(docs: DataFrame) -> DataFrame:
-    """word, c over the words of ``docs`` (without ends), written to the shared folder."""
-    words = docs.select(F.explode(F.split(_lowered(), WHITE)).alias("word")).where("word <> ''")
-    return written(words.groupBy("word").agg(F.count("*").alias("c")), "words")
+    """word (bytes), c over the words of ``docs`` (without ends), written to the shared folder."""
+    words = docs.select(text_or_empty().cast("binary").alias("text")).mapInArrow(_word_counts, "word binary, c long")
+    return written(words.groupBy("word").agg(F.sum("c").alias("c")), "words")
 
 
 def corpus_of(docs: DataFrame, symbols: int, table: int) -> tuple[Corpus, DataFrame]:
     counts = count_words(docs)
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     ends = docs.count()
-    top = [(r["word"].encode(), r["c"]) for r in counts.orderBy(F.desc("c"), "word").limit(table).collect()]
+    top = sorted(((bytes(r["word"]), r["c"]) for r in most_frequent(counts, "c", table).collect()), key=lambda x: (-x[1], x[0]))
     frequent = {w: (i + 2 if i + 2 < symbols else RARE, c) for i, (w, c) in enumerate(top)}
     named = sum(c for s, c in frequent.values() if s != RARE)
     starts = np.zeros(symbols)
@@ -282,27 +343,27 @@ def _mean_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def train(docs: DataFrame, corpus: Corpus, hidden: int = 24, rounds: int = 2, span: int = 32, lanes: tuple[int, int] = (8, 128), rate: float = 0.01) -> Network:
-    """``docs``: doc_id and text of the training documents. ``lanes``: fewest and most; a partition's tokens make some 400 updates a round between these."""
+    """``docs``: doc_id and text of the training documents. ``lanes``: fewest and most; a partition's tokens make some 250 updates a round between these."""
     net = Network(corpus.starts, hidden)
     names, shapes = list(net.w), [net.w[k].shape for k in net.w]
     spark = docs.sparkSession
-    words = spark.sparkContext.broadcast(corpus.frequent)
+    words = spark.sparkContext.broadcast({w: s for w, (s, _) in corpus.frequent.items() if s != RARE})
     share = F.pmod(F.xxhash64("doc_id", text_or_empty()), F.lit(rounds))
     side_by_side = max(lanes[0], min(lanes[1], corpus.tokens // (UPDATES * span * rounds * max(1, docs.rdd.getNumPartitions()))))
     for k in range(rounds):
         sent = spark.sparkContext.broadcast(net)
 
         def trained(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
-            own, frequent = sent.value, words.value
+            own, named = sent.value, words.value
             own_net = Network.__new__(Network)
             own_net.hidden, own_net.w = own.hidden, {k: v.copy() for k, v in own.w.items()}
-            texts = ((0, _symbols(words_of(t.as_py()), frequent)) for batch in batches for t in batch.column(0))
+            texts = ((0, _symbols(words_of(t.as_py()), named)) for batch in batches for t in batch.column(0))
             tokens = Trainer(own_net, rate).run(texts, side_by_side, span)
             if tokens:
                 flat = np.concatenate([own_net.w[k].ravel() for k in own_net.w]).astype(np.float32)
                 yield pa.RecordBatch.from_arrays([pa.array([tokens], pa.int64()), pa.array([flat.tobytes()], pa.binary()), pa.array([TaskContext.get().partitionId() % 64], pa.int32())], ["n", "w", "g"])
 
-        copies = docs.where(share == k).select(text_or_empty().alias("text")).mapInArrow(trained, "n long, w binary, g int")
+        copies = docs.where(share == k).select(text_or_empty().cast("binary").alias("text")).mapInArrow(trained, "n long, w binary, g int")
         means = [b for b in copies.repartition(64, "g").select("n", "w").mapInArrow(_mean_of, "n long, w binary").collect()]  # at most 64
         tokens = sum(r["n"] for r in means)
         if tokens:
@@ -315,57 +376,50 @@ def train(docs: DataFrame, corpus: Corpus, hidden: int = 24, rounds: int = 2, sp
     return net
 
 
-PARTS = "doc_id long, held_out boolean, n_tokens long, known long, base double, model double, rest array<struct<word:string,n:long>>"
+PARTS = "doc_id long, held_out boolean, n_tokens long, known long, base double, model double, rest array<binary>"
 
 
-def scored(docs: DataFrame, corpus: Corpus, net: Network, span: int = 32, lanes: int = 192) -> DataFrame:
+def scored(docs: DataFrame, corpus: Corpus, net: Network, span: int = 32, lanes: int = 512) -> DataFrame:
     """``docs``: doc_id, held_out, text. What is known without the rare words' counts, and the rare words."""
-    words, sent = docs.sparkSession.sparkContext.broadcast(corpus.frequent), docs.sparkSession.sparkContext.broadcast(net)
+    places = {w: i for i, w in enumerate(corpus.frequent)}
+    symbol_of = np.array([s for s, _ in corpus.frequent.values()] + [RARE], np.int64)
+    logs = np.array([math.log10(c + 1) for _, c in corpus.frequent.values()] + [0.0])
+    words, sent = docs.sparkSession.sparkContext.broadcast((places, symbol_of, logs)), docs.sparkSession.sparkContext.broadcast(net)
     end_count, rare_total = corpus.documents, math.log10(corpus.rare_tokens + corpus.rare_distinct + 1)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        frequent, own = words.value, sent.value
+        (at_of, symbol, log_of), own = words.value, sent.value
         open_: dict[int, list] = {}
         sums: dict[int, float] = {}
         out: list[tuple] = []
 
         def documents() -> Iterator[tuple[int, np.ndarray]]:
-            number = 0
+            number, get = 0, at_of.get
             for batch in batches:
                 for doc_id, held, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
                     tokens = words_of(text.as_py())
-                    rest: dict[bytes, int] = {}
-                    base, known, rare, symbols = math.log10(end_count + 1), int(end_count > 0), 0.0, []
-                    for w in tokens:
-                        found = frequent.get(w)
-                        if found is None:
-                            rest[w] = rest.get(w, 0) + 1
-                            symbols.append(RARE)
-                        else:
-                            s, c = found
-                            lc = math.log10(c + 1)
-                            base += lc
-                            known += 1
-                            symbols.append(s)
-                            if s == RARE:
-                                rare += lc - rare_total
-                    rare -= rare_total * sum(rest.values())
-                    open_[number] = [doc_id, held, len(tokens) + 1, known, base, rare, [{"word": w.decode(), "n": n} for w, n in rest.items()]]
-                    symbols.append(END)
-                    yield number, np.array(symbols, np.int64)
+                    at = np.fromiter(map(get, tokens, repeat(-1)), np.int64, len(tokens))  # -1: the last entry, a rare word without a known count
+                    s, lc = symbol[at], log_of[at]
+                    rest = [tokens[i] for i in np.flatnonzero(at < 0).tolist()]
+                    rare = s == RARE
+                    base = math.log10(end_count + 1) + float(lc.sum())
+                    open_[number] = [doc_id, held, len(tokens) + 1, len(tokens) - len(rest) + int(end_count > 0), base, float(lc[rare].sum()) - rare_total * int(rare.sum()), rest]
+                    yield number, np.append(s, END)
                     number += 1
 
+        np.seterr(over="ignore")
         track = Lanes(lanes, span, own.hidden)
         for x, y, number, first in track.windows(documents()):
-            states, _, _, track.state = own.forward(x, first > 0, track.state)
-            logp, _, _ = own.output(states.reshape(-1, own.hidden), y.ravel())
+            states, _, track.state = own.forward(x, first > 0, track.state)
+            logp, _, _ = own.output(flat_states(states), y.ravel())
             flat = number.ravel()
-            met, at = np.unique(flat, return_inverse=True)
-            total = np.bincount(at, logp.astype(np.float64)) / math.log(10)
-            for n, v in zip(met.tolist(), total.tolist(), strict=True):
-                if n >= 0:
-                    sums[n] = sums.get(n, 0.0) + v
-            for n in flat[(y.ravel() == END) & (flat >= 0)].tolist():
+            used = flat >= 0
+            low = int(flat[used].min())  # every window has a document
+            at = np.where(used, flat - low, 0)
+            total = np.bincount(at, np.where(used, logp, 0.0)) / math.log(10)
+            for n in np.flatnonzero(np.bincount(at[used])).tolist():
+                sums[n + low] = sums.get(n + low, 0.0) + float(total[n])
+            for n in flat[(y.ravel() == END) & used].tolist():
                 d = open_.pop(n)
                 out.append((*d[:5], d[5] + sums.pop(n), d[6]))
             if len(out) >= 512:
@@ -374,11 +428,11 @@ def scored(docs: DataFrame, corpus: Corpus, net: Network, span: int = 32, lanes:
         if out:
             yield _batch(out)
 
-    return docs.select(F.col("doc_id").cast("long"), "held_out", text_or_empty().alias("text")).mapInArrow(score, PARTS)
+    return docs.select(F.col("doc_id").cast("long"), "held_out", text_or_empty().cast("binary").alias("text")).mapInArrow(score, PARTS)
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.struct([("word", pa.string()), ("n", pa.int64())]))]
+    kinds = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.list_(pa.binary())]
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["doc_id", "held_out", "n_tokens", "known", "base", "model", "rest"])
 
 
@@ -386,7 +440,7 @@ def held_out(column: str = "doc_id") -> Column:
     return crc_remainder(column, 7) == 2
 
 
-def score_documents(docs: DataFrame, symbols: int = 512, table: int = 32_768, **training) -> DataFrame:
+def score_documents(docs: DataFrame, symbols: int = 512, table: int = 65_536, **training) -> DataFrame:
     """Learns from what is not held out; per document doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
     if symbols % WIDTH:
         raise ValueError(f"symbols must be a multiple of {WIDTH}")
@@ -395,8 +449,8 @@ def score_documents(docs: DataFrame, symbols: int = 512, table: int = 32_768, **
     corpus, counts = corpus_of(learn, symbols, table)
     net = train(learn, corpus, **training)
     parts = written(scored(own, corpus, net).withColumn("row", F.monotonically_increasing_id()), "scored")
-    rest = parts.select("row", F.explode("rest").alias("r")).select("row", "r.word", "r.n")
-    found = rest.join(counts, "word").groupBy("row").agg(F.sum(F.col("n") * F.log10(F.col("c") + 1)).alias("more"), F.sum("n").alias("met"))
+    rest = parts.select("row", F.explode("rest").alias("w")).select("row", F.col("w").alias("word"))
+    found = rest.join(counts.hint("shuffle_hash"), "word").groupBy("row").agg(F.sum(F.log10(F.col("c") + 1)).alias("more"), F.count("*").alias("met"))
     total = F.lit(math.log10(corpus.tokens + corpus.distinct + 1))
     return parts.drop("rest").join(found, "row", "left").select(
         "doc_id", "held_out", "n_tokens", (F.col("known") + F.coalesce("met", F.lit(0))).alias("n_known"), F.lit(corpus.tokens).cast("long").alias("train_tokens"),
