@@ -150,25 +150,52 @@ def triangles(edges: DataFrame) -> DataFrame:
     return x.join(y, "b").join(z, ["a", "c"]).select("a", "b", "c")
 
 
-def fiedler_by_power(vertices: DataFrame, edges: DataFrame, rounds: int = 96, every: int = 8) -> DataFrame:
-    """tab, x: the second Laplacian vector of a connected graph that no place should hold.
+def fiedler_by_power(vertices: DataFrame, edges: DataFrame, rounds: int = 1000, basis: int = 32, within: float = 1e-9) -> DataFrame:
+    """tab, x: the second Laplacian vector of a connected graph that no place should hold, of length 1.
 
-    Power iteration on (1.5 d I - L), d the largest degree: each round is one join with that matrix's entries and one sum.
-    After ``every`` rounds the mean is removed, the vector scaled, and written to the shared folder.
+    Each round multiplies by L, one join with its entries and one sum, and makes the result orthogonal to the constant vector and to all
+    earlier ones. The best combination of these comes from a small matrix held here (Lanczos); after ``basis`` of them it is the
+    next start. It is returned when its residual is at most ``within`` times the largest eigenvalue's bound, else an error is raised.
     """
     degree = kept(degrees(vertices, edges), "degrees")
-    most = 1.5 * (degree.agg(F.max("degree")).first()[0] or 1)
-    entries = edges.select("u", "v", F.lit(1.0).alias("m")).union(edges.select("v", "u", F.lit(1.0))).union(degree.select("tab", "tab", most - F.col("degree")))
+    n, most = degree.agg(F.count("*"), F.max("degree")).first()
+    if n < 2 or not most:
+        return degree.select("tab", F.lit(0.0).alias("x"))
+    entries = edges.select("u", "v", F.lit(-1.0).alias("m")).union(edges.select("v", "u", F.lit(-1.0))).union(degree.select("tab", "tab", F.col("degree").cast("double")))
     entries = kept(entries, "entries")
-    x = degree.select("tab", ((F.pmod(F.xxhash64("tab"), F.lit(1000)) / 1000.0) - 0.5).alias("x"))
-    for i in range(rounds + 1):
-        if i % every == 0:
-            x = kept(x, "vector")
-            total = x.agg(F.avg("x").alias("mean"), F.stddev_pop("x").alias("dev"))
-            x = x.crossJoin(F.broadcast(total)).select("tab", ((F.col("x") - F.col("mean")) / F.when(F.col("dev") > 0, F.col("dev")).otherwise(1.0)).alias("x"))  # one row
-        if i < rounds:
-            x = entries.join(x, entries.v == x.tab).groupBy("u").agg(F.sum(F.col("m") * F.col("x")).alias("x")).select(F.col("u").alias("tab"), "x")
-    return x
+    q, w = F.col("q"), F.col("w")
+    dot = lambda k: F.aggregate(F.zip_with("q", F.array(*map(F.lit, k)), lambda x, y: x * y), F.lit(0.0), lambda x, y: x + y)
+
+    def orthogonal(f: DataFrame, m: int) -> tuple[DataFrame, np.ndarray, float]:
+        """tab, q, w with w freed of its ``m`` parts along q, those parts, and the length of what is left."""
+        along = np.zeros(m)
+        for _ in range(2):  # once leaves rounding errors
+            k = [float(x) for x in f.agg(*[F.sum(q[i] * w) for i in range(m)]).first()]
+            f, along = f.select("tab", "q", (w - dot(k)).alias("w")), along + k
+        return f, along, float(f.agg(F.sqrt(F.sum(w * w))).first()[0])
+
+    def added(f: DataFrame, length: float) -> DataFrame:
+        return kept(f.select("tab", F.concat("q", F.array(w / length)).alias("q")), "basis")
+
+    start, done = degree.select("tab", ((F.pmod(F.xxhash64("tab"), F.lit(1_000_003)) / 1_000_003.0) - 0.5).alias("w")), 0
+    while True:
+        f, _, length = orthogonal(start.select("tab", F.array(F.lit(1 / n**0.5)).alias("q"), "w"), 1)
+        vectors, t = added(f, length), np.zeros((basis, basis))
+        for m in range(1, basis + 1):
+            last = vectors.select("tab", q[m].alias("x"))
+            product = entries.join(last, entries.v == last.tab).groupBy("u").agg(F.sum(F.col("m") * F.col("x")).alias("w"))
+            f, along, length = orthogonal(kept(vectors.join(product, vectors.tab == product.u).select("tab", "q", "w"), "product"), m + 1)
+            t[:m, m - 1] = t[m - 1, :m] = along[1:]
+            _, s = np.linalg.eigh(t[:m, :m])
+            done += 1
+            best = vectors.select("tab", dot([0.0, *map(float, s[:, 0])]).alias("w"))
+            if length * abs(s[-1, 0]) <= within * 2 * most:
+                return best.select("tab", F.col("w").alias("x"))
+            if done >= rounds:
+                raise ValueError(f"the second Laplacian vector has not converged after {rounds} rounds")
+            if m < basis:
+                vectors = added(f, length)
+        start = kept(best, "vector")
 
 
 def divide_by_component(vertices: DataFrame, edges: DataFrame, picker: str = "betweenness", quality: str = "link") -> DataFrame:
