@@ -2,7 +2,7 @@
 
 import pytest
 
-from topicscope.operators import components
+from topicscope.operators import clustering, components
 
 
 def graph(spark, edges):
@@ -23,3 +23,15 @@ def test_an_unconverged_vector_is_an_error(spark):
     path = [(f"{i:02}", f"{i + 1:02}") for i in range(40)]
     with pytest.raises(ValueError):
         components.fiedler_by_power(*graph(spark, path), rounds=3)
+
+
+def test_paths_of_a_long_chain(spark):
+    names = [f"{i:02}" for i in range(41)]
+    edges = list(zip(names, names[1:]))
+    v, e = graph(spark, edges)
+    found = {(r.s, r.t): (r.far, r.paths) for r in components.path_counts(v, e).collect()}
+    assert found == {(s, t): (abs(int(s) - int(t)), 1) for s in names for t in names}
+    on_edges, on_items = clustering.betweenness(names, edges)
+    by_edges, by_items = components.betweenness_by_joins(v, e)
+    assert {(r.u, r.v): r.score for r in by_edges.collect()} == pytest.approx(on_edges)
+    assert {r.tab: r.score for r in by_items.collect()} == pytest.approx(on_items)

@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 from collections.abc import Iterator
+from itertools import count
 
 import numpy as np
 import pandas as pd
@@ -112,12 +113,12 @@ def betweenness(vertices: DataFrame, edges: DataFrame, tasks: int = 16) -> tuple
     return on_edges, on_items
 
 
-def path_counts(vertices: DataFrame, edges: DataFrame, rounds: int = 30) -> DataFrame:
-    """s, t, far, paths: distance and number of shortest paths of all connected pairs, level by level as joins."""
+def path_counts(vertices: DataFrame, edges: DataFrame) -> DataFrame:
+    """s, t, far, paths: distance and number of shortest paths of all connected pairs, level by level as joins until no pair is new."""
     both = kept(edges.select("u", "v").union(edges.select("v", "u")).distinct(), "edges")
     seen = kept(vertices.select(F.col("tab").alias("s"), F.col("tab").alias("t"), F.lit(0).alias("far"), F.lit(1).cast("long").alias("paths")).distinct(), "paths")
     front = seen
-    for far in range(1, rounds + 1):
+    for far in count(1):
         step = front.join(both, front.t == both.u).groupBy("s", F.col("v").alias("t")).agg(F.sum("paths").alias("paths"))
         front = kept(step.join(seen.select("s", "t"), ["s", "t"], "left_anti").select("s", "t", F.lit(far).alias("far"), "paths"), "front")
         if front.isEmpty():
