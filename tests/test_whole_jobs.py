@@ -3,6 +3,7 @@
 import pytest
 
 from topicscope.operators import clustering, components
+from topicscope.plans import experiments
 
 
 def graph(spark, edges):
@@ -35,3 +36,12 @@ def test_paths_of_a_long_chain(spark):
     by_edges, by_items = components.betweenness_by_joins(v, e)
     assert {(r.u, r.v): r.score for r in by_edges.collect()} == pytest.approx(on_edges)
     assert {r.tab: r.score for r in by_items.collect()} == pytest.approx(on_items)
+
+
+def test_small_languages_are_scored(spark, tmp_path):
+    """A language whose words are rare ones and never met twice: its buckets stay apart, and lower the recall."""
+    word = lambda i: "".join(chr(97 + int(c)) for c in f"{i:05}")
+    rows = [(i, " ".join(map(word, range(2500))), "aa") for i in range(60)] + [(i, word(50_000 + i), "bb") for i in range(60, 120)] + [(120, "", "cc")]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    (r,) = experiments.document_languages(spark, str(tmp_path)).collect()
+    assert r.precision == pytest.approx(1) and r.recall < 0.7

@@ -92,17 +92,17 @@ def document_languages(spark: SparkSession, folder: str, buckets: int = 200) ->
     """The engine on items other than tables: buckets of documents of one language, clustered by their words.
 
     Documents are dealt by a hash into buckets within their language, so that items stay few at any size; gold is the language.
+    All tokens count, and all buckets are scored, also those without a token or without one that another has.
     """
     docs = spark.read.parquet(f"{folder}/documents.parquet").where("lang is not null and text is not null")
     item = F.concat("lang", F.lit("_"), F.pmod(F.xxhash64("doc_id"), F.lit(max(1, buckets // 20))).cast("string"))
     tf = docs.select(item.alias("tab"), F.explode(F.split(F.lower("text"), "[^\\p{L}]+")).alias("token")).where("token <> ''").groupBy("tab", "token").agg(F.count("*").alias("tf"))
-    frequent = tf.groupBy("token").agg(F.sum("tf").alias("n")).orderBy(F.desc("n"), "token").limit(2000).select("token")
-    sims = represent.vector_similarity(represent.weight_tokens(tf.join(F.broadcast(frequent), "token"), "log_tf"))
+    sims = represent.vector_similarity(represent.weight_tokens(tf, "log_tf"))
     pairs = [tuple(r) for r in sims.collect()]
-    items = sorted({x for p in pairs for x in p[:2]})
-    labels = agglomerate(items, [(a, b, min(1.0, s)) for a, b, s in pairs], "average").labels
+    truth = sorted(tuple(r) for r in docs.select(item, "lang").distinct().collect())
+    labels = agglomerate([t for t, _ in truth], [(a, b, min(1.0, s)) for a, b, s in pairs], "average").labels
     rows = spark.createDataFrame([("documents", t, c) for t, c in labels.items()], "clusterer string, tab string, cluster string")
-    gold = spark.createDataFrame([(t, t.split("_")[0]) for t in items], "tab string, topic string")
+    gold = spark.createDataFrame(truth, "tab string, topic string")
     return pair_scores(rows, gold)
 
 
