@@ -1,7 +1,10 @@
 """Whole jobs: what was once cut off is there, and right."""
 
+import zlib
+
 import pytest
 
+from topicscope.llm import lm_scoring
 from topicscope.operators import clustering, components
 from topicscope.plans import experiments
 
@@ -45,3 +48,12 @@ def test_small_languages_are_scored(spark, tmp_path):
     spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
     (r,) = experiments.document_languages(spark, str(tmp_path)).collect()
     assert r.precision == pytest.approx(1) and r.recall < 0.7
+
+
+def test_rarer_words_are_read_apart(spark):
+    """Two words of equal counts beyond the 510 most frequent ones: texts that begin with them are not scored alike."""
+    held = [i for i in range(100) if zlib.crc32(str(i).encode()) % 7 == 2][:2]
+    rows = [(1000 + i, " ".join(f"w{j:04}" for j in range(1200))) for i in range(20)] + [(held[0], "w1100 w0003 w0005"), (held[1], "w1199 w0003 w0005")]
+    found = {r.doc_id: r for r in lm_scoring.score_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    a, b = (found[i] for i in held)
+    assert a.held_out and b.held_out and a.base_score == pytest.approx(b.base_score) and abs(a.score - b.score) > 1e-4

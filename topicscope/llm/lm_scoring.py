@@ -3,15 +3,15 @@
 Counts: words of all training documents are counted exactly. The ``table`` most frequent ones go to all workers with
 their counts; the others' counts are looked up by a join, so no table that grows with the corpus is ever broadcast.
 
-Model: the ``symbols`` - 2 most frequent words, one symbol for all rarer words and one for the end are predicted by a
-gated recurrent unit. Its output is factored: a softmax over classes of 32 symbols, then one inside the class, whose biases start
-at the training counts. A rare word's probability is the rare symbol's times (c + 1) / (N' + V' + 1) among rare words, with
+Model: the words of that table (fewer where ``symbols`` says so), one symbol for all rarer words and one for the end are read and
+predicted by a gated recurrent unit. Its output is factored: a softmax over classes of about the square root of the symbols, at least
+32, then one inside the class, whose biases start at the training counts. A rare word's probability is the rare symbol's times (c + 1) / (N' + V' + 1) among rare words, with
 a share for any word never seen, so the model is a proper distribution over all texts.
 
 Training: in each of ``rounds`` rounds every partition trains a copy of the weights on its share of the training documents
 (each document in one round, whole) by truncated backpropagation: lanes of documents run in windows of ``span`` tokens, the state is
-carried from window to window, gradients stop at the window. The copies are averaged by their tokens, in two steps, so the driver
-receives at most 64. Scoring carries the state through the whole document.
+carried from window to window, gradients stop at the window; a step moves only the words read and the classes met in its window. What
+the copies have changed is averaged by their tokens, piece by piece of the weights, so the driver receives one copy. Scoring carries the state through the whole document.
 
 Defined results: null text is empty and has one token, its end; repeated rows are scored each; without training documents every
 count is 0; an empty table gives no rows.
@@ -22,6 +22,7 @@ from __future__ import annotations
 import math
 from collections import Counter
 from collections.abc import Iterator
+from copy import copy
 from dataclasses import dataclass
 from itertools import repeat
 
@@ -34,6 +35,8 @@ from pyspark.sql import functions as F
 from .common import crc_remainder, most_frequent, text_or_empty, written
 
 END, RARE, WIDTH = 0, 1, 32
+#: Pieces in which the weights are averaged.
+PIECES = 64
 #: Updates until the full learning rate is reached, and updates that a partition's lanes are sized for.
 WARM_UP, UPDATES = 40, 250
 
@@ -49,34 +52,39 @@ class Corpus:
     rare_tokens: int
     rare_distinct: int
     starts: np.ndarray  # counts of the symbols
+    width: int = WIDTH  # symbols of a class
 
 
 class Network:
-    """Weights by name, all float32; the symbols' classes are runs of 32."""
+    """Weights by name, all float32; the symbols' classes are runs of ``width``."""
 
-    def __init__(self, counts: np.ndarray, hidden: int, seed: int = 1) -> None:
+    def __init__(self, counts: np.ndarray, hidden: int, seed: int = 1, width: int = WIDTH) -> None:
         rng, v = np.random.default_rng(seed), len(counts)
-        k = v // WIDTH
+        k = v // width
         share = (counts + 0.5) / (counts + 0.5).sum()
-        by_class = share.reshape(k, WIDTH)
+        by_class = share.reshape(k, width)
         make = lambda *shape, scale=0.1: (rng.standard_normal(shape) * scale).astype(np.float32)
-        self.hidden = hidden
+        self.hidden, self.width = hidden, width
         self.w = {
             "in": make(v, 3 * hidden), "gates": make(hidden, 2 * hidden, scale=0.2), "new": make(hidden, hidden, scale=0.2), "bias": np.zeros(3 * hidden, np.float32),
-            "class": make(hidden, k), "class_bias": np.log(by_class.sum(axis=1)).astype(np.float32), "word": make(k, hidden, WIDTH), "word_bias": np.log(by_class / by_class.sum(axis=1, keepdims=True)).astype(np.float32),
+            "class": make(hidden, k), "class_bias": np.log(by_class.sum(axis=1)).astype(np.float32), "word": make(k, hidden, width), "word_bias": np.log(by_class / by_class.sum(axis=1, keepdims=True)).astype(np.float32),
         }
         self.w["bias"][:hidden] = -1.0
 
-    def forward(self, x: np.ndarray, fresh: np.ndarray, state: np.ndarray) -> tuple:
+    def inputs(self, x: np.ndarray | slice) -> np.ndarray:
+        """What symbols put into gates and new state: for the gates negated, for the new state times -2, as 1 / (1 + exp(.)) takes them."""
+        into = self.w["in"][x] + self.w["bias"]
+        into *= np.array([-1.0] * (2 * self.hidden) + [-2.0] * self.hidden, into.dtype)
+        return into
+
+    def forward(self, x: np.ndarray, fresh: np.ndarray, state: np.ndarray, inputs: np.ndarray | None = None) -> tuple:
         """States (span, hidden, lanes) of a window; ``fresh`` marks first tokens, whose state starts at zero.
 
         Arrays keep the lanes last, so that a step works on contiguous rows and in place. Returns the states, what ``backward``
-        needs, and the last state (hidden, lanes).
+        needs, and the last state (hidden, lanes). ``inputs``: those of all symbols, where they are kept from window to window.
         """
         w, n = self.w, self.hidden
-        # inputs of the gates are kept negated, those of the new state times -2, as 1 / (1 + exp(.)) takes them
-        sign = np.array([-1.0] * (2 * n) + [-2.0] * n, w["in"].dtype)
-        into = np.ascontiguousarray(((w["in"] + w["bias"]) * sign)[x].transpose(0, 2, 1))
+        into = np.ascontiguousarray((self.inputs(x) if inputs is None else inputs[x]).transpose(0, 2, 1))
         out, before, reset = (np.empty((len(x), n, x.shape[1]), into.dtype) for _ in range(3))
         gate_w, new_w = -w["gates"].T, -2 * w["new"].T
         starts = fresh.any(axis=1)
@@ -105,9 +113,9 @@ class Network:
     def output(self, states: np.ndarray, y: np.ndarray, gradient: np.ndarray | None = None) -> tuple:
         """Natural log probability of each symbol after its state (hidden, tokens); with ``gradient`` (each token's weight) the gradients instead."""
         w = self.w
-        k = y // WIDTH
+        k = y // self.width
         order = np.argsort(k.astype(np.uint16), kind="stable")  # short keys are sorted by digits
-        states, k, inside = states[:, order], k[order], y[order] % WIDTH
+        states, k, inside = states[:, order], k[order], y[order] % self.width
         cuts = np.searchsorted(k, np.arange(w["class"].shape[1] + 1)).tolist()
         at = np.arange(len(y))
         own, logits, total = _softmax(w["class"].T @ states + w["class_bias"][:, None], k, at)
@@ -118,7 +126,7 @@ class Network:
             logits *= gradient / total
             logits[k, at] -= gradient
             back = w["class"] @ logits
-            grads = {"class": states @ logits.T, "class_bias": logits.sum(axis=1), "word": np.zeros_like(w["word"]), "word_bias": np.zeros_like(w["word_bias"])}
+            grads = {"class": states @ logits.T, "class_bias": logits.sum(axis=1), "word": np.zeros(w["word"].shape, w["word"].dtype), "word_bias": np.zeros_like(w["word_bias"])}
         for c in range(len(cuts) - 1):
             a, b = cuts[c], cuts[c + 1]
             if a == b:
@@ -165,10 +173,10 @@ class Network:
         grads["gates"] = flat_states(before) @ rows[:, : 2 * n]
         grads["new"] = flat_states(reset) @ rows[:, 2 * n :]
         grads["bias"] = rows.sum(axis=0)
-        flat = x.ravel().astype(np.uint16)  # short keys are sorted by digits
+        flat = x.ravel().astype(np.uint16 if len(w["in"]) <= 1 << 16 else np.uint32)  # short keys are sorted by digits
         order = np.argsort(flat, kind="stable")
         met, first = np.unique(flat[order], return_index=True)
-        grads["in"] = np.zeros_like(w["in"])
+        grads["in"] = np.zeros(w["in"].shape, w["in"].dtype)  # unlike zeros_like, costs what is written
         grads["in"][met] = np.add.reduceat(rows[order], first, axis=0)
 
 
@@ -238,15 +246,16 @@ class Lanes:
 
 
 class Trainer:
-    """Adam over windows of lanes; the gradient is the mean over the window's tokens, its norm at most 1."""
+    """Adam over windows of lanes; the gradient is the mean over the window's tokens, its norm at most 1.
+
+    Of what is kept by word or class (``SPARSE``), a step reads and moves only the rows that the window has met.
+    """
+
+    SPARSE = ("in", "word", "word_bias")
 
     def __init__(self, net: Network, rate: float) -> None:
         self.net, self.rate, self.step = net, rate, 0
-        self.flat = np.concatenate([v.ravel() for v in net.w.values()])  # the weights become views of it
-        self.m, self.v, at = np.zeros_like(self.flat), np.zeros_like(self.flat), 0
-        for k, w in net.w.items():
-            net.w[k] = self.flat[at : at + w.size].reshape(w.shape)
-            at += w.size
+        self.m, self.v = ({k: np.zeros(w.shape, w.dtype) for k, w in net.w.items()} for _ in range(2))
 
     def run(self, documents: Iterator[tuple[int, np.ndarray]], lanes: int, span: int) -> int:
         np.seterr(over="ignore")
@@ -258,26 +267,32 @@ class Trainer:
             n = int(use.sum())
             _, grads, back = self.net.output(flat_states(states), y.ravel(), use / max(n, 1))
             self.net.backward(x, fresh, saved, back.reshape(self.net.hidden, *x.shape).transpose(1, 0, 2), grads)
-            self.update(grads, n / (lanes * span))
+            classes = np.unique(y // self.net.width)
+            self.update(grads, n / (lanes * span), {"in": np.unique(x), "word": classes, "word_bias": classes})
             tokens += n
         return tokens
 
-    def update(self, grads: dict, share: float) -> None:
-        """``share``: how full the window was; when few lanes are left, steps are as much smaller."""
+    def update(self, grads: dict, share: float, met: dict[str, np.ndarray]) -> None:
+        """``share``: how full the window was; when few lanes are left, steps are as much smaller. ``met``: the rows with a gradient."""
         self.step += 1
-        g = np.concatenate([grads[k].ravel() for k in self.net.w])
-        g *= min(1.0, 1.0 / max(math.sqrt(float(g @ g)), 1e-12))
+        parts = {k: g[met[k]] if k in self.SPARSE else g for k, g in grads.items()}
+        clip = min(1.0, 1.0 / max(math.sqrt(sum(float(g.ravel() @ g.ravel()) for g in parts.values())), 1e-12))
         rate = self.rate * share * min(1.0, self.step / WARM_UP) * math.sqrt(1 - 0.99**self.step) / (1 - 0.9**self.step)
-        self.m *= 0.9
-        self.m += 0.1 * g
-        g *= g
-        self.v *= 0.99
-        self.v += 0.01 * g
-        np.sqrt(self.v, out=g)
-        g += 1e-6
-        np.divide(self.m, g, out=g)
-        g *= rate
-        self.flat -= g
+        for k, g in parts.items():
+            at = met[k] if k in self.SPARSE else slice(None)
+            g *= clip
+            m, v = self.m[k][at], self.v[k][at]
+            m *= 0.9
+            m += 0.1 * g
+            g *= g
+            v *= 0.99
+            v += 0.01 * g
+            self.m[k][at], self.v[k][at] = m, v
+            np.sqrt(v, out=g)
+            g += 1e-6
+            np.divide(m, g, out=g)
+            g *= rate
+            self.net.w[k][at] -= g
 
 
 def words_of(text: bytes) -> list[bytes]:
@@ -315,37 +330,42 @@ def count_words(docs: DataFrame) -> DataFrame:
     return written(words.groupBy("word").agg(F.sum("c").alias("c")), "words")
 
 
-def corpus_of(docs: DataFrame, symbols: int, table: int) -> tuple[Corpus, DataFrame]:
+def corpus_of(docs: DataFrame, symbols: int | None, table: int) -> tuple[Corpus, DataFrame]:
     counts = count_words(docs)
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     ends = docs.count()
     top = sorted(((bytes(r["word"]), r["c"]) for r in most_frequent(counts, "c", table).collect()), key=lambda x: (-x[1], x[0]))
+    symbols = symbols or len(top) + 2
+    width = max(WIDTH, 2 ** round(math.log2(math.sqrt(symbols))))
     frequent = {w: (i + 2 if i + 2 < symbols else RARE, c) for i, (w, c) in enumerate(top)}
     named = sum(c for s, c in frequent.values() if s != RARE)
-    starts = np.zeros(symbols)
+    starts = np.zeros(-(-symbols // width) * width)
     for s, c in frequent.values():
         if s != RARE:
             starts[s] = c
     starts[END], starts[RARE] = ends, n - named
-    return Corpus(frequent, ends, n + ends, v + (ends > 0), n - named, v - sum(s != RARE for s, _ in frequent.values()), starts), counts
+    return Corpus(frequent, ends, n + ends, v + (ends > 0), n - named, v - sum(s != RARE for s, _ in frequent.values()), starts, width), counts
 
 
 def _mean_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The sum of tokens * weights over what this task gets, in constant memory."""
-    total, tokens = None, 0
+    """piece, n, w: for each piece that this task gets, its changes' mean by tokens, in the memory of one piece each."""
+    totals: dict[int, list] = {}
     for batch in batches:
-        for n, data in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-            part = np.frombuffer(data.as_py(), np.float32).astype(np.float64) * n
-            total = part if total is None else total + part
-            tokens += n
-    if total is not None and tokens:
-        yield pa.RecordBatch.from_arrays([pa.array([tokens], pa.int64()), pa.array([(total / tokens).astype(np.float32).tobytes()], pa.binary())], ["n", "w"])
+        for piece, n, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+            part = np.frombuffer(data.as_py(), np.float16).astype(np.float64) * n
+            if piece in totals:
+                totals[piece][0] += n
+                totals[piece][1] += part
+            else:
+                totals[piece] = [n, part]
+    for piece, (n, total) in totals.items():
+        yield pa.RecordBatch.from_arrays([pa.array([piece], pa.int32()), pa.array([n], pa.int64()), pa.array([(total / n).astype(np.float32).tobytes()], pa.binary())], ["piece", "n", "w"])
 
 
 def train(docs: DataFrame, corpus: Corpus, hidden: int = 24, rounds: int = 2, span: int = 32, lanes: tuple[int, int] = (8, 128), rate: float = 0.01) -> Network:
     """``docs``: doc_id and text of the training documents. ``lanes``: fewest and most; a partition's tokens make some 250 updates a round between these."""
-    net = Network(corpus.starts, hidden)
-    names, shapes = list(net.w), [net.w[k].shape for k in net.w]
+    net = Network(corpus.starts, hidden, width=corpus.width)
+    cuts = np.linspace(0, sum(w.size for w in net.w.values()), PIECES + 1).astype(np.int64).tolist()
     spark = docs.sparkSession
     words = spark.sparkContext.broadcast({w: s for w, (s, _) in corpus.frequent.items() if s != RARE})
     share = F.pmod(F.xxhash64("doc_id", text_or_empty()), F.lit(rounds))
@@ -355,24 +375,22 @@ def train(docs: DataFrame, corpus: Corpus, hidden: int = 24, rounds: int = 2, sp
 
         def trained(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
             own, named = sent.value, words.value
-            own_net = Network.__new__(Network)
-            own_net.hidden, own_net.w = own.hidden, {k: v.copy() for k, v in own.w.items()}
+            own_net = copy(own)
+            own_net.w = {k: v.copy() for k, v in own.w.items()}
             texts = ((0, _symbols(words_of(t.as_py()), named)) for batch in batches for t in batch.column(0))
             tokens = Trainer(own_net, rate).run(texts, side_by_side, span)
             if tokens:
-                flat = np.concatenate([own_net.w[k].ravel() for k in own_net.w]).astype(np.float32)
-                yield pa.RecordBatch.from_arrays([pa.array([tokens], pa.int64()), pa.array([flat.tobytes()], pa.binary()), pa.array([TaskContext.get().partitionId() % 64], pa.int32())], ["n", "w", "g"])
-
-        copies = docs.where(share == k).select(text_or_empty().cast("binary").alias("text")).mapInArrow(trained, "n long, w binary, g int")
-        means = [b for b in copies.repartition(64, "g").select("n", "w").mapInArrow(_mean_of, "n long, w binary").collect()]  # at most 64
-        tokens = sum(r["n"] for r in means)
-        if tokens:
-            flat = sum(np.frombuffer(r["w"], np.float32).astype(np.float64) * r["n"] for r in sorted(means, key=lambda r: (r["n"], bytes(r["w"])))) / tokens
-            at = 0
-            for name, shape in zip(names, shapes, strict=True):
-                size = math.prod(shape)
-                net.w[name] = flat[at : at + size].reshape(shape).astype(np.float32)
-                at += size
+                change = np.concatenate([(own_net.w[k] - own.w[k]).ravel() for k in own_net.w]).astype(np.float16)
+                for i in range(PIECES):
+                    yield pa.RecordBatch.from_arrays([pa.array([i], pa.int32()), pa.array([tokens], pa.int64()), pa.array([change[cuts[i] : cuts[i + 1]].tobytes()], pa.binary())], ["piece", "n", "w"])
+
+        copies = docs.where(share == k).select(text_or_empty().cast("binary").alias("text")).mapInArrow(trained, "piece int, n long, w binary")
+        means = copies.repartition(PIECES, "piece").mapInArrow(_mean_of, "piece int, n long, w binary").collect()  # one copy of the weights
+        if means:
+            change, at = np.concatenate([np.frombuffer(r["w"], np.float32) for r in sorted(means, key=lambda r: r["piece"])]), 0
+            for name, w in list(net.w.items()):
+                net.w[name] = w + change[at : at + w.size].reshape(w.shape)
+                at += w.size
     return net
 
 
@@ -408,9 +426,9 @@ def scored(docs: DataFrame, corpus: Corpus, net: Network, span: int = 32, lanes:
                     number += 1
 
         np.seterr(over="ignore")
-        track = Lanes(lanes, span, own.hidden)
+        track, inputs = Lanes(lanes, span, own.hidden), own.inputs(slice(None))
         for x, y, number, first in track.windows(documents()):
-            states, _, track.state = own.forward(x, first > 0, track.state)
+            states, _, track.state = own.forward(x, first > 0, track.state, inputs)
             logp, _, _ = own.output(flat_states(states), y.ravel())
             flat = number.ravel()
             used = flat >= 0
@@ -440,9 +458,9 @@ def held_out(column: str = "doc_id") -> Column:
     return crc_remainder(column, 7) == 2
 
 
-def score_documents(docs: DataFrame, symbols: int = 512, table: int = 65_536, **training) -> DataFrame:
+def score_documents(docs: DataFrame, symbols: int | None = None, table: int = 65_536, **training) -> DataFrame:
     """Learns from what is not held out; per document doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
-    if symbols % WIDTH:
+    if symbols and symbols % WIDTH:
         raise ValueError(f"symbols must be a multiple of {WIDTH}")
     own = docs.select("doc_id", "text", held_out().alias("held_out"))
     learn = own.where(~F.col("held_out"))
