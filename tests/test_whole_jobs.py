@@ -2,11 +2,14 @@
 
 import zlib
 
+import duckdb
 import pytest
 
 from topicscope.llm import lm_scoring
 from topicscope.operators import clustering, components
 from topicscope.plans import experiments
+from topicscope.queries import ORACLES, QUERIES
+from topicscope.sources.catalog import GIVEN
 
 
 def graph(spark, edges):
@@ -57,3 +60,19 @@ def test_rarer_words_are_read_apart(spark):
     found = {r.doc_id: r for r in lm_scoring.score_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     a, b = (found[i] for i in held)
     assert a.held_out and b.held_out and a.base_score == pytest.approx(b.base_score) and abs(a.score - b.score) > 1e-4
+
+
+def equals_sql(spark, folder, key):
+    c = duckdb.connect()
+    for t in GIVEN:
+        c.execute(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+    got = c.execute(ORACLES[key])
+    names, frame = [d[0] for d in got.description], QUERIES[key](spark, folder)
+    rows = sorted(tuple(r[n] for n in names) for r in frame.collect())
+    assert rows == sorted(got.fetchall())
+    return rows
+
+
+def test_range_join_of_whole_tables(spark, small):
+    rows = equals_sql(spark, small, "o11_range_join_whole")
+    assert len(rows) > len(QUERIES["o11_range_join"](spark, small).collect())

@@ -113,6 +113,14 @@ def interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return range_join(e, o, "shifted", "lo", "hi", 30).select("o_orderkey", "event_id")
 
 
+@query("o11_range_join_whole", "SELECT o_orderkey, event_id FROM (SELECT o_orderkey, o_orderdate AS lo, o_orderdate + INTERVAL 2 DAY AS hi FROM orders) JOIN (SELECT event_id, ts - INTERVAL 8400 DAY AS shifted FROM events) ON shifted BETWEEN lo AND hi")
+def whole_interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same over all orders and events, shifted so that they meet; buckets are about as wide as the intervals."""
+    o = t(spark, sf_dir, "orders").select("o_orderkey", C("o_orderdate").alias("lo"), F.expr("o_orderdate + INTERVAL 2 DAY").alias("hi"))
+    e = t(spark, sf_dir, "events").select("event_id", F.expr("ts - INTERVAL 8400 DAY").alias("shifted"))
+    return range_join(e, o, "shifted", "lo", "hi", 3).select("o_orderkey", "event_id")
+
+
 def as_of(left: DataFrame, right: DataFrame, by: str, time: str, value: str) -> DataFrame:
     """Each left row with the last right value of the same key at or before its time: one union and one window, no range comparison."""
     a = left.select("*", F.lit(None).cast(right.schema[value].dataType).alias("__v"), F.lit(1).alias("__side"))
