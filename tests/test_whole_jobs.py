@@ -76,3 +76,7 @@ def equals_sql(spark, folder, key):
 def test_range_join_of_whole_tables(spark, small):
     rows = equals_sql(spark, small, "o11_range_join_whole")
     assert len(rows) > len(QUERIES["o11_range_join"](spark, small).collect())
+
+
+def test_scan_of_the_whole_table(spark, small):
+    assert max(k for k, _ in equals_sql(spark, small, "o01_pruned_scan_whole")) >= 500

@@ -38,6 +38,7 @@ def day(c) -> Column:
 
 # sources and sinks
 add("o01_pruned_scan", on("lineitem", lambda x: x.select("l_orderkey", "l_quantity").where("l_quantity > 45 AND l_orderkey < 500")), "SELECT l_orderkey, l_quantity FROM lineitem WHERE l_quantity > 45 AND l_orderkey < 500")
+add("o01_pruned_scan_whole", on("lineitem", lambda x: x.select("l_orderkey", "l_quantity").where("l_quantity > 45")), "SELECT l_orderkey, l_quantity FROM lineitem WHERE l_quantity > 45")
 for _k, _schema in (("csv", "n_nationkey int, n_name string, n_regionkey int"), ("json", "n_nationkey int, n_name string, n_regionkey int"), ("orc", None), ("parquet", None)):
     add(f"o02_round_trip_{_k}", lambda s, d, k=_k, h=_schema: formats.read(s, formats.write(t(s, d, "nation"), k, "nation"), k, h), "SELECT * FROM nation")
 add("o02_text_lines", lambda s, d: formats.read(s, formats.write(t(s, d, "region").select(C("r_name").alias("value")), "text", "region"), "text"), "SELECT r_name AS value FROM region")
