@@ -80,3 +80,9 @@ def test_range_join_of_whole_tables(spark, small):
 
 def test_scan_of_the_whole_table(spark, small):
     assert max(k for k, _ in equals_sql(spark, small, "o01_pruned_scan_whole")) >= 500
+
+
+def test_samples_of_4000(spark, small):
+    for key in ("m03_sample_coordinated_4000", "m03_sample_reservoir_4000", "m13_tokens_values_4000"):
+        assert len(equals_sql(spark, small, key)) > QUERIES[key.removesuffix("_4000")](spark, small).count()
+    assert max(r.n for r in QUERIES["m03_sample_bernoulli"](spark, small).collect()) > 1000

@@ -56,7 +56,10 @@ def sample_reservoir(spark: SparkSession, sf_dir: str) -> DataFrame:
     return profile.sample_values(full(spark, sf_dir, STAR), 40, "reservoir")
 
 
-add("m03_sample_bernoulli", lambda s, d: profile.sample_values(full(s, d, STAR), 400, "bernoulli").groupBy("tab", "col").agg(F.count("*").alias("n")))
+# the same at the method's own size, which is the default
+add("m03_sample_coordinated_4000", lambda s, d: profile.sample_values(full(s, d, STAR)), f"WITH {q.long_values(STAR)} SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5(v)) AS i FROM vals) WHERE i <= 4000")
+add("m03_sample_reservoir_4000", lambda s, d: profile.sample_values(full(s, d, STAR), mode="reservoir"), f"WITH {q.long_values(STAR)} SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5('11|' || tab || '|' || col || '|' || v)) AS i FROM vals) WHERE i <= 4000")
+add("m03_sample_bernoulli", lambda s, d: profile.sample_values(full(s, d, STAR), mode="bernoulli").groupBy("tab", "col").agg(F.count("*").alias("n")))
 add("m04_sketches", lambda s, d: profile.sketch_columns(full(s, d, STAR)).select("tab", "col", F.theta_sketch_estimate("sketch").alias("estimate")))
 
 
@@ -178,6 +181,9 @@ def tokens_values(spark: SparkSession, sf_dir: str) -> DataFrame:
     return represent.schema_tokens(full(spark, sf_dir, STAR), ("value",), 50)
 
 
+add("m13_tokens_values_4000", lambda s, d: represent.schema_tokens(full(s, d, STAR), ("value",)), f"WITH {q.long_values(STAR)}, s AS (SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5(v)) AS i FROM vals WHERE family = 'textual') WHERE i <= 4000), k AS (SELECT tab, unnest(list_filter(regexp_split_to_array(lower(v), '[^\\p{{L}}\\p{{N}}]+'), lambda w: w <> '')) AS token FROM s) SELECT tab, token, count(*) AS tf FROM k GROUP BY ALL")
+
+
 for _s in represent.SCHEMES:
     add(f"m14_weights_{_s}", lambda s, d, x=_s: rounded(represent.weight_tokens(represent.schema_tokens(full(s, d)), x), "weight"), f"WITH {q.tokens()}, {q.weights(_s)} SELECT tab, token, round(weight, 6) AS weight FROM w")
 for _m in represent.VECTOR_METHODS:
