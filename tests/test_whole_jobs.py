@@ -86,3 +86,10 @@ def test_samples_of_4000(spark, small):
     for key in ("m03_sample_coordinated_4000", "m03_sample_reservoir_4000", "m13_tokens_values_4000"):
         assert len(equals_sql(spark, small, key)) > QUERIES[key.removesuffix("_4000")](spark, small).count()
     assert max(r.n for r in QUERIES["m03_sample_bernoulli"](spark, small).collect()) > 1000
+
+
+def test_samples_against_exact_references(spark, small):
+    by = {r.method: r for r in experiments.sampled_references(spark, small, 10).collect()}
+    whole = {r.method: r for r in experiments.sampled_references(spark, small, 10**9).collect()}
+    assert by["independent"].lost > 0 and by["coordinated"].mean_error > 0
+    assert all(whole[m].gained == whole[m].lost == whole[m].largest_error == 0 for m in ("coordinated", "independent"))

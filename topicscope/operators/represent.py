@@ -79,15 +79,15 @@ def vector_similarity(weights: DataFrame, method: str = "cosine") -> DataFrame:
 # ---------------------------------------------------------------- references
 
 
-def reference_candidates(catalog: Catalog, profile: DataFrame | None = None, name_method: str = "edit") -> DataFrame:
+def reference_candidates(catalog: Catalog, profile: DataFrame | None = None, name_method: str = "edit", sets: DataFrame | None = None) -> DataFrame:
     """Each column against each key of the same class in another table: sizes, cover, name likeness, inclusion.
 
-    ``profile`` must hold exact distinct counts. Values are grouped once for all pairs; nothing is joined pair by pair.
+    ``profile`` must hold exact distinct counts; ``sets`` are the value sets to compare, such as samples, else all values. Values are grouped once for all pairs; nothing is joined pair by pair.
     """
     profile = profile if profile is not None else profile_columns(catalog, exact=True)
     spark, attributes = catalog.spark, catalog.attributes()
     ids = spark.createDataFrame([(a.id, a.table, a.name) for a in attributes], "cid int, tab string, col string")
-    sets = value_sets(catalog)
+    sets = sets if sets is not None else value_sets(catalog)
     sizes, shared = column_sizes(sets), column_overlaps(sets)
     plain = with_stripped(catalog.schema_rows()).select("tab", "col", "plain")
     named = profile.join(ids, ["tab", "col"]).join(plain, ["tab", "col"]).join(sizes, "cid", "left")
@@ -140,13 +140,13 @@ def linkage_graph(references: DataFrame) -> DataFrame:
 # ---------------------------------------------------------------- value overlap
 
 
-def column_jaccard(catalog: Catalog, masked: DataFrame | None = None) -> DataFrame:
+def column_jaccard(catalog: Catalog, masked: DataFrame | None = None, sets: DataFrame | None = None) -> DataFrame:
     """t1, c1, t2, c2, jaccard for columns of different tables with a common value (t1 < t2)."""
     names = None
     if masked is not None:
         hidden = {(r["tab"], r["col"]) for r in masked.select("tab", "col").collect()}  # columns of the catalog
         names = {(a.table, a.name) for a in catalog.attributes()} - hidden
-    sets = value_sets(catalog, names)
+    sets = sets if sets is not None else value_sets(catalog, names)
     ids = F.broadcast(catalog.spark.createDataFrame([(a.id, a.table, a.name) for a in catalog.attributes()], "cid int, tab string, col string"))
     sized = column_sizes(sets).join(ids, "cid")
     x, y = (sized.select(F.col("cid").alias(f"c{i}"), F.col("tab").alias(f"t{i}"), F.col("col").alias(f"n{i}"), F.col("size").alias(f"s{i}")) for i in (1, 2))

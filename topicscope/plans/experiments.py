@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..functions.gold import gold_frame
 from ..operators import ensemble, represent
 from ..operators.clustering import agglomerate
+from ..operators.profile import profile_columns, sample_sets, value_sets
 from ..operators.topics import compare_runs, pair_scores, topic_counts
 from ..sources.catalog import Catalog, abbreviated, abbreviations, derived
 from . import discover
@@ -75,12 +76,27 @@ def false_references(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def sampled_references(spark: SparkSession, folder: str, k: int = 4000) -> DataFrame:
-    """Value likeness from sketches of about ``k`` values against the exact one: mean and largest error by table pair."""
+    """Value likeness from sketches and from samples of ``k`` values a column against the exact one: mean and largest error by table
+    pair; for samples also the references gained and lost. Keys come from the whole tables."""
     c = Catalog.from_parquet(spark, folder)
-    exact = represent.similarity_of_values(c).select("a", "b", F.col("sim").alias("exact"))
-    sketched = represent.similarity_of_values(c, sketched=True).select("a", "b", F.col("sim").alias("sketched"))
-    both = exact.join(sketched, ["a", "b"], "full").fillna(0.0)
-    return both.agg(F.count("*").alias("pairs"), F.avg(F.abs(F.col("exact") - F.col("sketched"))).alias("mean_error"), F.max(F.abs(F.col("exact") - F.col("sketched"))).alias("largest_error"))
+    profile, widths, sets = profile_columns(c, exact=True).persist(), represent.table_widths(c), value_sets(c).persist()
+    exact = represent.value_similarity(represent.column_jaccard(c, sets=sets), widths).select("a", "b", F.col("sim").alias("exact")).persist()
+    references = represent.find_references(c, candidates=represent.reference_candidates(c, profile, sets=sets)).persist()
+    rows = []
+    for name in ("sketched", "coordinated", "independent"):
+        own = None if name == "sketched" else sample_sets(sets, k, name == "coordinated").persist()
+        found = represent.similarity_of_values(c, sketched=True) if own is None else represent.value_similarity(represent.column_jaccard(c, sets=own), widths)
+        gap = F.abs(F.col("exact") - F.col("sim"))
+        errors = exact.join(found, ["a", "b"], "full").fillna(0.0).agg(F.count("*"), F.avg(gap), F.max(gap)).first()
+        changed = (None, None)
+        if own is not None:
+            sampled = represent.find_references(c, candidates=represent.reference_candidates(c, profile, sets=own))
+            changed = (sampled.exceptAll(references).count(), references.exceptAll(sampled).count())
+            own.unpersist()
+        rows.append((name, *errors, *changed))
+    for x in (profile, sets, exact, references):
+        x.unpersist()
+    return spark.createDataFrame(rows, "method string, pairs long, mean_error double, largest_error double, gained long, lost long")
 
 
 def abbreviated_truth(spark: SparkSession, catalog: Catalog) -> DataFrame:
