@@ -33,15 +33,19 @@ def give_back() -> None:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that all executors share: the session's ``spark.checkpoint.dir``; a temporary one only where none is set."""
-    known = spark.conf.get("spark.checkpoint.dir", None)
-    if known:
-        if not spark.sparkContext.getCheckpointDir():
-            spark.sparkContext.setCheckpointDir(known)
-        return known
+    """The folder that all executors share: the session's ``spark.checkpoint.dir``.
+
+    Where none is set, a temporary folder serves a session whose executors are threads of this machine, as in tests;
+    on a cluster it would be another folder on each machine, so there an error is raised.
+    """
+    known = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not known:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        known = tempfile.mkdtemp(prefix="llm-checkpoints-")
     if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="llm-checkpoints-"))
-    return spark.sparkContext.getCheckpointDir()
+        spark.sparkContext.setCheckpointDir(known)
+    return known
 
 
 def written(df: DataFrame, name: str) -> DataFrame:
@@ -79,22 +83,39 @@ def most_frequent(counts: DataFrame, n: str, most: int) -> DataFrame:
     return counts.where(level >= least)
 
 
-def components(edges: DataFrame, rounds: int = 40) -> DataFrame:
+#: A key with more than one in so many of all rows is hot; no table has more hot keys than this.
+HOT_KEYS = 10_000
+
+
+def join_split(left: DataFrame, right: DataFrame, keys: list[str], weight: str, total: int, how: str = "inner") -> DataFrame:
+    """``left`` joined to ``right``, whose keys are unique and which says in ``weight`` how many rows of ``left`` a key has.
+
+    Of ``total`` rows, fewer than ``HOT_KEYS`` keys can have more than one in ``HOT_KEYS``; these are sent to all tasks and
+    joined where ``left`` is read. All other keys are joined in a shuffle, in which no key has more than that share. ``left`` is read
+    twice, so it should be a written table. ``weight`` is dropped; ``how`` is inner or left. Null keys meet nothing.
+    """
+    hot, cold = right.where(F.col(weight) * HOT_KEYS > total).drop(weight), right.where(F.col(weight) * HOT_KEYS <= total).drop(weight)
+    met = left.join(F.broadcast(hot), keys)
+    return met.unionByName(left.join(F.broadcast(hot.select(*keys)), keys, "left_anti").join(cold, keys, how))
+
+
+def components(edges: DataFrame) -> DataFrame:
     """``node, root``: the smallest node of each connected component of ``edges`` (``a``, ``b``, both long).
 
-    Alternates two contractions that only ever link a node to a smaller neighbour of its own
-    neighbourhood, so a path of length n shrinks in O(log n) rounds; each round is written to the
-    shared folder. Nodes without an edge to another node are not listed.
+    Alternates two contractions that only ever link a node to a smaller node of its own neighbourhood, until nothing
+    changes; a path of length n shrinks in O(log n) rounds. Each round is written to the shared folder. A hub's links are
+    joined where they are read (``join_split``). Nodes without an edge to another node are not listed.
     """
     links = written(edges.where("a <> b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct(), "links")
     before = None
-    for _ in range(rounds):
-        both = links.select(F.col("hi").alias("n"), F.col("lo").alias("m")).union(links.select(F.col("lo"), F.col("hi")))
-        least = both.groupBy("n").agg(F.min("m").alias("m0")).select("n", F.least("n", "m0").alias("m0"))
+    while True:
+        both = written(links.select(F.col("hi").alias("n"), F.col("lo").alias("m")).union(links.select(F.col("lo"), F.col("hi"))), "both")
+        least = both.groupBy("n").agg(F.min("m").alias("m0"), F.count("*").alias("degree")).select("n", F.least("n", "m0").alias("m0"), "degree")
         # every larger neighbour goes to the smallest node of the neighbourhood
-        large = both.where("m > n").join(least, "n").select(F.col("m").alias("hi"), F.col("m0").alias("lo")).distinct()
-        down = large.groupBy("hi").agg(F.min("lo").alias("m0"))
-        small = large.join(down, "hi").select(F.explode(F.array(F.struct("hi", F.col("m0").alias("lo")), F.struct(F.col("lo").alias("hi"), F.col("m0").alias("lo")))).alias("e")).select("e.*").where("hi > lo").distinct()
+        large = written(join_split(both.where("m > n"), least, ["n"], "degree", both.count()).select(F.col("m").alias("hi"), F.col("m0").alias("lo")).distinct(), "large")
+        down = large.groupBy("hi").agg(F.min("lo").alias("m0"), F.count("*").alias("degree"))
+        joined = join_split(large, down, ["hi"], "degree", large.count())
+        small = joined.select(F.explode(F.array(F.struct("hi", F.col("m0").alias("lo")), F.struct(F.col("lo").alias("hi"), F.col("m0").alias("lo")))).alias("e")).select("e.*").where("hi > lo").distinct()
         links = written(small, "links")
         now = links.agg(F.count("*"), F.sum(F.xxhash64("hi", "lo").cast("decimal(38,0)"))).first()
         if now == before:
