@@ -2,14 +2,16 @@
 
 1. *Probe file*: one narrow row per document - its 64-bit key (hash of the normalised text) and the
    text's SHA-256 - is written to the shared folder; it never holds texts.
-2. *Directory*: keys are counted by their leading bits. Starting from one bucket, the directory doubles
-   while a bucket is overfull and bits remain; cells that need no split share a bucket. It has at most
-   2**bits entries, whatever the input, so it may be sent to all tasks.
-3. *Bytes*: rows are grouped by bucket, key and the bytes of the normalised text. They are pre-aggregated where
+2. *Directory*: different keys are counted by their leading ``bits``. Starting from one bucket, the directory doubles while a
+   bucket is overfull; cells that need no split share a bucket. A cell that is still overfull after ``bits`` bits
+   has a directory of its own, doubled as often as its keys need it: 2**bits rows (first bucket, further bits) say where
+   every key lies, and the number of buckets grows with the number of texts, without a limit.
+3. *Bytes*: rows are grouped by owner, bucket, key and the bytes of the normalised text. They are pre-aggregated where
    they are read, so a hot group of copies leaves each task as one row.
-4. *Owners*: an owner has a run of neighbouring buckets, that is a range of keys. It chains the entries of equal keys
-   and other bytes, and writes its part of the index, sorted by key, to the shared folder.
-5. Each document finds its entry in the index by key and digest.
+4. *Owners*: an owner has a run of at most ``per_owner`` neighbouring buckets, that is a range of keys. It chains the entries of
+   equal keys and other bytes, and writes its part of the index, sorted by key, to the shared folder.
+5. Each document finds its entry by key and, within the key's chain, by digest. Entries of large groups go to all tasks (fewer
+   than 10,000 entries can be large), the others are looked up in a shuffle.
 
 Defined results: null text counts as empty; empty texts are equal to each other; a row that repeats a
 document's id and text is a member of the same group (``keep_duplicates`` keeps one row of it); null ids
@@ -18,10 +20,12 @@ never become ``keep_id`` unless the whole group has none; an empty table gives n
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WHITE, text_or_empty, written
+from .common import WHITE, join_split, text_or_empty, written
 
 
 def normalised(text: Column) -> Column:
@@ -52,47 +56,66 @@ def build_directory(counts: dict[int, int], bits: int, capacity: int) -> tuple[l
     return bucket_of, depth_of_all
 
 
-def _cell(bits: int) -> Column:
-    return F.shiftrightunsigned("key", 64 - bits).cast("int")
+def directory_of(counts: dict[int, int], bits: int, capacity: int) -> list[tuple[int, int, int]]:
+    """(cell, its first bucket, further bits) for each of 2**bits cells.
+
+    >>> directory_of({0: 5, 1: 1, 2: 1, 3: 1}, 2, 2)
+    [(0, 0, 2), (1, 4, 0), (2, 5, 0), (3, 5, 0)]
+    """
+    shared, _ = build_directory(counts, bits, capacity)
+    out, shift = [], 0
+    for cell, bucket in enumerate(shared):
+        further = max(0, math.ceil(math.log2(max(1, counts.get(cell, 0)) / capacity)))
+        out.append((cell, bucket + shift, min(further, 63 - bits)))
+        shift += (1 << out[-1][2]) - 1  # a cell with further bits has a bucket to itself
+    return out
 
 
-def hash_index(docs: DataFrame, bits: int = 12, capacity: int = 4096, owners: int | None = None) -> tuple[DataFrame, DataFrame]:
+def hash_index(docs: DataFrame, bits: int = 12, capacity: int = 4096, owners: int | None = None, per_owner: int = 64) -> tuple[DataFrame, DataFrame]:
     """The probe file (doc_id, key, sha) and the index (owner, bucket, key, chain, sha, keep_id, group_size).
 
-    ``owners``: the session's number of shuffle partitions, if not given; never more than there are buckets.
+    If ``owners`` is not given, there are as many as shuffle partitions in the session, or more where these would have more than
+    ``per_owner`` buckets each; never more than there are buckets.
     """
     spark = docs.sparkSession
+    cell_of = F.shiftrightunsigned("key", 64 - bits).cast("int")
     texts = docs.select("doc_id", normalised(text_or_empty()).alias("body"))
     probe = written(texts.select("doc_id", F.xxhash64("body").alias("key"), F.sha2("body", 256).alias("sha")), "probe")
-    counts = {r["cell"]: r["n"] for r in probe.groupBy(_cell(bits).alias("cell")).agg(F.count("*").alias("n")).collect()}
-    bucket_of, _ = build_directory(counts, bits, capacity)
-    buckets = bucket_of[-1] + 1
-    owners = min(buckets, owners or int(spark.conf.get("spark.sql.shuffle.partitions")))
-    directory = F.broadcast(spark.createDataFrame(list(enumerate(bucket_of)), "cell int, bucket int"))  # 2**bits rows
+    counts = {r["cell"]: r["n"] for r in probe.groupBy(cell_of.alias("cell")).agg(F.approx_count_distinct("key").alias("n")).collect()}  # 2**bits sums
+    table = directory_of(counts, bits, capacity)
+    buckets = table[-1][1] + (1 << table[-1][2])
+    owners = min(buckets, owners or max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-buckets // per_owner)))
+    directory = F.broadcast(spark.createDataFrame(table, "cell int, first long, further int"))  # 2**bits rows
+    inside = F.when(F.col("further") > 0, F.call_function("shiftrightunsigned", F.shiftleft("key", bits), F.lit(64) - F.col("further"))).otherwise(F.lit(0))
     entries = (
-        texts.select("doc_id", "body", F.xxhash64("body").alias("key")).withColumn("cell", _cell(bits)).join(directory, "cell")
-        .groupBy("bucket", "key", "body").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
-        .select(F.floor(F.col("bucket") * owners / buckets).cast("int").alias("owner"), "bucket", "key", F.sha2("body", 256).alias("sha"), "keep_id", "group_size")
+        texts.select("doc_id", "body", F.xxhash64("body").alias("key")).withColumn("cell", cell_of).join(directory, "cell")
+        .withColumn("bucket", F.col("first") + inside).withColumn("owner", F.floor(F.col("bucket") * owners / buckets).cast("int"))
+        .groupBy("owner", "bucket", "key", "body").agg(F.min("doc_id").alias("keep_id"), F.count("*").alias("group_size"))
+        .select("owner", "bucket", "key", F.sha2("body", 256).alias("sha"), "keep_id", "group_size")
     )
     owned = entries.repartition(owners, "owner").withColumn("chain", F.row_number().over(Window.partitionBy("owner", "key").orderBy("keep_id", "sha")))
     return probe, written(owned.sortWithinPartitions("owner", "key", "chain"), "index")
 
 
-def exact_duplicates(docs: DataFrame, bits: int = 12, capacity: int = 4096) -> DataFrame:
+def exact_duplicates(docs: DataFrame, **settings: int) -> DataFrame:
     """One row per document: doc_id, keep_id, group_size, kept, text_sha256."""
-    probe, index = hash_index(docs, bits, capacity)
-    return probe.join(index.select("key", "sha", "keep_id", "group_size"), ["key", "sha"]).select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), F.col("sha").alias("text_sha256"))
+    probe, index = hash_index(docs, **settings)
+    entries = index.select("key", "sha", "keep_id", "group_size", F.col("group_size").alias("copies"))
+    found = join_split(probe, entries, ["key", "sha"], "copies", probe.count())
+    return found.select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), F.col("sha").alias("text_sha256"))
 
 
-def keep_duplicates(docs: DataFrame, bits: int = 12, capacity: int = 4096) -> DataFrame:
+def keep_duplicates(docs: DataFrame, **settings: int) -> DataFrame:
     """The rows of ``docs`` (all columns) that stay: of equal texts the row with the smallest id, once.
 
-    Rows are told apart by id and key, so rows of other texts that share an id, or have none, all stay.
+    Rows are told apart by id, key and digest, so rows of other texts that share an id, or have none, all stay.
     """
-    _, index = hash_index(docs, bits, capacity)
-    kept = index.select(_id("keep_id").alias("__id"), F.col("key").alias("__key"))
-    own = docs.withColumn("__id", _id("doc_id")).withColumn("__key", F.xxhash64(normalised(text_or_empty())))
-    return own.join(kept, ["__id", "__key"], "left_semi").dropDuplicates(["__id", "__key"]).select(*docs.columns)
+    _, index = hash_index(docs, **settings)
+    names = ["__id", "__key", "__sha"]
+    kept = index.select(_id("keep_id").alias("__id"), F.col("key").alias("__key"), F.col("sha").alias("__sha"))
+    body = normalised(text_or_empty())
+    own = docs.withColumns({"__id": _id("doc_id"), "__key": F.xxhash64(body), "__sha": F.sha2(body, 256)})
+    return own.join(kept, names, "left_semi").dropDuplicates(names).select(*docs.columns)
 
 
 def _id(column: str) -> Column:
