@@ -44,9 +44,9 @@ def test_ranks_equal_the_matrix_form(spark):
         m[names.index(d), names.index(s)] = n / sum(k for x, _, k in edges if x == s)
     v = np.array([seeds.get(x, 0.0) for x in names])
     r = v.copy()
-    for _ in range(16):
+    for _ in range(200):
         r = 0.85 * m @ r + 0.15 * v
-    found = link_trust.spread(spark.createDataFrame(edges, "src string, dst string, n long"), spark.createDataFrame(list(seeds.items()), "host string, seed double"))
+    found = link_trust.spread(spark.createDataFrame(edges, "src string, dst string, n long"), spark.createDataFrame(list(seeds.items()), "host string, seed double"), tolerance=1e-7, part=2)
     assert {x.host: x.rank for x in found.collect()} == pytest.approx({k: x for k, x in zip(names, r, strict=True) if x})
 
 

@@ -3,11 +3,14 @@
 Rules name a host (and so its subdomains) and a path prefix; the longest that fits decides. Pages without a rule are
 judged by their host: hosts are joined by weighted edges, one for each pair of hosts with a link between their pages. Personalised
 PageRank carries trust along the edges from hosts whose pages rules allow; distrust goes against the edges from hosts whose
-pages rules block, to those that link to them. Seeds weigh the share of the host's pages that a rule decides. A host is blocked
-if its distrust reaches ``least`` times the mean seed weight and exceeds its trust; hosts of which nothing is known are allowed.
+pages rules block, to those that link to them. Seeds weigh the share of the host's pages that a rule decides. What a host gets is
+carried on until all that still moves is below ``tolerance`` of the seeds. A host is blocked if its distrust exceeds its trust and reaches
+``least * (1 - damping)``, the rank that a host of which rules block the share ``least`` has from its own seed alone; hosts of which
+nothing is known are allowed.
 
 Links are the absolute and scheme-relative targets of ``href`` attributes. Edges are summed per pair of hosts where
-the pages are read, before anything is joined; a hub has one edge per neighbour, however many pages it has.
+the pages are read, before anything is joined; a hub has one edge per neighbour, however many pages it has. The edges of a hub
+are dealt into parts of ``PART`` at most, and its rank is sent to each; pages of large hosts get their verdict where they are read.
 
 Defined results: a url that is null or lacks ``://`` has an empty host and path, fits no rule and is allowed; null html has
 no links; repeated rows are judged alike; an empty table gives no rows.
@@ -15,13 +18,17 @@ no links; repeated rows are judged alike; an empty table gives no rows.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import join_split, written
 
 #: (verdict, host, path)
 RULES = (("allow", "com", "/"), ("block", "example.com", "/en/"), ("allow", "www.example.com", "/en/"), ("block", "net", "/es/"), ("block", "net", "/fr/"))
+#: Edges of one host that are joined together.
+PART = 100_000
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 HREF = r"""(?i)href\s*=\s*["']?((?:[a-z][a-z0-9+.-]*:)?//[^"'\s>]+)"""
 
@@ -62,41 +69,54 @@ def host_edges(pages: DataFrame) -> DataFrame:
     return links
 
 
-def spread(edges: DataFrame, seeds: DataFrame, rounds: int = 16, damping: float = 0.85, every: int = 4) -> DataFrame:
+def spread(edges: DataFrame, seeds: DataFrame, damping: float = 0.85, tolerance: float = 1e-4, every: int = 8, part: int = PART) -> DataFrame:
     """host, rank: personalised PageRank of ``seeds`` (host, seed) over ``edges`` (src, dst, n); dead ends return nothing.
 
-    After ``every`` rounds the ranks are written to the shared folder, so plans stay short.
+    Only what has come in anew moves on, so what is on the way shrinks by ``damping`` at least in every round. It ends when
+    all ranks together lack less than ``tolerance`` of the seeds. What moves is written to the shared folder in each round;
+    after ``every`` rounds the parts are summed, so plans stay short.
     """
-    out = edges.groupBy("src").agg(F.sum("n").alias("total"))
-    shares = written(edges.join(out, "src").select("src", "dst", (F.col("n") / F.col("total")).alias("share")), "shares")
-    ranks = seeds.select("host", F.col("seed").alias("rank"))
-    if shares.isEmpty():  # nothing can move
-        return ranks.select("host", ((1 - damping) * F.col("rank")).alias("rank"))
-    for i in range(rounds):
-        moved = shares.join(ranks, shares.src == ranks.host).groupBy("dst").agg(F.sum(F.col("share") * F.col("rank")).alias("got")).select(F.col("dst").alias("host"), (damping * F.col("got")).alias("rank"))
-        ranks = moved.unionByName(seeds.select("host", ((1 - damping) * F.col("seed")).alias("rank"))).groupBy("host").agg(F.sum("rank").alias("rank"))
-        if (i + 1) % every == 0:
-            ranks = written(ranks, "ranks")
-    return ranks
-
-
-def host_verdicts(judged: DataFrame, pages: DataFrame, least: float = 0.1, rounds: int = 16, damping: float = 0.85) -> DataFrame:
-    """host, trust, distrust, blocked; ``judged`` has host and by_rule (the rule's verdict or null) per page."""
-    hosts = judged.where("host <> ''").groupBy("host").agg((F.count_if(F.col("by_rule") == "allow") / F.count("*")).alias("good"), (F.count_if(F.col("by_rule") == "block") / F.count("*")).alias("bad"))
+    ranks = [seeds.select("host", ((1 - damping) * F.col("seed")).alias("rank"))]
+    if edges.isEmpty():  # nothing can move
+        return ranks[0]
+    out = written(edges.groupBy("src").agg(F.sum("n").alias("total"), F.count("*").alias("degree")).withColumn("parts", F.ceil(F.col("degree") / part).cast("int")), "out")
+    shared = join_split(edges, out, ["src"], "degree", edges.count())
+    shares = written(shared.select("src", F.pmod(F.xxhash64("dst"), F.col("parts")).cast("int").alias("part"), "dst", (F.col("n") / F.col("total")).alias("share")), "shares")
+    sent_to = out.select("src", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"))
+    front, least = ranks[0], tolerance * (1 - damping) * (seeds.agg(F.sum("seed")).first()[0] or 0.0)
+    while True:
+        ways = sent_to.join(front.withColumnRenamed("host", "src"), "src")
+        got = shares.join(ways, ["src", "part"]).groupBy("dst").agg(F.sum(F.col("share") * F.col("rank")).alias("got"))
+        front = written(got.select(F.col("dst").alias("host"), (damping * F.col("got")).alias("rank")), "front")
+        ranks.append(front)
+        if (front.agg(F.sum("rank")).first()[0] or 0.0) <= least:
+            return written(_summed(ranks), "ranks")
+        if len(ranks) > every:
+            ranks = [written(_summed(ranks), "ranks")]
+
+
+def _summed(ranks: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, ranks).groupBy("host").agg(F.sum("rank").alias("rank"))
+
+
+def host_verdicts(judged: DataFrame, pages: DataFrame, least: float = 0.1, damping: float = 0.85, tolerance: float = 1e-4) -> DataFrame:
+    """host, n_pages, trust, distrust, blocked; ``judged`` has host and by_rule (the rule's verdict or null) per page."""
+    hosts = judged.where("host <> ''").groupBy("host").agg(F.count("*").alias("n_pages"), (F.count_if(F.col("by_rule") == "allow") / F.count("*")).alias("good"), (F.count_if(F.col("by_rule") == "block") / F.count("*")).alias("bad"))
     hosts = written(hosts, "hosts")
     edges = written(host_edges(pages), "edges")
-    trust = spread(edges, hosts.where("good > 0").select("host", F.col("good").alias("seed")), rounds, damping).withColumnRenamed("rank", "trust")
+    trust = spread(edges, hosts.where("good > 0").select("host", F.col("good").alias("seed")), damping, tolerance).withColumnRenamed("rank", "trust")
     back = edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "n")
-    distrust = spread(back, hosts.where("bad > 0").select("host", F.col("bad").alias("seed")), rounds, damping).withColumnRenamed("rank", "distrust")
-    known = hosts.select("host").join(trust, "host", "left").join(distrust, "host", "left").fillna(0.0, ["trust", "distrust"])
+    distrust = spread(back, hosts.where("bad > 0").select("host", F.col("bad").alias("seed")), damping, tolerance).withColumnRenamed("rank", "distrust")
+    known = hosts.select("host", "n_pages").join(trust, "host", "left").join(distrust, "host", "left").fillna(0.0, ["trust", "distrust"])
     return known.withColumn("blocked", (F.col("distrust") >= least * (1 - damping)) & (F.col("distrust") > F.col("trust")))
 
 
-def judge_urls(pages: DataFrame, rules: tuple = RULES, least: float = 0.1, rounds: int = 16, damping: float = 0.85) -> DataFrame:
+def judge_urls(pages: DataFrame, rules: tuple = RULES, least: float = 0.1, damping: float = 0.85, tolerance: float = 1e-4) -> DataFrame:
     """Per page: page_id, host, path, rule, verdict."""
     url = F.col("url")
     located = pages.select("page_id", F.coalesce(host_of(url), F.lit("")).alias("host"), F.coalesce(path_of(url), F.lit("")).alias("path"))
     name, verdict = rule_for(F.col("host"), F.col("path"), rules)
     judged = located.select("page_id", "host", "path", name.alias("rule"), verdict.alias("by_rule"))
-    blocked = written(host_verdicts(judged, pages, least, rounds, damping).where("blocked").select("host", F.lit(True).alias("blocked")), "blocked")
-    return judged.join(blocked, "host", "left").select("page_id", "host", "path", "rule", F.coalesce("by_rule", F.when(F.col("blocked"), "block").otherwise("allow")).alias("verdict"))
+    blocked = written(host_verdicts(judged, pages, least, damping, tolerance).where("blocked").select("host", F.lit(True).alias("blocked"), "n_pages"), "blocked")
+    found = join_split(judged, blocked, ["host"], "n_pages", judged.count(), "left")
+    return found.select("page_id", "host", "path", "rule", F.coalesce("by_rule", F.when(F.col("blocked"), "block").otherwise("allow")).alias("verdict"))
