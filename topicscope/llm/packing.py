@@ -3,8 +3,9 @@
 A document's ids end with one closing id. Every full window of a long document is a sequence of its own;
 what remains of each document is an item. Items are gathered into blocks of some hundred windows, closed
 where their sum almost fills whole windows. In a block the differencing method keeps partial partitions,
-each a list of k loads, and again and again merges the two whose loads differ most, the heaviest loads of
-one with the lightest of the other. If a load exceeds the capacity, k rises and the block is done again.
+each a list of k loads of which only those above 0 are kept, and again and again merges the two whose loads differ most, the heaviest
+loads of one with the lightest of the other. So a block needs memory for its items, not for items times windows; a block of very many short
+items is closed after fewer windows. If a load exceeds the capacity, k rises and the block is done again.
 Only lengths are needed for this, so ids are hashed where they are made and never shuffled.
 
 Defined results: a null text is empty and gives the closing id alone; repeated rows are packed each; an
@@ -35,6 +36,10 @@ SCHEMA = ", ".join(f"{x} long" for x in FIELDS)
 PLAIN = re.compile("[^\t\n\r\x20-\x7e¡-¬®-ſ]|<\\|")
 
 
+#: Items of a block, after which it is closed like one of enough windows.
+ITEMS = 65_536
+
+
 class Encoder:
     """Ids of a byte-level vocabulary; ``fast_path`` names the same vocabulary as ranks and may be None."""
 
@@ -69,31 +74,29 @@ def balance(lengths: np.ndarray, k: int) -> tuple[int, list[list[int]]]:
     """The largest load and the items of each of ``k`` windows, by multiway differencing.
 
     >>> balance(np.array([8, 7, 6, 5, 4]), 2)
-    (16, [[0, 3], [1, 2, 4]])
+    (16, [[1, 3, 4], [0, 2]])
     """
     n = len(lengths)
     left, right = np.full(2 * n, -1), np.full(2 * n, -1)
     used = n
-    heap = []
-    for i in np.argsort(-lengths, kind="stable"):
-        loads, nodes = np.zeros(k, np.int64), np.full(k, -1)
-        loads[0], nodes[0] = lengths[i], i
-        heap.append((-int(lengths[i]), len(heap), loads, nodes))
+    # (-difference of the largest and least load, order made, loads above 0 from the largest down, their nodes)
+    heap = [(-int(lengths[i]) if k > 1 else 0, at, lengths[i : i + 1].astype(np.int64), np.array([i])) for at, i in enumerate(np.argsort(-lengths, kind="stable"))]
     heapq.heapify(heap)
     made = n
     while len(heap) > 1:
         _, _, a, at = heapq.heappop(heap)
         _, _, b, bt = heapq.heappop(heap)
-        b, bt = b[::-1], bt[::-1]
-        loads, nodes = a + b, np.where(at >= 0, at, bt)
-        both = np.flatnonzero((at >= 0) & (bt >= 0))
-        if len(both):
-            fresh = np.arange(used, used + len(both))
-            left[fresh], right[fresh] = at[both], bt[both]
-            nodes[both], used = fresh, used + len(both)
+        p, q = len(a), len(b)
+        both = max(0, p + q - k)  # so many of the last loads of each share a window
+        loads, nodes = np.concatenate([a, b[::-1][both:]]), np.concatenate([at, bt[::-1][both:]])
+        if both:
+            loads[p - both : p] += b[::-1][:both]
+            fresh = np.arange(used, used + both)
+            left[fresh], right[fresh] = at[p - both :], bt[::-1][:both]
+            nodes[p - both : p], used = fresh, used + both
         order = np.argsort(-loads, kind="stable")
         loads, nodes = loads[order], nodes[order]
-        heapq.heappush(heap, (int(loads[-1] - loads[0]), made, loads, nodes))
+        heapq.heappush(heap, (int((loads[-1] if len(loads) == k else 0) - loads[0]), made, loads, nodes))
         made += 1
     windows = []
     for node in heap[0][3] if heap else []:
@@ -137,7 +140,8 @@ class _Packer:
                 self.items.append(row)
                 self.load += len(piece)
         windows = math.ceil(self.load / size)
-        if windows >= self.block and (self.load >= 0.9985 * windows * size or windows >= 2 * self.block):
+        much = max(windows / self.block, len(self.items) / ITEMS)
+        if much >= 1 and (self.load >= 0.9985 * windows * size or much >= 2):
             self.close()
 
     def close(self) -> None:
