@@ -4,10 +4,11 @@ A sentence-piece BPE of this kind never merges across the start of a run of word
 line feed (``_Counter`` proves both from the vocabulary and otherwise encodes whole texts). So a text's
 count is the sum of its units' counts: a mark with the characters up to the next one.
 
-Tier 1: each task lists the units it meets most often in a summary of fixed size; the summaries - not the
-units of the corpus - are added up, and the most frequent units with their lengths go to all workers as one
+Tier 1: each task lists the units it meets most often in one summary of fixed size. Summaries are merged as wholes, ``FAN`` into
+one, until one is left - units are not dealt by key -, and its units go with their lengths to all workers as one
 table of at most ``table_size`` entries. Tier 2: other units are encoded once per worker and kept in a
-cache of bounded size. The tiers decide speed only; every count is the library's own.
+cache of bounded size. Units of more than ``LONGEST`` characters (text without spaces, say) are encoded wherever they are met and kept
+nowhere, so tables and caches are bounded in bytes as well. The tiers decide speed only; every count is the library's own.
 
 Defined results: null text is empty and has 0 tokens; repeated rows are counted each; an empty table gives
 no rows; texts of any length are read whole.
@@ -25,10 +26,12 @@ import sentencepiece
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import most_frequent, written
+from .common import written
 
 MARK = "▁"
 UNIT = re.compile(f"{MARK}+[^{MARK}\n]*|\n[^{MARK}\n]*|[^{MARK}\n]+")
+#: Characters of a unit that may be kept, and summaries merged by one task.
+LONGEST, FAN = 64, 64
 SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
 
 
@@ -74,6 +77,9 @@ class _Counter:
         for u in units(text):
             n = frequent.get(u)
             if n is None and (n := cache.get(u)) is None:
+                if len(u) > LONGEST:
+                    total += self.unit(u)
+                    continue
                 if len(cache) >= cache_size:
                     cache.clear()
                 n = cache[u] = self.unit(u)
@@ -86,18 +92,36 @@ def _summaries(batches: Iterator[pa.RecordBatch], kept: int) -> Iterator[pa.Reco
     seen: Counter[str] = Counter()
     for batch in batches:
         for text in batch.column(0).to_pylist():
-            seen.update(units(text))
+            seen.update(u for u in units(text) if len(u) <= LONGEST)
             if len(seen) > 40 * kept:
                 seen = Counter(dict(seen.most_common(10 * kept)))
+    yield _summary(seen, kept)
+
+
+def _summary(seen: Counter[str], kept: int) -> pa.RecordBatch:
+    """One row; no row without a unit."""
     top = sorted(seen.items(), key=lambda x: (-x[1], x[0]))[:kept]
-    yield pa.RecordBatch.from_arrays([pa.array([u for u, _ in top], pa.string()), pa.array([n for _, n in top], pa.int64())], ["unit", "n"])
+    rows = ([[u for u, _ in top]], [[n for _, n in top]]) if top else ([], [])
+    return pa.RecordBatch.from_arrays([pa.array(rows[0], pa.list_(pa.string())), pa.array(rows[1], pa.list_(pa.int64()))], ["units", "ns"])
+
+
+def _merged(batches: Iterator[pa.RecordBatch], kept: int) -> Iterator[pa.RecordBatch]:
+    seen: Counter[str] = Counter()
+    for batch in batches:
+        for found, ns in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            for u, n in zip(found, ns, strict=True):
+                seen[u] += n
+    yield _summary(seen, kept)
 
 
 def frequent_units(docs: DataFrame, table_size: int, kept: int) -> list[str]:
-    """The units to be sent to all workers, at most ``table_size``."""
-    found = docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(lambda b: _summaries(b, kept), "unit string, n long")
-    sums = written(found.groupBy("unit").agg(F.sum("n").alias("n")), "units")
-    return [r["unit"] for r in most_frequent(sums, "n", table_size).select("unit").collect()]
+    """The units to be sent to all workers, at most ``table_size``, by a tree of merged summaries."""
+    schema = "units array<string>, ns array<long>"
+    tree = written(docs.select(F.coalesce("text", F.lit("")).alias("text")).mapInArrow(lambda b: _summaries(b, kept), schema), "units")
+    while (n := tree.count()) > 1:
+        tree = written(tree.repartition(-(-n // FAN)).mapInArrow(lambda b: _merged(b, table_size), schema), "units")
+    top = tree.first()
+    return list(top["units"]) if top else []
 
 
 def token_counts(docs: DataFrame, model_path: str, limit: int = 4096, table_size: int = 16384, kept: int = 4096, cache_size: int = 300_000) -> DataFrame:
