@@ -5,8 +5,9 @@ Sets are the different runs of ``width`` words (words are what white space separ
 1. Equal texts (white space aside) are one text with a number of copies; only texts are compared.
 2. Each text gets ``bands * rows`` MinHash values. Texts that agree in a whole band share a bucket; buckets that
    hold the very same texts are kept once (in their first band). A pair counts in the first band it agrees in, only.
-3. A bucket's texts are dealt into blocks of ``block`` texts; a task compares one pair of blocks, so no group is ever
-   gathered whole and no pair is ever written out. The MinHash values are compared ``step`` at a time; with m of n equal and
+3. A bucket's texts are dealt into blocks; a task compares one pair of blocks, ``block`` texts with ``block`` texts at a time, so no
+   group is ever gathered whole and no pair is ever written out. A text is sent once for each block, so blocks grow with the bucket
+   (``blocks_of``): up to ``MOST_BLOCKS`` of them a text is sent that often at most, beyond that they are as large as a task can hold. The MinHash values are compared ``step`` at a time; with m of n equal and
    a flat prior, the similarity reaches the threshold with probability P(Binomial(n + 1, threshold) <= m), and the
    pair is dropped once that falls below ``tolerance``. All others are verified by their exact similarity.
 4. A task returns a row for each text that has a link: how many texts and documents it is linked to, and one text that it
@@ -31,10 +32,12 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WHITE, components, give_back, text_or_empty, written
+from .common import WHITE, components, give_back, join_split, text_or_empty, written
 
 _words: dict[str, int] = {}
 _WORDS_HELD = 150_000
+#: Blocks of a bucket while these suffice, and the texts and bytes of hashed word runs of a block beyond that.
+MOST_BLOCKS, BLOCK_TEXTS, BLOCK_BYTES = 24, 16_384, 1 << 26
 
 
 def shingles(text: str, width: int) -> np.ndarray:
@@ -140,12 +143,22 @@ def linked_pairs(left: list, right: list, same: bool, band: int, bands: int, ste
     return i[good], j[good]
 
 
+def all_linked(left: list, right: list, same: bool, block: int, **settings) -> tuple[np.ndarray, np.ndarray]:
+    """``linked_pairs`` of two blocks of any size, ``block`` items with ``block`` items at a time."""
+    found = [(np.empty(0, np.int64), np.empty(0, np.int64))]
+    for a in range(0, len(left), block):
+        for b in range(a if same else 0, len(right), block):
+            i, j = linked_pairs(left[a : a + block], right[b : b + block], same and a == b, **settings)
+            found.append((i + a, j + b))
+    return np.concatenate([i for i, _ in found]), np.concatenate([j for _, j in found])
+
+
 def block_links(left: dict, right: dict, same: bool, **settings) -> list[tuple[int, int, int, int]]:
     """(text, linked documents, linked texts, a connected text) of two blocks; an item is (grams, signature, copies)."""
     if not left or not right:
         return []
     la, lb = sorted(left), sorted(right)
-    i, j = linked_pairs([left[x] for x in la], [right[x] for x in lb], same, **settings)
+    i, j = all_linked([left[x] for x in la], [right[x] for x in lb], same, **settings)
     if not len(i):
         return []
     ids = np.array([*la, *([] if same else lb)], np.int64)
@@ -173,21 +186,22 @@ def _identity(body: Column) -> list[Column]:
 def _keyed(docs: DataFrame, width: int, bands: int, rows: int) -> DataFrame:
     def keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = []
+            found, runs = [], []
             for text in batch.column(0):
                 grams = shingles(text.as_py(), width)
                 found.append(band_keys(minhash(grams, bands * rows), bands) if len(grams) else None)
-            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(found, pa.list_(pa.int64()))], ["doc_id", "h1", "h2", "keys"])
+                runs.append(len(grams))
+            yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(runs, pa.int64()), pa.array(found, pa.list_(pa.int64()))], ["doc_id", "h1", "h2", "runs", "keys"])
         _words.clear()
         give_back()
 
     body = F.regexp_replace(text_or_empty(), WHITE, " ")
-    return docs.select(body.alias("body"), F.col("doc_id").cast("long").alias("doc_id")).select("body", "doc_id", *_identity(F.col("body"))).mapInArrow(keys, "doc_id long, h1 long, h2 long, keys array<long>")
+    return docs.select(body.alias("body"), F.col("doc_id").cast("long").alias("doc_id")).select("body", "doc_id", *_identity(F.col("body"))).mapInArrow(keys, "doc_id long, h1 long, h2 long, runs long, keys array<long>")
 
 
-def _compared(shipped: DataFrame, width: int, bands: int, rows: int, step: int, threshold: float, tolerance: float) -> DataFrame:
+def _compared(shipped: DataFrame, width: int, bands: int, rows: int, step: int, threshold: float, tolerance: float, block: int) -> DataFrame:
     """Runs over the sorted rows of each pair of blocks; a task holds one pair at a time."""
-    settings = {"bands": bands, "step": step, "threshold": threshold, "tolerance": tolerance}
+    settings = {"bands": bands, "step": step, "threshold": threshold, "tolerance": tolerance, "block": block}
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, sides, out = None, ({}, {}), []
@@ -223,19 +237,25 @@ def _links(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], ["text_id", "docs", "texts", "to_id"])
 
 
+def blocks_of(block: int) -> Column:
+    """The blocks of a bucket of ``n`` texts with ``runs`` word runs."""
+    by_size = F.greatest(F.ceil(F.col("n") / BLOCK_TEXTS), F.ceil(F.col("runs") * 8 / BLOCK_BYTES))
+    return F.greatest(F.lit(1), F.least(F.ceil(F.col("n") / block), F.lit(MOST_BLOCKS)), by_size).cast("int")
+
+
 def classed_texts(
-    docs: DataFrame, threshold: float = 0.8, width: int = 5, bands: int = 30, rows: int = 6, step: int = 20, tolerance: float = 1e-5, block: int = 512
+    docs: DataFrame, threshold: float = 0.8, width: int = 5, bands: int = 30, rows: int = 6, step: int = 20, tolerance: float = 1e-5, block: int = 256
 ) -> tuple[DataFrame, DataFrame]:
     """The documents' keys (doc_id, h1, h2), and per text its class, links, smallest id, and whether it stays for its class."""
     keyed = written(_keyed(docs, width, bands, rows), "keyed")
-    texts = keyed.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("keys").alias("keys"))
+    texts = keyed.groupBy("h1", "h2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("runs").alias("runs"), F.first("keys").alias("keys"))
     texts = written(texts.withColumn("text_id", F.monotonically_increasing_id()), "texts")
-    banded = texts.select("text_id", F.posexplode("keys").alias("band", "key"))
+    banded = texts.select("text_id", "runs", F.posexplode("keys").alias("band", "key"))
     mix = F.xxhash64("text_id")
-    same = ["n", "x", "s", "lo", "hi"]
-    buckets = banded.groupBy("band", "key").agg(F.count("*").alias("n"), F.bit_xor(mix).alias("x"), F.sum(F.shiftright(mix, 20)).alias("s"), F.min("text_id").alias("lo"), F.max("text_id").alias("hi")).where("n > 1")
-    once = written(buckets.groupBy(*same).agg(F.min(F.struct("band", "key")).alias("b")).select("b.band", "b.key", "n"), "buckets")
-    members = banded.join(once, ["band", "key"]).withColumn("blocks", F.ceil(F.col("n") / block).cast("int")).withColumn("mine", F.pmod(F.xxhash64("text_id", F.lit(3)), F.col("blocks")).cast("int"))
+    same = ["n", "x", "s", "lo", "hi", "runs"]
+    buckets = banded.groupBy("band", "key").agg(F.count("*").alias("n"), F.bit_xor(mix).alias("x"), F.sum(F.shiftright(mix, 20)).alias("s"), F.min("text_id").alias("lo"), F.max("text_id").alias("hi"), F.sum("runs").alias("runs")).where("n > 1")
+    once = written(buckets.groupBy(*same).agg(F.min(F.struct("band", "key")).alias("b")).select("b.band", "b.key", "n", blocks_of(block).alias("blocks")), "buckets")
+    members = join_split(banded.select("text_id", "band", "key"), once, ["band", "key"], "n", bands * texts.count()).withColumn("mine", F.pmod(F.xxhash64("text_id", F.lit(3)), F.col("blocks")).cast("int"))
     placed = written(members.select("band", "key", "mine", "blocks", "text_id"), "members")
     wanted = texts.join(placed.select("text_id").distinct(), "text_id").select("text_id", "copies", "h1", "h2", "rep")
     body = F.regexp_replace(text_or_empty(), WHITE, " ")
@@ -244,22 +264,24 @@ def classed_texts(
     found = bodies.join(wanted, there).select("text_id", "copies", "body")
     pairs = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("band", "key", F.least("mine", "other").alias("bi"), F.greatest("mine", "other").alias("bj"), "mine", "text_id")
     shipped = pairs.join(found, "text_id").select("band", "key", "bi", "bj", "mine", "text_id", "copies", "body").repartition("band", "key", "bi", "bj").sortWithinPartitions("band", "key", "bi", "bj")
-    links = written(_compared(shipped, width, bands, rows, step, threshold, tolerance), "links")
+    links = written(_compared(shipped, width, bands, rows, step, threshold, tolerance, block), "links")
     roots = components(links.select(F.col("text_id").alias("a"), F.col("to_id").alias("b")))
     counts = links.groupBy("text_id").agg(F.sum("docs").alias("docs"), F.sum("texts").alias("texts"))
-    classed = texts.drop("keys").join(counts, "text_id", "left").join(roots, texts.text_id == roots.node, "left").withColumn("class", F.coalesce("root", "text_id"))
+    classed = texts.drop("keys", "runs").join(counts, "text_id", "left").join(roots, texts.text_id == roots.node, "left").withColumn("class", F.coalesce("root", "text_id"))
+    classed = written(classed.select("text_id", "h1", "h2", "rep", "copies", "docs", "texts", "class"), "classed")
     first = F.struct(F.col("rep").isNull().alias("none"), "rep", "text_id")
-    classes = classed.groupBy("class").agg(F.min("rep").alias("class_id"), F.sum("copies").alias("class_size"), F.min(first)["text_id"].alias("first"))
-    per_text = classed.join(classes, "class").select(
-        "h1", "h2", "rep", "class_id", "class_size", (F.col("copies") - 1 + F.coalesce("docs", F.lit(0))).alias("n_links"), F.coalesce("texts", F.lit(0)).alias("n_text_links"), (F.col("text_id") == F.col("first")).alias("stays"),
+    classes = classed.groupBy("class").agg(F.count("*").alias("members"), F.min("rep").alias("class_id"), F.sum("copies").alias("class_size"), F.min(first)["text_id"].alias("first"))
+    per_text = join_split(classed, classes, ["class"], "members", classed.count()).select(
+        "h1", "h2", "rep", "copies", "class_id", "class_size", (F.col("copies") - 1 + F.coalesce("docs", F.lit(0))).alias("n_links"), F.coalesce("texts", F.lit(0)).alias("n_text_links"), (F.col("text_id") == F.col("first")).alias("stays"),
     )
-    return keyed.select("doc_id", "h1", "h2"), per_text
+    return keyed.select("doc_id", "h1", "h2"), written(per_text, "per-text")
 
 
 def similar_documents(docs: DataFrame, **settings) -> DataFrame:
     """Per document: doc_id, class_id, class_size (documents), n_links (documents), n_text_links (different texts)."""
     keyed, per_text = classed_texts(docs, **settings)
-    return keyed.join(per_text.drop("rep", "stays"), ["h1", "h2"]).drop("h1", "h2")
+    found = per_text.drop("rep", "stays")
+    return join_split(keyed, found, ["h1", "h2"], "copies", keyed.count()).drop("h1", "h2")
 
 
 def keep_one_of_each(docs: DataFrame, **settings) -> DataFrame:
