@@ -9,8 +9,11 @@ counterpart by shared bits, from what chance gives (0) to the most possible (1),
 Texts under 192 bytes have too few windows: there each run of 8 bytes is a feature. A text without any feature
 (one byte repeated, say) has its own hash as the only one.
 
-A document's successor is the next one by ascending id (then by hash of its text; null ids last). Documents are dealt into ranges of ids
-and sorted there; the first document of each range is also sent to the range before it, the very first to the last range.
+A document's successor is the next one by ascending id (then by hash of its text; null ids last). Documents are dealt into ranges in
+this order and sorted there; the first document of each range is also sent to the range before it, the very first to the last range.
+Ranges hold about ``range_bytes`` of text, so their number grows with the input without a limit (100 TB: 400,000 ranges, whose bounds of
+some 10 MB are all that is sent to every task); small inputs have ``least_ranges`` for each shuffle partition. Bounds lie between pairs of id
+and hash, so documents without an id are dealt as well. A range is read as a stream, so it may also be larger.
 
 Defined results: null text is empty; empty texts have the fingerprint ``0:0:`` and are like each other (1) and unlike all
 others (0); rows that repeat an id follow each other; a single document is its own successor; an empty table gives no rows.
@@ -23,10 +26,13 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import uniform
+
 WINDOW, LEVELS, WEAK, SHORT, SHORT_RUN = 64, 1001, 100, 192, 8
 RUN, LEAST_SCORE, BITS, PER_FILTER, HASHES = 64, 16, 2048, 160, 5
 SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
@@ -174,21 +180,45 @@ def level_counts(docs: DataFrame) -> dict[int, int]:
     return {r["level"]: r["n"] for r in rows}
 
 
-def _followed(docs: DataFrame, per_range: int, most_ranges: int) -> DataFrame:
-    """Rows of (range, extra, key, hash, doc_id, text), sorted within each range, the last being the next range's first."""
-    from pyspark.ml.feature import Bucketizer
+def _bounds(keyed: DataFrame, n: int, ranges: int, drawn: int = 20) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted bounds (key, hash) between some ``ranges`` ranges of equal bytes; documents are drawn by a hash for this, ``drawn`` a range, and weigh their bytes."""
+    found = keyed.where(uniform(7, "key", "hash") * n < drawn * ranges).select("key", "hash", F.octet_length("text").alias("size")).distinct().orderBy("key", "hash").toPandas() if ranges > 1 else None
+    if found is None or not len(found):
+        return np.empty(0, np.int64), np.empty(0, np.int64)
+    upto = (found["size"] + 1).cumsum().to_numpy()
+    at = np.unique(np.searchsorted(upto, upto[-1] * np.arange(1, ranges) / ranges))
+    return found["key"].to_numpy()[at], found["hash"].to_numpy()[at]
+
+
+def _place(keys: np.ndarray, hashes: np.ndarray, bounds: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """How many bounds are not above each pair.
+
+    >>> _place(np.array([1, 2, 2, 3]), np.array([0, 4, 5, 0]), (np.array([2, 2]), np.array([5, 9])))
+    array([0, 0, 1, 2])
+    """
+    low, high = np.searchsorted(bounds[0], keys, "left"), np.searchsorted(bounds[0], keys, "right")
+    for key in np.unique(keys[low < high]):  # keys that are bounds themselves
+        at = np.flatnonzero(keys == key)
+        a, b = low[at[0]], high[at[0]]
+        low[at] = a + np.searchsorted(bounds[1][a:b], hashes[at], "right")
+    return low
 
+
+def _followed(docs: DataFrame, range_bytes: int, least_ranges: int, per_range: int | None) -> DataFrame:
+    """Rows of (range, extra, key, hash, doc_id, text), sorted within each range, the last being the next range's first."""
     spark = docs.sparkSession
     text = F.coalesce("text", F.lit(""))
-    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text")).withColumn("key", F.coalesce("doc_id", F.lit((1 << 63) - 1)))
-    n = keyed.count()
-    ranges = max(1, min(most_ranges, n // per_range))
-    at = [i / ranges for i in range(1, ranges)]
-    splits = sorted(set(map(float, keyed.select(F.percentile_approx("key", at, 10_000)).first()[0] or []))) if at and n else []
-    bucket = Bucketizer(splits=[-float("inf"), *splits, float("inf")], inputCol="x", outputCol="range") if splits else None
-    rows = keyed.withColumn("x", F.col("key").cast("double"))
-    rows = (bucket.transform(rows) if bucket else rows.withColumn("range", F.lit(0.0))).withColumn("range", F.col("range").cast("int")).drop("x").withColumn("hash", F.xxhash64("text"))
-    firsts = sorted(map(tuple, rows.groupBy("range").agg(F.min(F.struct("key", "hash")).alias("f")).select("range", "f.key", "f.hash").collect()))  # at most most_ranges
+    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text")).withColumn("key", F.coalesce("doc_id", F.lit((1 << 63) - 1))).withColumn("hash", F.xxhash64("text"))
+    n, size = keyed.agg(F.count("*"), F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()
+    ranges = max(-(-size // range_bytes), least_ranges * int(spark.conf.get("spark.sql.shuffle.partitions")), n // per_range if per_range else 1)
+    bounds = spark.sparkContext.broadcast(_bounds(keyed, n, ranges))
+
+    @F.pandas_udf("int")
+    def range_of(key: pd.Series, hash_: pd.Series) -> pd.Series:
+        return pd.Series(_place(key.to_numpy(), hash_.to_numpy(), bounds.value))
+
+    rows = keyed.withColumn("range", range_of("key", "hash"))
+    firsts = sorted(map(tuple, rows.groupBy("range").agg(F.min(F.struct("key", "hash")).alias("f")).select("range", "f.key", "f.hash").collect()))  # a row per range
     sent = [(key, h, firsts[i - 1][0]) for i, (_, key, h) in enumerate(firsts)]
     extra = F.broadcast(spark.createDataFrame(sent, "key long, hash long, to int"))
     both = F.explode(F.when(F.col("to").isNull(), F.array(F.struct(F.col("range"), F.lit(0).alias("extra")))).otherwise(F.array(F.struct(F.col("range"), F.lit(0).alias("extra")), F.struct(F.col("to").alias("range"), F.lit(1).alias("extra")))))
@@ -196,8 +226,11 @@ def _followed(docs: DataFrame, per_range: int, most_ranges: int) -> DataFrame:
     return placed.repartition("range").sortWithinPartitions("range", "extra", "key", "hash")
 
 
-def fingerprints(docs: DataFrame, per_range: int = 256, most_ranges: int = 2000) -> DataFrame:
-    """Per document: its fingerprint, that of its edited text, and their likeness, also to the next document's."""
+def fingerprints(docs: DataFrame, range_bytes: int = 1 << 28, least_ranges: int = 8, per_range: int | None = None) -> DataFrame:
+    """Per document: its fingerprint, that of its edited text, and their likeness, also to the next document's.
+
+    ``per_range``: documents of a range, where more ranges are wanted than their bytes ask for.
+    """
     ranks = rarity(level_counts(docs))
 
     def rows_of(pairs: list[tuple]) -> list[tuple]:
@@ -230,7 +263,7 @@ def fingerprints(docs: DataFrame, per_range: int = 256, most_ranges: int = 2000)
         if pairs:
             yield _batch(rows_of(pairs))
 
-    return _followed(docs, per_range, most_ranges).mapInArrow(printed, SCHEMA)
+    return _followed(docs, range_bytes, least_ranges, per_range).mapInArrow(printed, SCHEMA)
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
