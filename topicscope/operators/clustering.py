@@ -2,6 +2,8 @@
 
 Catalogs have few tables, so a matrix of at most ``MOST`` items is held in one place; larger inputs are cut into
 components of the positive graph first (``operators.components``), and single link has a distributed form there.
+A merge costs a row of the matrix, not all of it: the likest partner of each cluster and the parts of the quality are kept up to date, and
+versions keep the merge that made them, from which their labels follow when they are asked for.
 """
 
 from __future__ import annotations
@@ -24,9 +26,13 @@ class Version:
 
     clusters: int
     quality: float
-    labels: Labels
+    made: Labels | Callable[[], Labels] = field(repr=False)
     merged_at: float | None = None
 
+    @property
+    def labels(self) -> Labels:
+        return self.made() if callable(self.made) else self.made
+
 
 @dataclass
 class Clustering:
@@ -82,12 +88,69 @@ Linkage = str | Callable[[np.ndarray, list[int], list[int]], float]
 
 
 def _between(linkage: Linkage, sim: np.ndarray, x: list[int], y: list[int]) -> float:
+    """The similarity of two clusters from its definition."""
     if callable(linkage):
         return linkage(sim, x, y)
     block = sim[np.ix_(x, y)]
     return float({"single": block.max, "complete": block.min, "average": block.mean}[linkage]())
 
 
+class _Rows:
+    """A symmetric matrix over clusters, of which each row's first largest entry off the diagonal is known."""
+
+    def __init__(self, m: np.ndarray) -> None:
+        self.m = m
+        np.fill_diagonal(m, -np.inf)
+        self.at = m.argmax(axis=1)
+        self.top = m[np.arange(len(m)), self.at]
+
+    def merge(self, x: int, y: int, row: np.ndarray, alive: np.ndarray) -> None:
+        """``row`` becomes that of ``x``; ``y`` is gone, as ``alive`` says."""
+        row = np.where(alive, row, -np.inf)
+        row[x] = -np.inf
+        m, at, top = self.m, self.at, self.top
+        m[x, :] = m[:, x] = row
+        m[y, :] = m[:, y] = -np.inf
+        top[y] = -np.inf
+        stale = alive & ((at == x) | (at == y))
+        stale[x] = True
+        nearer = alive & ~stale & ((row > top) | ((row == top) & (x < at)))
+        at[nearer], top[nearer] = x, row[nearer]
+        rows = np.flatnonzero(stale)
+        at[rows] = m[rows].argmax(axis=1)
+        top[rows] = m[rows, at[rows]]
+
+
+class _MeanGap:
+    """``mean_gap`` kept up to date while clusters merge."""
+
+    def __init__(self, sim: np.ndarray, singleton_intra: float) -> None:
+        self.sums, self.sizes, self.alone = sim.copy(), np.ones(len(sim)), singleton_intra
+        self.outside = _Rows(sim.copy())
+
+    def merge(self, x: int, y: int, alive: np.ndarray) -> None:
+        sums, sizes = self.sums, self.sizes
+        row = sums[x] + sums[y]
+        row[x] = sums[x, x] + sums[y, y] + 2 * sums[x, y]
+        sums[x, :] = sums[:, x] = row
+        sizes[x] += sizes[y]
+        self.outside.merge(x, y, row / (sizes[x] * sizes), alive)
+
+    def score(self, alive: np.ndarray) -> float:
+        sizes = self.sizes[alive]
+        inside = np.where(sizes > 1, np.diag(self.sums)[alive] / np.maximum(sizes * (sizes - 1), 1), self.alone)
+        outside = self.outside.top[alive] if len(sizes) > 1 else np.zeros(1)
+        return float((sizes / sizes.sum() * (inside - outside)).sum())
+
+
+def _after(items: list[str], merges: list[tuple[int, int]], steps: int) -> Labels:
+    """The labels after the first ``steps`` merges."""
+    groups = {i: [x] for i, x in enumerate(items)}
+    for x, y in merges[:steps]:
+        groups[x] += groups.pop(y)
+    return canonical(groups.values())
+
+
 def agglomerate(items: list[str], pairs: Iterable[tuple[str, str, float]], linkage: Linkage = "single", quality: str | Callable = "mean_gap", singleton_intra: float = 0.0, stop: int | float | None = None) -> Clustering:
     """Merges the likest clusters until one is left and returns the best version.
 
@@ -98,28 +161,37 @@ def agglomerate(items: list[str], pairs: Iterable[tuple[str, str, float]], linka
     if not items:
         return Clustering({}, 0.0)
     sim = dense(items, pairs)
-    known = isinstance(linkage, str)
     groups: dict[int, list[int]] = {i: [i] for i in range(len(items))}
+    alive, sizes = np.ones(len(items), bool), np.ones(len(items))
     between = sim.copy()
-    np.fill_diagonal(between, -np.inf)
-    score = (lambda g: mean_gap(sim, g, singleton_intra)) if not callable(quality) else (lambda g: quality(sim, g))
-    trace = [Version(len(groups), score(list(groups.values())), canonical([[items[i] for i in g] for g in groups.values()]))]
+    order = _Rows(np.round(between, DIGITS))  # rows are clusters by smallest member, so the first largest is the rule's
+    gap = None if callable(quality) else _MeanGap(sim, singleton_intra)
+    score = lambda: gap.score(alive) if gap else quality(sim, list(groups.values()))
+    merges: list[tuple[int, int]] = []
+    made = lambda steps: lambda: _after(items, merges, steps)
+    trace = [Version(len(items), score(), made(0))]
     while len(groups) > 1:
-        rounded = np.round(between, DIGITS)
-        x, y = divmod(int(np.argmax(rounded)), len(items))  # rows are clusters by smallest member, so the first largest is the rule's
-        x, y = min(x, y), max(x, y)
+        x = int(np.argmax(order.top))
+        x, y = sorted((x, int(order.at[x])))
         level = float(between[x, y])
-        for z in groups:
-            if z in (x, y):
-                continue
-            if known:
-                a, b, na, nb = between[x, z], between[y, z], len(groups[x]), len(groups[y])
-                between[x, z] = between[z, x] = {"single": max(a, b), "complete": min(a, b), "average": (na * a + nb * b) / (na + nb)}[str(linkage)]
-            else:
-                between[x, z] = between[z, x] = _between(linkage, sim, groups[x] + groups[y], groups[z])
+        alive[y] = False
+        if callable(linkage):
+            row, both = np.zeros(len(items)), groups[x] + groups[y]
+            for z in groups:
+                if z not in (x, y):
+                    row[z] = _between(linkage, sim, both, groups[z])
+        elif linkage == "average":
+            row = (sizes[x] * between[x] + sizes[y] * between[y]) / (sizes[x] + sizes[y])
+        else:
+            row = (np.maximum if linkage == "single" else np.minimum)(between[x], between[y])
+        between[x, :] = between[:, x] = row
+        sizes[x] += sizes[y]
+        order.merge(x, y, np.round(row, DIGITS), alive)
+        if gap:
+            gap.merge(x, y, alive)
         groups[x] = sorted(groups[x] + groups.pop(y))
-        between[y, :] = between[:, y] = -np.inf
-        trace.append(Version(len(groups), score(list(groups.values())), canonical([[items[i] for i in g] for g in groups.values()]), level))
+        merges.append((x, y))
+        trace.append(Version(len(groups), score(), made(len(merges)), level))
     if stop is not None:
         if isinstance(stop, float):
             cut = max(i for i, v in enumerate(trace) if i == 0 or v.merged_at >= stop)
@@ -172,9 +244,9 @@ def stability(trace: list[Version], items: list[str], sim: np.ndarray, linkage:
         names = [items[i] for i in kept]
         part = {v.clusters: v.labels for v in agglomerate(names, [(items[i], items[j], sim[i, j]) for i in kept for j in kept if j < i], linkage).trace}
         for k, v in enumerate(trace):
-            other = part.get(min(v.clusters, len(kept)))
+            other, own = part.get(min(v.clusters, len(kept))), v.labels
             if other and len(names) > 1:
-                same = [(v.labels[a] == v.labels[b]) == (other[a] == other[b]) for a in names for b in names if a < b]
+                same = [(own[a] == own[b]) == (other[a] == other[b]) for a in names for b in names if a < b]
                 agreement[k] += np.mean(same)
     scores = [round(a, DIGITS) if 1 < v.clusters < len(items) else -1.0 for a, v in zip(agreement, trace, strict=True)]
     return scores.index(max(scores))
@@ -316,15 +388,41 @@ PICKERS: dict[str, Callable[..., list[Edge]]] = {"betweenness": busiest_edge, "s
 GRAPH_QUALITIES: dict[str, Callable[..., float]] = {"link": link_quality, "degree": degree_quality}
 
 
+class _Parts:
+    """Picks the busiest edge of all components; betweenness is made anew only in the component that has lost an edge."""
+
+    def __init__(self, items: list[str], edges: list[Edge]) -> None:
+        self.held: list[tuple[float, Edge, list[str], list[Edge]]] = []
+        self._add(items, edges)
+
+    def _add(self, items: list[str], edges: list[Edge]) -> None:
+        for part in connected(items, edges):
+            if len(part) > 1:
+                own = set(part)
+                inside = [e for e in edges if e[0] in own]
+                scores, _ = betweenness(part, inside)
+                e = min(scores, key=lambda e: (-round(scores[e], DIGITS), e))
+                self.held.append((-round(scores[e], DIGITS), e, part, inside))
+
+    def __call__(self, items: list[str], edges: list[Edge]) -> list[Edge]:
+        first = min(self.held, key=lambda p: p[:2])
+        self.held.remove(first)
+        self._add(first[2], [e for e in first[3] if e != first[1]])
+        return [first[1]]
+
+
 def divide(items: list[str], edges: Iterable[Edge], picker: str | Callable = "betweenness", quality: str | Callable = "link") -> Clustering:
     """Removes the picked edges until none is left and returns the best version; quality refers to the original graph."""
     items, whole = sorted(items), sorted({(min(e), max(e)) for e in edges if e[0] != e[1]})
-    pick = PICKERS[picker] if isinstance(picker, str) else picker
+    pick = _Parts(items, whole) if picker == "betweenness" else PICKERS[picker] if isinstance(picker, str) else picker
     score = GRAPH_QUALITIES[quality] if isinstance(quality, str) else quality
     left, trace = list(whole), []
     while True:
         labels = canonical(connected(items, left))
-        trace.append(Version(len(set(labels.values())), score(items, whole, labels), labels))
+        if trace and labels == trace[-1].labels:  # the same version again
+            trace.append(trace[-1])
+        else:
+            trace.append(Version(len(set(labels.values())), score(items, whole, labels), labels))
         if not left:
             break
         gone = set(pick(items, left))

@@ -2,46 +2,28 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+from collections import Counter
 from collections.abc import Iterator
 from itertools import count
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.shared import kept
 from .clustering import Clustering, Version, canonical, divide, first_best, mean_gap, neighbours, shares_from
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The session's checkpoint folder, which all executors share; a temporary one only where none is set."""
-    known = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not known:
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoints-"))
-        known = spark.sparkContext.getCheckpointDir()
-    return known
-
-
-def kept(df: DataFrame, name: str) -> DataFrame:
-    """Written to the shared folder and read again: a short plan that survives lost executors."""
-    path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    jvm_path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(path)
-    jvm_path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).deleteOnExit(jvm_path)  # kept as long as the driver
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
-def components(vertices: DataFrame, edges: DataFrame, rounds: int = 60) -> DataFrame:
+def components(vertices: DataFrame, edges: DataFrame) -> DataFrame:
     """tab, cluster: the smallest name in each connected component of ``edges`` (u, v) over ``vertices`` (tab).
 
     Labels pass along edges and then jump to their label's label, so long paths need few rounds; a round is one join
-    and one sum, and is written to the shared folder.
+    and one sum, and is written to the shared folder. It ends when no label changes.
     """
     both = kept(edges.select("u", "v").union(edges.select("v", "u")).distinct(), "edges")
     labels = kept(vertices.select("tab", F.col("tab").alias("cluster")).distinct(), "labels")
-    for _ in range(rounds):
+    while True:
         heard = both.join(labels, both.v == labels.tab).groupBy("u").agg(F.min("cluster").alias("heard"))
         nearer = labels.join(heard, labels.tab == heard.u, "left").select("tab", F.least("cluster", F.coalesce("heard", "cluster")).alias("cluster"))
         jump = nearer.select(F.col("tab").alias("cluster"), F.col("cluster").alias("next"))
@@ -49,11 +31,10 @@ def components(vertices: DataFrame, edges: DataFrame, rounds: int = 60) -> DataF
         changed = not after.exceptAll(labels).isEmpty()
         labels = after
         if not changed:
-            break
-    return labels
+            return labels
 
 
-def minimum_forest(vertices: DataFrame, pairs: DataFrame, rounds: int = 40) -> DataFrame:
+def minimum_forest(vertices: DataFrame, pairs: DataFrame) -> DataFrame:
     """u, v, sim: the edges along which single link merges, found by joining each component to its likest neighbour, all at once.
 
     Equal similarities are ordered by the edge's names, so no cycle can arise.
@@ -62,7 +43,7 @@ def minimum_forest(vertices: DataFrame, pairs: DataFrame, rounds: int = 40) -> D
     edges = kept(pairs.select(F.col("a").alias("u"), F.col("b").alias("v"), F.round("sim", 9).alias("sim")).where("sim > 0"), "pairs")
     chosen = spark.createDataFrame([], "u string, v string, sim double")
     labels = vertices.select("tab", F.col("tab").alias("cluster")).distinct()
-    for _ in range(rounds):
+    while True:
         x, y = (labels.select(F.col("tab").alias(k), F.col("cluster").alias(f"c{k}")) for k in "uv")
         across = edges.join(x, "u").join(y, "v").where("cu <> cv").select("u", "v", "sim", "cu", "cv")
         ends = across.select(F.col("cu").alias("c"), "u", "v", "sim").union(across.select("cv", "u", "v", "sim"))
@@ -70,10 +51,9 @@ def minimum_forest(vertices: DataFrame, pairs: DataFrame, rounds: int = 40) -> D
         best = ends.groupBy("c").agg(F.min(key).alias("b")).select("b.u", "b.v", (-F.col("b.k")).alias("sim")).distinct()
         best = kept(best, "best")
         if best.isEmpty():
-            break
+            return chosen
         chosen = kept(chosen.union(best), "forest")
         labels = components(vertices, chosen.select("u", "v"))
-    return chosen
 
 
 def single_link(vertices: DataFrame, pairs: DataFrame, at_least: float) -> DataFrame:
@@ -86,30 +66,37 @@ def single_link_trace(vertices: DataFrame, pairs: DataFrame) -> list[tuple[str,
     return [(r["u"], r["v"], r["sim"]) for r in minimum_forest(vertices, pairs).orderBy(F.desc("sim"), "u", "v").collect()]
 
 
+#: Bytes of names and places up to which an adjacency is sent to all tasks.
+ADJACENCY_BYTES = 1 << 28
+
+
 def betweenness(vertices: DataFrame, edges: DataFrame, tasks: int = 16) -> tuple[DataFrame, DataFrame]:
-    """(u, v, score) and (tab, score): sources are dealt over tasks, each adds up its shares, and sums meet in one aggregate.
+    """(u, v, score) and (tab, score): sources are dealt over tasks, each sums the shares of its sources, and the tasks' sums meet in one aggregate.
 
-    The adjacency goes to all tasks: its size is checked (10 million edges at most).
+    The adjacency goes to all tasks if its names and links, as counted before, need ``ADJACENCY_BYTES`` at most; a larger graph
+    is scored by joins. A task returns a row for each edge and vertex, however many sources it has.
     """
+    items = vertices.select("tab").distinct()
+    size = items.agg(F.coalesce(F.sum(F.octet_length("tab") + 100), F.lit(0))).first()[0] + 400 * edges.count()
+    if size > ADJACENCY_BYTES:
+        return betweenness_by_joins(vertices, edges)
     spark = vertices.sparkSession
-    rows = edges.select("u", "v").limit(10_000_001).collect()
-    if len(rows) > 10_000_000:
-        raise ValueError("the graph is too large to be sent to all tasks; use induced subgraphs")
-    names = [r["tab"] for r in vertices.select("tab").distinct().collect()]
-    near = spark.sparkContext.broadcast(neighbours(names, [(r["u"], r["v"]) for r in rows]))
+    near = spark.sparkContext.broadcast(neighbours([r["tab"] for r in items.collect()], [(r["u"], r["v"]) for r in edges.select("u", "v").collect()]))
 
     def shares(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        total: Counter[tuple[str, str | None]] = Counter()
         for batch in batches:
-            rows = []
             for s in batch["tab"]:
                 e, v = shares_from(s, near.value)
-                rows += [(a, b, x / 2) for (a, b), x in e.items()] + [(a, None, x / 2) for a, x in v.items()]
-            yield pd.DataFrame(rows, columns=["u", "v", "score"])
+                for pair, x in e.items():
+                    total[pair] += x / 2
+                for a, x in v.items():
+                    total[a, None] += x / 2
+        yield pd.DataFrame([(a, b, x) for (a, b), x in total.items()], columns=["u", "v", "score"])
 
-    sums = vertices.select("tab").distinct().repartition(tasks).mapInPandas(shares, "u string, v string, score double").groupBy("u", "v").agg(F.sum("score").alias("score"))
+    sums = items.repartition(tasks).mapInPandas(shares, "u string, v string, score double").groupBy("u", "v").agg(F.sum("score").alias("score"))
     on_edges = sums.where("v is not null")
-    zero = vertices.select(F.col("tab")).distinct()
-    on_items = zero.join(sums.where("v is null").select(F.col("u").alias("tab"), "score"), "tab", "left").select("tab", F.coalesce("score", F.lit(0.0)).alias("score"))
+    on_items = items.join(sums.where("v is null").select(F.col("u").alias("tab"), "score"), "tab", "left").select("tab", F.coalesce("score", F.lit(0.0)).alias("score"))
     return on_edges, on_items
 
 

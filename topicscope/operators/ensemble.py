@@ -232,16 +232,19 @@ def tree_level(node: Node) -> int:
     return 1 + max(map(tree_level, node.children)) if node.children else 0
 
 
-def aggregate_tree(node: Node, base: Labelled, boosted: bool = False, linkage: Linkage = "single", results: Labelled | None = None, **boosting) -> Labels:
-    """Aggregates bottom up; independent branches run side by side. ``results`` receives every node's labels."""
+def aggregate_tree(node: Node, base: Labelled, boosted: bool | str = False, linkage: Linkage = "single", results: Labelled | None = None, top: bool = True, **boosting) -> Labels:
+    """Aggregates bottom up; independent branches run side by side. ``results`` receives every node's labels.
+
+    ``boosted`` weighs the inputs of the tree's root, which is the reported system; with ``"everywhere"`` those of every node of more than two.
+    """
     out = results if results is not None else {}
     if not node.children:
         out[node.name] = base[node.name]
         return base[node.name]
     with ThreadPoolExecutor(max_workers=8) as pool:
-        parts = list(pool.map(lambda c: aggregate_tree(c, base, boosted, linkage, out, **boosting), node.children))
+        parts = list(pool.map(lambda c: aggregate_tree(c, base, boosted, linkage, out, False, **boosting), node.children))
     inputs = {c.name: p for c, p in zip(node.children, parts, strict=True)}
-    weights = boost(inputs, **boosting) if boosted and len(inputs) > 2 else None
+    weights = boost(inputs, **boosting) if (boosted == "everywhere" or boosted and top) and len(inputs) > 2 else None
     out[node.name] = meta_cluster(inputs, weights, linkage).labels
     return out[node.name]
 

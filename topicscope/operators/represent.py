@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.naming import name_sim, with_stripped, words
 from ..sources.catalog import Catalog
-from .profile import column_overlaps, column_sizes, find_keys, profile_columns, value_sets
+from .profile import column_counts, column_overlaps, column_sizes, find_keys, sampled_sets, value_sets
 
 # ---------------------------------------------------------------- token vectors
 
@@ -79,18 +79,20 @@ def vector_similarity(weights: DataFrame, method: str = "cosine") -> DataFrame:
 # ---------------------------------------------------------------- references
 
 
-def reference_candidates(catalog: Catalog, profile: DataFrame | None = None, name_method: str = "edit", sets: DataFrame | None = None) -> DataFrame:
+def reference_candidates(catalog: Catalog, profile: DataFrame | None = None, name_method: str = "edit", sample: int | None = None, sets: DataFrame | None = None) -> DataFrame:
     """Each column against each key of the same class in another table: sizes, cover, name likeness, inclusion.
 
-    ``profile`` must hold exact distinct counts; ``sets`` are the value sets to compare, such as samples, else all values. Values are grouped once for all pairs; nothing is joined pair by pair.
+    ``profile`` must hold exact distinct counts. ``sample``: inclusion, sizes and cover are taken from so many values of each column at most, those of
+    smallest hash, by which a subset stays a subset; keys come from all values. ``sets``: other value sets to compare. Values are grouped once for
+    all pairs; nothing is joined pair by pair, and no table is scanned but for the catalog's written value counts or samples.
     """
-    profile = profile if profile is not None else profile_columns(catalog, exact=True)
+    profile = profile if profile is not None else column_counts(catalog)
     spark, attributes = catalog.spark, catalog.attributes()
     ids = spark.createDataFrame([(a.id, a.table, a.name) for a in attributes], "cid int, tab string, col string")
-    sets = sets if sets is not None else value_sets(catalog)
+    sets = sets if sets is not None else sampled_sets(catalog, sample) if sample else value_sets(catalog)
     sizes, shared = column_sizes(sets), column_overlaps(sets)
     plain = with_stripped(catalog.schema_rows()).select("tab", "col", "plain")
-    named = profile.join(ids, ["tab", "col"]).join(plain, ["tab", "col"]).join(sizes, "cid", "left")
+    named = profile.select("tab", "col", "family").join(ids, ["tab", "col"]).join(plain, ["tab", "col"]).join(sizes, "cid", "left")
     keys = find_keys(profile).select(F.col("tab").alias("dst_table"), F.col("col").alias("dst_col"))
     a = named.select(F.col("tab").alias("dst_table"), F.col("col").alias("dst_col"), F.col("cid").alias("dst"), F.col("family").alias("kind"), F.col("size").alias("dst_size"), F.col("plain").alias("dst_name")).join(keys, ["dst_table", "dst_col"], "left_semi")
     b = named.where("family <> 'unsupported'").select(F.col("tab").alias("src_table"), F.col("col").alias("src_col"), F.col("cid").alias("src"), F.col("family"), F.coalesce("size", F.lit(0)).alias("src_size"), F.col("plain").alias("src_name"))
@@ -102,9 +104,9 @@ def reference_candidates(catalog: Catalog, profile: DataFrame | None = None, nam
     )
 
 
-def find_references(catalog: Catalog, profile: DataFrame | None = None, least_card: int = 2, least_cover: float = 0.8, least_name: float = 0.5, gate: DataFrame | None = None, least_sim: float = 0.0, candidates: DataFrame | None = None) -> DataFrame:
+def find_references(catalog: Catalog, profile: DataFrame | None = None, least_card: int = 2, least_cover: float = 0.8, least_name: float = 0.5, gate: DataFrame | None = None, least_sim: float = 0.0, candidates: DataFrame | None = None, sample: int | None = None) -> DataFrame:
     """src_table, src_col, dst_table, dst_col: what meets all four conditions; ``gate`` (a, b, sim) admits pairs of similar tables only."""
-    found = candidates if candidates is not None else reference_candidates(catalog, profile)
+    found = candidates if candidates is not None else reference_candidates(catalog, profile, sample=sample)
     if gate is not None:
         near = gate.where(F.col("sim") > least_sim)
         both = near.select(F.col("a").alias("src_table"), F.col("b").alias("dst_table")).union(near.select("b", "a"))
@@ -140,13 +142,15 @@ def linkage_graph(references: DataFrame) -> DataFrame:
 # ---------------------------------------------------------------- value overlap
 
 
-def column_jaccard(catalog: Catalog, masked: DataFrame | None = None, sets: DataFrame | None = None) -> DataFrame:
-    """t1, c1, t2, c2, jaccard for columns of different tables with a common value (t1 < t2)."""
+def column_jaccard(catalog: Catalog, masked: DataFrame | None = None, sample: int | None = None, sets: DataFrame | None = None) -> DataFrame:
+    """t1, c1, t2, c2, jaccard for columns of different tables with a common value (t1 < t2); of ``sample`` values of each at most, if given."""
     names = None
     if masked is not None:
         hidden = {(r["tab"], r["col"]) for r in masked.select("tab", "col").collect()}  # columns of the catalog
         names = {(a.table, a.name) for a in catalog.attributes()} - hidden
-    sets = sets if sets is not None else value_sets(catalog, names)
+    sets = sets if sets is not None else sampled_sets(catalog, sample) if sample else value_sets(catalog, names)
+    if names is not None:
+        sets = sets.where(F.col("cid").isin([a.id for a in catalog.attributes() if (a.table, a.name) in names]))
     ids = F.broadcast(catalog.spark.createDataFrame([(a.id, a.table, a.name) for a in catalog.attributes()], "cid int, tab string, col string"))
     sized = column_sizes(sets).join(ids, "cid")
     x, y = (sized.select(F.col("cid").alias(f"c{i}"), F.col("tab").alias(f"t{i}"), F.col("col").alias(f"n{i}"), F.col("size").alias(f"s{i}")) for i in (1, 2))
@@ -236,8 +240,8 @@ def table_widths(catalog: Catalog) -> DataFrame:
     return catalog.spark.createDataFrame([(t, len(df.columns)) for t, df in catalog.tables.items()], "tab string, width int")
 
 
-def similarity_of_values(catalog: Catalog, method: str = "greedy", masked: DataFrame | None = None, sketched: bool = False) -> DataFrame:
-    jaccard = sketch_jaccard(catalog) if sketched else column_jaccard(catalog, masked)
+def similarity_of_values(catalog: Catalog, method: str = "greedy", masked: DataFrame | None = None, sketched: bool = False, sample: int | None = None) -> DataFrame:
+    jaccard = sketch_jaccard(catalog) if sketched else column_jaccard(catalog, masked, sample)
     return value_similarity(jaccard, table_widths(catalog), method)
 
 

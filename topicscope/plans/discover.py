@@ -8,11 +8,12 @@ from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..operators import represent
 from ..operators.clustering import Clustering, Labels, agglomerate, divide
 from ..operators.ensemble import Labelled, Node, aggregate_tree, build_tree, flat_tree
-from ..operators.profile import mask_columns, profile_columns
+from ..operators.profile import mask_columns, profile_columns, value_counts
 from ..operators.topics import label_topics, representatives
 from ..sources.catalog import Catalog
 
@@ -21,9 +22,10 @@ Pairs = list[tuple[str, str, float]]
 
 @dataclass
 class RunStats:
-    """What a run cost: jobs' seconds, pairs compared, versions scored."""
+    """What a run cost: jobs' seconds, rows of tables that were scanned, pairs compared, versions scored."""
 
     seconds: dict[str, float] = field(default_factory=dict)
+    rows: int = 0
     comparisons: int = 0
     rounds: int = 0
 
@@ -117,7 +119,13 @@ def make_clusterers(spec: list[tuple[str, str]]) -> list[Clusterer]:
 
 
 def run_clusterers(model: Model, clusterers: tuple[Clusterer, ...] = EIGHT) -> Labelled:
-    """All base clusterers; representations are made side by side, each once."""
+    """All base clusterers; representations are made side by side, each once, from one scan of the tables."""
+    if any(c.representation in ("values", "references") for c in clusterers) and not model.sketched:
+        began, known = time.perf_counter(), "value_counts" in model.catalog.held
+        rows = value_counts(model.catalog).where("cid < 0").agg(F.sum("n")).first()[0] or 0
+        if not known:
+            model.stats.rows += rows
+            model.stats.seconds["value_counts"] = time.perf_counter() - began
     with ThreadPoolExecutor(max_workers=4) as pool:
         list(pool.map(model.pairs, dict.fromkeys(c.representation for c in clusterers)))
     return {c.name: c.run(model).labels for c in clusterers}
@@ -153,8 +161,8 @@ def nodes(clusterers: tuple[Clusterer, ...] = EIGHT) -> list[Node]:
     return [Node(c.name, c.kind, c.representation) for c in clusterers]
 
 
-def discover(model: Model, levels: int = 2, boosted: bool = True, clusterers: tuple[Clusterer, ...] = EIGHT, base: Labelled | None = None, **boosting) -> Discovery:
-    """One-level or two-level aggregation, boosted or not; boosted with two levels is the default system."""
+def discover(model: Model, levels: int = 2, boosted: bool | str = True, clusterers: tuple[Clusterer, ...] = EIGHT, base: Labelled | None = None, **boosting) -> Discovery:
+    """One-level or two-level aggregation; its last step is boosted or not, or every step is (``"everywhere"``). Boosted with two levels is the default system."""
     base = base or run_clusterers(model, clusterers)
     tree = build_tree(nodes(clusterers)) if levels > 1 else flat_tree(nodes(clusterers))
     results: Labelled = {}
@@ -174,14 +182,14 @@ def shared_model(spark, folder: str, which: str, masked: bool = False) -> Model:
     """A model that several reports on the same tables use; its pairs are of catalog size."""
     from ..sources.catalog import derived
 
-    key = (id(spark), folder, which, masked)
+    key = (spark.sparkContext.applicationId, folder, which, masked)
     if key not in _models:
         _models[key] = Model(derived(spark, folder, which), masked)
     return _models[key]
 
 
 def shared_base(spark, folder: str, which: str, masked: bool = False) -> tuple[Model, Labelled]:
-    key = (id(spark), folder, which, masked)
+    key = (spark.sparkContext.applicationId, folder, which, masked)
     model = shared_model(spark, folder, which, masked)
     if key not in _bases:
         _bases[key] = run_clusterers(model)

@@ -150,7 +150,7 @@ add("c12_second_eigenvalue", lambda s, d: s.createDataFrame([(round(clustering.f
 add("c12_split_by_power_iteration", lambda s, d: components.fiedler_by_power(invoice.vertices_frame(s), invoice.edges_frame(s)).withColumn("side", F.signum("x") * F.signum(F.max(F.when(F.col("tab") == "Category", F.col("x"))).over(Window.partitionBy()))).where("side > 0").select("tab"), "SELECT * FROM (VALUES ('Product'), ('ProductCategory'), ('Category')) AS x(tab)")
 
 
-@query("c13_zero_entries")
+@query("c13_zero_entries", "SELECT * FROM (VALUES ('negative', 'a', 'b'), ('positive', 'b', 'c')) AS x(zero_side, u, v)")
 def zero_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The cut of a path of three under both rules for zero entries."""
     rows = [(z, *e) for z in ("negative", "positive") for e in clustering.spectral_cut(["a", "b", "c"], [("a", "b"), ("b", "c")], z)]
@@ -289,3 +289,43 @@ add("a16_boosting_of_the_eight", lambda s, d: _weights(s, ensemble.boost(discove
 add("a17_worked_weighted_meta", lambda s, d: (lambda r: represent.labels_frame(s, r.labels).withColumn("quality", F.lit(round(r.quality, 4))))(ensemble.meta_cluster(invoice.labelled(), ensemble.boost(invoice.labelled()))), f"SELECT *, 0.8472::DOUBLE AS quality FROM ({q.expected_labels('Meta')})")
 add("a18_boosted_two_levels", lambda s, d: results(s, d).topics())
 add("a18_boosted_masked", lambda s, d: (lambda x: discover.discover(x[0], base=x[1]).topics())(discover.shared_base(s, d, "cat_all", True)))
+
+
+# the same on the given tables, from three labellings that follow from their schemas
+
+_SCHEMA_LABELS = f"{q.schema(GIVEN)}, lab AS (SELECT 'class' AS clusterer, tab, min(family) AS cluster FROM sch GROUP BY tab UNION ALL SELECT 'initial', tab, tab[1] FROM (SELECT DISTINCT tab FROM sch) UNION ALL SELECT 'width', tab, CASE WHEN count(*) > 4 THEN 'wide' ELSE 'narrow' END FROM sch GROUP BY tab)"
+
+
+def schema_labels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """clusterer, tab, cluster: by the least column class, the first letter, and the number of columns."""
+    rows = full(spark, sf_dir).schema_rows()
+    one = rows.groupBy("tab").agg(F.min("family").alias("cluster")).select(F.lit("class").alias("clusterer"), "tab", "cluster")
+    two = rows.select("tab").distinct().select(F.lit("initial"), "tab", F.substring("tab", 1, 1))
+    return one.union(two).union(rows.groupBy("tab").agg(F.when(F.count("*") > 4, "wide").otherwise("narrow").alias("c")).select(F.lit("width"), "tab", "c"))
+
+
+def given_labels(spark: SparkSession, sf_dir: str) -> ensemble.Labelled:
+    return ensemble.as_labelled(schema_labels(spark, sf_dir).collect())
+
+
+_GIVEN = f"WITH RECURSIVE {_SCHEMA_LABELS}, {VOTES}"
+_GIVEN_PSI = _PSI.replace(f"WITH {LAB}, {VOTES}", _GIVEN)
+_GIVEN_DIS = f"{_GIVEN}, {_DIS}, di AS (SELECT x, y, count(*) FILTER (WHERE {_SAME.format(k='x')} <> {_SAME.format(k='y')}) AS d FROM pr GROUP BY x, y)"
+_GIVEN_RHO = f"{_GIVEN_PSI}, {_DIS}, co AS (SELECT x, y, corr(vx, vy) AS rho FROM (SELECT x, y, {_SAME.format(k='x')}::INT AS vx, {_SAME.format(k='y')}::INT AS vy FROM pr) GROUP BY x, y)"
+#: With three inputs two are looked at: the first is chosen, the second if it is not highly correlated with it.
+_GIVEN_BOOST = (
+    f"{_GIVEN_RHO}, pl AS (SELECT clusterer, row_number() OVER (ORDER BY found DESC, clusterer) AS place FROM ps), two AS (SELECT abs(rho) < 0.3 AS ok FROM co WHERE (SELECT clusterer FROM pl WHERE place = 1) IN (x, y) AND (SELECT clusterer FROM pl WHERE place = 2) IN (x, y)), "
+    "wei AS (SELECT clusterer, CASE WHEN place = 1 OR place = 2 AND (SELECT ok FROM two) THEN 2.0 ELSE 1.0 END::DOUBLE AS weight FROM pl)"
+)
+add("a01_votes_given", lambda s, d: rounded(ensemble.votes(schema_labels(s, d)), "vote"), f"{_GIVEN} SELECT a, b, round(n / m, 6) AS vote FROM vot, mem")
+add("a02_disagreement_given", lambda s, d: ensemble.disagreement(schema_labels(s, d)), f"{_GIVEN_DIS} SELECT x, y, d FROM di")
+add("a06_majority_given", lambda s, d: ensemble.majority_aggregate(full(s, d).schema_rows().select("tab").distinct(), schema_labels(s, d)), f"{_GIVEN}, {q.vertices()}, edg AS (SELECT a AS u, b AS v FROM vot, mem WHERE n / m > 0.5), {q.component_ctes()} SELECT * FROM comp")
+add("a07_best_input_given", lambda s, d: ensemble.best_input(schema_labels(s, d)), f"{_GIVEN_DIS} SELECT clusterer, sum(d)::BIGINT AS total FROM (SELECT x AS clusterer, d FROM di UNION ALL SELECT y, d FROM di) GROUP BY clusterer")
+add("a13_majority_pairs_given", lambda s, d: ensemble.majority_pairs(schema_labels(s, d)), f"{_GIVEN} SELECT a, b FROM vot, mem WHERE n > m / 2")
+add("a14_recall_ranks_given", lambda s, d: rounded(ensemble.rank_inputs(schema_labels(s, d)), "psi"), f"{_GIVEN_PSI} SELECT clusterer, found, round(found / (SELECT count(*)::DOUBLE FROM sol), 6) AS psi, row_number() OVER (ORDER BY found DESC, clusterer) AS place FROM ps")
+add("a15_correlations_given", lambda s, d: rounded(ensemble.vote_correlation(schema_labels(s, d)), "rho"), f"{_GIVEN_RHO} SELECT x, y, round(rho, 6) AS rho FROM co")
+add("a16_boosting_given", lambda s, d: _weights(s, ensemble.boost(given_labels(s, d))), f"{_GIVEN_BOOST} SELECT clusterer, weight FROM wei")
+add(
+    "a17_weighted_votes_given", lambda s, d: rounded(ensemble.votes(schema_labels(s, d), _weights(s, ensemble.boost(given_labels(s, d)))), "vote"),
+    f"{_GIVEN_BOOST} SELECT x.tab AS a, y.tab AS b, round(sum(weight) / (SELECT sum(weight) FROM wei), 6) AS vote FROM lab x JOIN lab y ON x.clusterer = y.clusterer AND x.cluster = y.cluster AND x.tab < y.tab JOIN wei ON wei.clusterer = x.clusterer GROUP BY ALL",
+)

@@ -43,24 +43,24 @@ def profile_exact(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounded(profile.profile_columns(full(spark, sf_dir), exact=True), "avg_len")
 
 
-add("m02_profile_approximate", lambda s, d: rounded(profile.profile_columns(full(s, d)), "avg_len"))
-
-
-@query("m03_sample_coordinated", f"WITH {q.long_values(STAR)} SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5(v)) AS i FROM vals) WHERE i <= 40")
-def sample_coordinated(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return profile.sample_values(full(spark, sf_dir, STAR), 40)
+@query("m02_profile_approximate", f"SELECT * EXCLUDE (n_distinct), CASE WHEN family <> 'unsupported' THEN true END AS near FROM ({_profile_sql()})")
+def profile_approximate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sketched profile; ``near``: whether its count of values is within 15 % (three standard errors) of the exact one."""
+    c = full(spark, sf_dir)
+    exact = profile.column_counts(c).select("tab", "col", F.col("n_distinct").alias("k"))
+    near = F.when(F.col("family") != "unsupported", F.abs(F.col("n_distinct") - F.col("k")) <= 0.15 * F.col("k"))
+    return rounded(profile.profile_columns(c).join(exact, ["tab", "col"], "left").withColumn("near", near).drop("n_distinct", "k"), "avg_len")
 
 
-@query("m03_sample_reservoir", f"WITH {q.long_values(STAR)} SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5('11|' || tab || '|' || col || '|' || v)) AS i FROM vals) WHERE i <= 40")
-def sample_reservoir(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return profile.sample_values(full(spark, sf_dir, STAR), 40, "reservoir")
+def _sample_sql(rank: str, k: int = 4000) -> str:
+    return f"SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY {rank}) AS i FROM vals) WHERE i <= {k}"
 
 
-# the same at the method's own size, which is the default
-add("m03_sample_coordinated_4000", lambda s, d: profile.sample_values(full(s, d, STAR)), f"WITH {q.long_values(STAR)} SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5(v)) AS i FROM vals) WHERE i <= 4000")
-add("m03_sample_reservoir_4000", lambda s, d: profile.sample_values(full(s, d, STAR), mode="reservoir"), f"WITH {q.long_values(STAR)} SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5('11|' || tab || '|' || col || '|' || v)) AS i FROM vals) WHERE i <= 4000")
-add("m03_sample_bernoulli", lambda s, d: profile.sample_values(full(s, d, STAR), mode="bernoulli").groupBy("tab", "col").agg(F.count("*").alias("n")))
-add("m04_sketches", lambda s, d: profile.sketch_columns(full(s, d, STAR)).select("tab", "col", F.theta_sketch_estimate("sketch").alias("estimate")))
+add("m03_sample_coordinated", lambda s, d: profile.sample_values(full(s, d)), f"WITH {q.long_values(GIVEN)} {_sample_sql('md5(v)')}")
+_OWN = "md5('11|' || tab || '|' || col || '|' || v)"
+add("m03_sample_reservoir", lambda s, d: profile.sample_values(full(s, d), mode="reservoir"), f"WITH {q.long_values(GIVEN)} {_sample_sql(_OWN)}")
+_CHANCE = "CAST('0x' || substring(md5('11|' || v), 1, 13) AS BIGINT)::DOUBLE / 4503599627370496.0"
+add("m03_sample_bernoulli", lambda s, d: profile.sample_values(full(s, d), mode="bernoulli"), f"WITH {q.long_values(GIVEN)}, siz AS (SELECT tab, col, count(*) AS n FROM vals GROUP BY ALL) SELECT tab, col, v FROM vals JOIN siz USING (tab, col) WHERE {_CHANCE} < 4000.0 / n")
 
 
 @query("m04_sketch_error", f"WITH {q.schema(STAR)} SELECT tab, col, true AS within_5_percent FROM sch")
@@ -77,24 +77,22 @@ def keys(spark: SparkSession, sf_dir: str) -> DataFrame:
     return profile.find_keys(profile.profile_columns(full(spark, sf_dir), exact=True)).select("tab", "col")
 
 
-def _composite_sql(table: str, columns: list[str], pairs_only: bool = False) -> str:
+def _composite_sql(table: str, width: int = 3) -> str:
+    """Minimal sets of up to ``width`` columns without a null that tell all rows apart."""
     from itertools import combinations
 
-    ones = [f"SELECT '{c}' AS key, 1 AS w, count(DISTINCT {c}) = count(*) AS ok FROM {table}" for c in columns]
-    twos = [f"SELECT '{a},{b}' AS key, 2 AS w, count(DISTINCT ({a}, {b})) = count(*) AS ok FROM {table}" for a, b in combinations(columns, 2)]
-    return f"WITH k AS ({' UNION ALL '.join(ones + twos)}), s AS (SELECT key FROM k WHERE w = 1 AND ok) SELECT key FROM s UNION ALL SELECT key FROM k WHERE w = 2 AND ok AND NOT EXISTS (SELECT 1 FROM s WHERE list_contains(string_split(k.key, ','), s.key))"
+    columns = [c for c, _ in q.SCHEMA[table]]
+    parts = [f"SELECT {list(c)} AS key, count(DISTINCT ({', '.join(c)})) = count(*) AND count(*) > 0 AND bool_and({' AND '.join(f'{x} IS NOT NULL' for x in c)}) AS ok FROM {table}" for w in range(1, width + 1) for c in combinations(columns, w)]
+    return f"WITH k AS MATERIALIZED (SELECT key FROM ({' UNION ALL '.join(parts)}) WHERE ok) SELECT array_to_string(key, ',') AS key FROM k WHERE NOT EXISTS (SELECT 1 FROM k s WHERE len(s.key) < len(k.key) AND list_has_all(k.key, s.key))"
 
 
-@query("m06_composite_keys", _composite_sql("conversations", ["conv_id", "turn", "role"]))
-def composite_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = profile.find_composite_keys(full(spark, sf_dir, ("conversations",)).tables["conversations"], 2, exclude=("text",))
+def _composite(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
+    found = profile.find_composite_keys(full(spark, sf_dir, (table,)).tables[table])
     return spark.createDataFrame([(",".join(k),) for k in found], "key string")
 
 
-@query("m06_composite_keys_lineitem", _composite_sql("lineitem", ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber"]))
-def composite_keys_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df = full(spark, sf_dir, ("lineitem",)).tables["lineitem"].select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber")
-    return spark.createDataFrame([(",".join(k),) for k in profile.find_composite_keys(df, 2)], "key string")
+for _t, _n in (("conversations", ""), ("lineitem", "_lineitem"), ("orders", "_orders")):
+    add(f"m06_composite_keys{_n}", lambda s, d, t=_t: _composite(s, d, t), _composite_sql(_t))
 
 
 NAMED = {
@@ -134,7 +132,36 @@ def inclusion(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([("lineitem.l_orderkey", "orders.o_orderkey", represent.verify_inclusion(a, b)), ("orders.o_orderkey", "lineitem.l_orderkey", represent.verify_inclusion(b, a))], "src string, dst string, included boolean")
 
 
-add("m08_sketch_prefilter", lambda s, d: represent.sketch_non_subsets(sk := profile.sketch_columns(c := full(s, d, STAR)), s.createDataFrame([(a.id, b.id) for a in c.attributes() for b in c.attributes() if a.table != b.table and a.family == b.family == "integer"], "src int, dst int")))
+@query("m08_sketch_prefilter", f"WITH {q.long_values(STAR)}, siz AS (SELECT tab, col, family, count(*) AS n FROM vals GROUP BY ALL), p AS (SELECT x.tab AS t1, x.col AS c1, y.tab AS t2, y.col AS c2, x.n, (SELECT count(*) FROM vals a JOIN vals b ON a.v = b.v WHERE a.tab = x.tab AND a.col = x.col AND b.tab = y.tab AND b.col = y.col) AS k FROM siz x JOIN siz y ON x.tab <> y.tab AND x.family = 'integer' AND y.family = 'integer') SELECT t1, c1, t2, c2 FROM p WHERE n = k")
+def sketch_prefilter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Inclusions among integer columns: pairs that sketches do not rule out, verified by their values."""
+    c = full(spark, sf_dir, STAR)
+    own = [a for a in c.attributes() if a.family == "integer"]
+    names = spark.createDataFrame([(a.id, a.table, a.name) for a in own], "cid int, tab string, col string")
+    pairs = spark.createDataFrame([(a.id, b.id) for a in own for b in own if a.table != b.table], "src int, dst int")
+    left = represent.sketch_non_subsets(profile.sketch_columns(c), pairs).select("src", "dst")
+    sets = profile.value_sets(c)
+    shared = profile.column_overlaps(sets).withColumns({"src": F.col("c1"), "dst": F.col("c2")})
+    both = shared.select("src", "dst", "shared").union(shared.select("dst", "src", "shared"))
+    sized = left.join(profile.column_sizes(sets).withColumnRenamed("cid", "src"), "src").join(both, ["src", "dst"]).where("shared = size")
+    x, y = names.toDF("src", "t1", "c1"), names.toDF("dst", "t2", "c2")
+    return sized.join(x, "src").join(y, "dst").select("t1", "c1", "t2", "c2")
+
+
+_RANKED = "allv AS ({0}), vals AS (SELECT tab, col, family, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5(v)) AS i FROM allv) WHERE i <= 4000)"
+
+
+def sampled(sql: str) -> str:
+    """The same query over 4,000 values of each column, those of smallest hash; keys (``keyz``) still come from all values."""
+    import re
+
+    body = re.search(r"vals AS \((SELECT DISTINCT .*? WHERE v IS NOT NULL)\)", sql).group(1)
+    sql = sql.replace(f"vals AS ({body})", _RANKED.format(body), 1)
+    return sql.replace("keyz AS (SELECT tab, col FROM siz JOIN", "keyz AS (SELECT tab, col FROM (SELECT tab, col, count(*) AS size FROM allv GROUP BY ALL) JOIN")
+
+
+add("m08_references_sampled", lambda s, d: represent.find_references(full(s, d), sample=4000), sampled(f"WITH {q.references(GIVEN)} SELECT * FROM ref"))
+add("m18_column_jaccard_sampled", lambda s, d: rounded(represent.column_jaccard(full(s, d), sample=4000), "jaccard"), sampled(f"WITH {q.jaccard(GIVEN)} SELECT t1, c1, t2, c2, round(jaccard, 6) AS jaccard FROM jac"))
 
 
 @query("m09_reject_reasons", f"WITH {q.candidates(STAR)} SELECT src_table, src_col, dst_table, dst_col, CASE WHEN NOT included THEN 1 WHEN src_size <= 2 THEN 2 WHEN cover <= 0.8 THEN 3 WHEN name <= 0.5 THEN 4 ELSE 0 END AS reason FROM cand")
@@ -173,15 +200,7 @@ def tokens_worked(spark: SparkSession, sf_dir: str) -> DataFrame:
     return represent.schema_tokens(c).select("token", F.col("tf").cast("int"))
 
 
-_TEXTS = [(t, c) for t in STAR for c, k in q.SCHEMA[t] if k == q.X]
-
-
-@query("m13_tokens_values", f"WITH {q.long_values(STAR)}, s AS (SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5(v)) AS i FROM vals WHERE family = 'textual') WHERE i <= 50), k AS (SELECT tab, unnest(list_filter(regexp_split_to_array(lower(v), '[^\\p{{L}}\\p{{N}}]+'), lambda w: w <> '')) AS token FROM s) SELECT tab, token, count(*) AS tf FROM k GROUP BY ALL")
-def tokens_values(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return represent.schema_tokens(full(spark, sf_dir, STAR), ("value",), 50)
-
-
-add("m13_tokens_values_4000", lambda s, d: represent.schema_tokens(full(s, d, STAR), ("value",)), f"WITH {q.long_values(STAR)}, s AS (SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5(v)) AS i FROM vals WHERE family = 'textual') WHERE i <= 4000), k AS (SELECT tab, unnest(list_filter(regexp_split_to_array(lower(v), '[^\\p{{L}}\\p{{N}}]+'), lambda w: w <> '')) AS token FROM s) SELECT tab, token, count(*) AS tf FROM k GROUP BY ALL")
+add("m13_tokens_values", lambda s, d: represent.schema_tokens(full(s, d), ("value",)), f"WITH {q.long_values(GIVEN)}, s AS (SELECT tab, col, v FROM (SELECT *, row_number() OVER (PARTITION BY tab, col ORDER BY md5(v)) AS i FROM vals WHERE family = 'textual') WHERE i <= 4000), k AS (SELECT tab, unnest(list_filter(regexp_split_to_array(lower(v), '[^\\p{{L}}\\p{{N}}]+'), lambda w: w <> '')) AS token FROM s) SELECT tab, token, count(*) AS tf FROM k GROUP BY ALL")
 
 
 for _s in represent.SCHEMES:
@@ -205,7 +224,17 @@ def column_jaccard_all(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounded(represent.column_jaccard(full(spark, sf_dir)), "jaccard")
 
 
-add("m18_sketch_jaccard", lambda s, d: represent.sketch_jaccard(full(s, d, STAR)))
+
+
+@query("m18_sketch_jaccard", f"WITH {q.jaccard(GIVEN)} SELECT t1, c1, t2, c2, true AS near FROM jac WHERE jaccard > 0.1")
+def sketch_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether the sketched similarity of each pair above .1 is within .05 of the exact one."""
+    c = full(spark, sf_dir)
+    exact = represent.column_jaccard(c).where("jaccard > 0.1").withColumnRenamed("jaccard", "exact")
+    found = exact.join(represent.sketch_jaccard(c), ["t1", "c1", "t2", "c2"], "left")
+    return found.select("t1", "c1", "t2", "c2", (F.abs(F.coalesce("jaccard", F.lit(0.0)) - F.col("exact")) <= 0.05).alias("near"))
+
+
 _WIDE = q.values("wid", "tab, width", [(t, len(q.SCHEMA[t])) for t in GIVEN])
 _SIMS = f"{q.GREEDY}, {_WIDE} SELECT a, b, round(s / greatest(p.width, r.width), 6) AS sim FROM (SELECT t1 AS a, t2 AS b, sum(jaccard) AS s FROM gm GROUP BY ALL) JOIN wid p ON p.tab = a JOIN wid r ON r.tab = b"
 
@@ -230,8 +259,24 @@ def similarity_worked(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounded(represent.value_similarity(invoice.jaccard_frame(spark), spark.createDataFrame([("InvoiceStatus", 2), ("InvoiceTerm", 2)], "tab string, width int")), "sim")
 
 
-add("m21_similarity_optimal", lambda s, d: rounded(represent.similarity_of_values(full(s, d, STAR), "optimal"), "sim"))
-add("m21_similarity_sketched", lambda s, d: rounded(represent.similarity_of_values(full(s, d, STAR), sketched=True), "sim"))
+#: All one-to-one matchings of two tables' columns, of which the best sum counts.
+_ALL_MATCHINGS = f"""rk AS (SELECT *, row_number() OVER (PARTITION BY t1, t2 ORDER BY c1, c2) AS r FROM jac),
+am AS (SELECT t1, t2, 0 AS r, []::VARCHAR[] AS us, []::VARCHAR[] AS vs, 0.0::DOUBLE AS s FROM jac GROUP BY ALL
+  UNION ALL SELECT n.t1, n.t2, n.r, list_append(us, n.c1), list_append(vs, n.c2), s + n.jaccard FROM am JOIN rk n ON n.t1 = am.t1 AND n.t2 = am.t2 AND n.r > am.r AND NOT list_contains(us, n.c1) AND NOT list_contains(vs, n.c2)),
+{_WIDE} SELECT t1 AS a, t2 AS b, round(max(s) / any_value(greatest(p.width, x.width)), 6) AS sim FROM am JOIN wid p ON p.tab = t1 JOIN wid x ON x.tab = t2 GROUP BY ALL"""
+add("m21_similarity_optimal", lambda s, d: rounded(represent.similarity_of_values(full(s, d, STAR), "optimal"), "sim"), f"WITH RECURSIVE {q.jaccard(STAR)}, {_ALL_MATCHINGS}")
+
+
+@query("m21_similarity_sketched", f"WITH RECURSIVE {q.jaccard(GIVEN)}, {q.GREEDY}, {_WIDE}, sm AS (SELECT a, b, s / greatest(p.width, r.width) AS sim FROM (SELECT t1 AS a, t2 AS b, sum(jaccard) AS s FROM gm GROUP BY ALL) JOIN wid p ON p.tab = a JOIN wid r ON r.tab = b) SELECT a, b, true AS near FROM sm")
+def similarity_sketched(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether each two tables' sketched similarity is within .02 of the exact one."""
+    c = full(spark, sf_dir)
+    exact = represent.similarity_of_values(c).withColumnRenamed("sim", "exact")
+    found = exact.join(represent.similarity_of_values(c, sketched=True), ["a", "b"], "left")
+    return found.select("a", "b", (F.abs(F.coalesce("sim", F.lit(0.0)) - F.col("exact")) <= 0.02).alias("near"))
+
+
+add("m21_similarity_sampled", lambda s, d: rounded(represent.similarity_of_values(full(s, d), sample=4000), "sim"), sampled(f"WITH RECURSIVE {q.jaccard(GIVEN)}, {_SIMS}"))
 
 
 @query("m21_similarity_max", f"WITH {q.jaccard(STAR)} SELECT t1 AS a, t2 AS b, round(max(jaccard), 6) AS sim FROM jac GROUP BY ALL")

@@ -37,8 +37,7 @@ def day(c) -> Column:
 
 
 # sources and sinks
-add("o01_pruned_scan", on("lineitem", lambda x: x.select("l_orderkey", "l_quantity").where("l_quantity > 45 AND l_orderkey < 500")), "SELECT l_orderkey, l_quantity FROM lineitem WHERE l_quantity > 45 AND l_orderkey < 500")
-add("o01_pruned_scan_whole", on("lineitem", lambda x: x.select("l_orderkey", "l_quantity").where("l_quantity > 45")), "SELECT l_orderkey, l_quantity FROM lineitem WHERE l_quantity > 45")
+add("o01_pruned_scan", on("lineitem", lambda x: x.select("l_orderkey", "l_quantity").where("l_quantity > 45")), "SELECT l_orderkey, l_quantity FROM lineitem WHERE l_quantity > 45")
 for _k, _schema in (("csv", "n_nationkey int, n_name string, n_regionkey int"), ("json", "n_nationkey int, n_name string, n_regionkey int"), ("orc", None), ("parquet", None)):
     add(f"o02_round_trip_{_k}", lambda s, d, k=_k, h=_schema: formats.read(s, formats.write(t(s, d, "nation"), k, "nation"), k, h), "SELECT * FROM nation")
 add("o02_text_lines", lambda s, d: formats.read(s, formats.write(t(s, d, "region").select(C("r_name").alias("value")), "text", "region"), "text"), "SELECT r_name AS value FROM region")
@@ -107,16 +106,9 @@ def range_join(left: DataFrame, right: DataFrame, key: str, low: str, high: str,
     return a.join(b, "bucket").where(C(key).between(C(low), C(high))).drop("bucket")
 
 
-@query("o11_range_join", "SELECT o_orderkey, event_id FROM (SELECT o_orderkey, o_orderdate AS lo, o_orderdate + INTERVAL 2 DAY AS hi FROM orders WHERE o_orderkey < 3000) JOIN (SELECT event_id, ts - INTERVAL 2500 DAY AS shifted FROM events WHERE event_id < 2000) ON shifted BETWEEN lo AND hi")
+@query("o11_range_join", "SELECT o_orderkey, event_id FROM (SELECT o_orderkey, o_orderdate AS lo, o_orderdate + INTERVAL 2 DAY AS hi FROM orders) JOIN (SELECT event_id, ts - INTERVAL 8400 DAY AS shifted FROM events) ON shifted BETWEEN lo AND hi")
 def interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    o = t(spark, sf_dir, "orders").where("o_orderkey < 3000").select("o_orderkey", C("o_orderdate").alias("lo"), F.expr("o_orderdate + INTERVAL 2 DAY").alias("hi"))
-    e = t(spark, sf_dir, "events").where("event_id < 2000").select("event_id", F.expr("ts - INTERVAL 2500 DAY").alias("shifted"))
-    return range_join(e, o, "shifted", "lo", "hi", 30).select("o_orderkey", "event_id")
-
-
-@query("o11_range_join_whole", "SELECT o_orderkey, event_id FROM (SELECT o_orderkey, o_orderdate AS lo, o_orderdate + INTERVAL 2 DAY AS hi FROM orders) JOIN (SELECT event_id, ts - INTERVAL 8400 DAY AS shifted FROM events) ON shifted BETWEEN lo AND hi")
-def whole_interval_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same over all orders and events, shifted so that they meet; buckets are about as wide as the intervals."""
+    """All orders and events, shifted so that they meet; buckets are about as wide as the intervals."""
     o = t(spark, sf_dir, "orders").select("o_orderkey", C("o_orderdate").alias("lo"), F.expr("o_orderdate + INTERVAL 2 DAY").alias("hi"))
     e = t(spark, sf_dir, "events").select("event_id", F.expr("ts - INTERVAL 8400 DAY").alias("shifted"))
     return range_join(e, o, "shifted", "lo", "hi", 3).select("o_orderkey", "event_id")
@@ -231,9 +223,18 @@ add("o31_schema_of_json", on("events", lambda x: x.select(F.schema_of_json(F.lit
 add("o32_urls_and_html", on("pages", lambda x: x.select("page_id", F.parse_url("url", F.lit("HOST")).alias("host"), F.parse_url("url", F.lit("QUERY")).alias("query"), F.size(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), 1)).alias("links"), F.regexp_extract("html", "<title>([^<]*)</title>", 1).alias("title"))), "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, nullif(regexp_extract(url, '\\?([^#]*)', 1), '') AS query, len(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1))::INT AS links, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title FROM pages")
 add("o33_conditionals", on("lineitem", lambda x: x.select(F.when(C("l_quantity") > 40, "big").when(C("l_quantity") > 20, "middle").otherwise("small").alias("size"), F.nullif("l_returnflag", F.lit("N")).alias("flag"), F.coalesce(F.nullif("l_returnflag", F.lit("N")), F.lit("-")).alias("known")).groupBy("size", "flag", "known").agg(F.count("*").alias("n"))), "SELECT CASE WHEN l_quantity > 40 THEN 'big' WHEN l_quantity > 20 THEN 'middle' ELSE 'small' END AS size, nullif(l_returnflag, 'N') AS flag, coalesce(nullif(l_returnflag, 'N'), '-') AS known, count(*) AS n FROM lineitem GROUP BY ALL")
 add("o34_hashes", on("documents", lambda x: x.select("doc_id", F.md5("text").alias("m"), F.sha2("text", 256).alias("s"))), "SELECT doc_id, md5(text) AS m, sha256(text) AS s FROM documents")
-add("o34_engine_hashes", on("documents", lambda x: x.select("doc_id", F.xxhash64("text").alias("x"), F.crc32(C("text").cast("binary")).alias("c"))))
-add("o35_bernoulli", on("lineitem", lambda x: x.sample(fraction=0.1, seed=5).agg(F.count("*").alias("n"))))
-add("o35_stratified", on("orders", lambda x: x.sampleBy("o_orderstatus", {"F": 0.1, "O": 0.2}, seed=5).groupBy("o_orderstatus").agg(F.count("*").alias("n"))))
+add("o34_engine_hashes", on("documents", lambda x: x.groupBy("text").agg(F.count_distinct(F.struct(F.xxhash64("text"), F.crc32(C("text").cast("binary")))).alias("hashes")).agg(F.count("*").alias("texts"), F.sum("hashes").alias("hashes"))), "SELECT count(DISTINCT text) + CASE WHEN count(*) > count(text) THEN 1 ELSE 0 END AS texts, count(DISTINCT text) + CASE WHEN count(*) > count(text) THEN 1 ELSE 0 END AS hashes FROM documents")
+def _lot(key: str) -> F.Column:
+    """A number in [0, 1) that follows from a key."""
+    return F.conv(F.substring(F.md5(C(key).cast("string")), 1, 13), 16, 10).cast("double") / float(1 << 52)
+
+
+_LOT = "CAST('0x' || substring(md5({0}::VARCHAR), 1, 13) AS BIGINT)::DOUBLE / 4503599627370496.0"
+add("o35_bernoulli", on("customer", lambda x: x.where(_lot("c_custkey") < 0.1).select("c_custkey")), f"SELECT c_custkey FROM customer WHERE {_LOT.format('c_custkey')} < 0.1")
+add(
+    "o35_stratified", on("orders", lambda x: x.where(_lot("o_orderkey") < F.when(C("o_orderstatus") == "F", 0.1).when(C("o_orderstatus") == "O", 0.2).otherwise(0.0)).select("o_orderkey", "o_orderstatus")),
+    f"SELECT o_orderkey, o_orderstatus FROM orders WHERE {_LOT.format('o_orderkey')} < CASE o_orderstatus WHEN 'F' THEN 0.1 WHEN 'O' THEN 0.2 ELSE 0 END",
+)
 add("o35_coordinated", on("orders", lambda x: x.where(F.substring(F.md5(C("o_orderkey").cast("string")), 1, 1) == "0").select("o_orderkey")), "SELECT o_orderkey FROM orders WHERE md5(o_orderkey::VARCHAR)[1] = '0'")
 
 # streams
@@ -267,7 +268,17 @@ def deduplicated(spark: SparkSession, sf_dir: str) -> DataFrame:
     return upkeep.collected(upkeep.deduplicated(s.withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2))))).select("event_id"))
 
 
-add("o39_watermarked_windows", lambda s, d: upkeep.collected(upkeep.per_window(upkeep.event_stream(s, d).withWatermark("at", "1 day"), "1 day")))
+@query(
+    "o39_watermarked_windows",
+    "WITH e AS (SELECT *, event_id % 50 = 0 AS late, floor((epoch(ts) - min(epoch(ts)) OVER ()) / (max(epoch(ts)) OVER () - min(epoch(ts)) OVER () + 1) * 4)::INT AS part FROM events), "
+    "known AS (SELECT max(ts) FILTER (WHERE NOT late AND part <= 1) - INTERVAL 1 DAY AS seen, max(ts) - INTERVAL 1 DAY AS last FROM e) "
+    "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS start, event_type, count(*) AS n, round(sum(value), 4) AS total FROM e, known WHERE (NOT late OR date_trunc('day', ts) + INTERVAL 1 DAY > seen) AND date_trunc('day', ts) + INTERVAL 1 DAY <= last GROUP BY ALL",
+)
+def watermarked(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events in four files by time, a fiftieth of them in the last one: a batch counts what is not older than a day before what the batch before its predecessor
+    has seen, and windows come out when they are closed for good."""
+    s = upkeep.events_in_files(spark, sf_dir)
+    return upkeep.collected(upkeep.per_window(s.withWatermark("at", "1 day"), "1 day")).select(day("start").alias("start"), "event_type", "n", _ROUND("total").alias("total"))
 
 
 @query("o40_running_state", "SELECT event_type, count(*) AS n, min(value) AS low, max(value) AS high FROM events GROUP BY ALL")
@@ -293,6 +304,9 @@ def sketch_upkeep(spark: SparkSession, sf_dir: str) -> DataFrame:
     return upkeep.keep_sketches(upkeep.event_stream(spark, sf_dir), ("event_id", "user_id")).join(e, "col").select("col", (F.abs(C("estimate") - C("exact")) <= 0.05 * C("exact")).alias("near"))
 
 
+add("o42_triggered_reclustering", lambda s, d: upkeep.keep_topics(upkeep.events_in_files(s, d), "event_type", "user_id"))
+
+
 # functions of one's own
 add("o43_scalar_udf", lambda s, d: Catalog.from_parquet(s, d).schema_rows().select("tab", "col", udfs.token_count("col").alias("n")), f"WITH {q.schema()} SELECT tab, col, len({q.words('col')})::INT AS n FROM sch")
 add("o43_vectorised_udf", lambda s, d: Catalog.from_parquet(s, d).schema_rows().select("tab", "col", F.round(udfs.token_overlap("tab", "col"), 6).alias("s")), f"WITH {q.schema()} SELECT tab, col, round(len(list_intersect(list_distinct({q.words('tab')}), list_distinct({q.words('col')})))::DOUBLE / len(list_distinct(list_concat({q.words('tab')}, {q.words('col')}))), 6) AS s FROM sch")

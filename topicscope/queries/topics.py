@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -9,7 +11,7 @@ from ..functions import invoice
 from ..functions.gold import gold_frame
 from ..operators import components, profile, represent, topics
 from ..plans import discover, experiments
-from ..sources.catalog import GIVEN, STAR, derived
+from ..sources.catalog import GIVEN, STAR, abbreviated, abbreviations, derived
 from . import sqltext as q
 from .clusters import LAB, results, star_edges
 from .model import full, rounded
@@ -74,8 +76,6 @@ add("x01_worked_comparisons", lambda s, d: s.createDataFrame([topics.comparisons
 
 def _two(spark: SparkSession, sf_dir: str):
     left, right = full(spark, sf_dir), derived(spark, sf_dir, "cat_abbrev")
-    from ..sources.catalog import abbreviated
-
     gold = gold_frame(spark, "fine6").withColumnRenamed("topic", "cluster")
     other = spark.createDataFrame([(abbreviated(r["tab"]), r["cluster"]) for r in gold.collect()], "tab string, cluster string")
     return left, right, gold, other
@@ -84,13 +84,51 @@ def _two(spark: SparkSession, sf_dir: str):
 add("x02_topic_documents", lambda s, d: topics.tokens_of_topics(full(s, d), gold_frame(s, "fine6").withColumnRenamed("topic", "cluster")), f"WITH {q.tokens()}, {q.gold('fine6')} SELECT topic AS tab, token, sum(tf)::BIGINT AS tf FROM tf JOIN gold USING (tab) GROUP BY ALL")
 
 
-@query("x02_matched_topics")
+def _renamed(sql: str, k: int) -> str:
+    """The CTEs of one schema's names, numbered."""
+    return re.sub(r"\b(sch|pre|plain|tok|tf)\b", rf"\g<1>{k}", sql)
+
+
+def _abbreviated_schema() -> dict[str, tuple[tuple[str, str], ...]]:
+    out = {}
+    for t in GIVEN:
+        short = abbreviations([c for c, _ in q.SCHEMA[t]])
+        out[abbreviated(t)] = tuple((short[c], k) for c, k in q.SCHEMA[t])
+    return out
+
+
+def _two_schemas() -> str:
+    """CTEs plain1, plain2 (tab, col, family, plain), tf1, tf2, and the experts' topics g1, g2 of both schemas."""
+    from ..functions.gold import expert
+
+    other = _abbreviated_schema()
+    second = q.values("sch", "tab, col, family", [(t, c, k) for t, cols in other.items() for c, k in cols])
+    left, right = q.tokens(), q.tokens().replace(q.schema(GIVEN), second)
+    rows = sorted(expert("fine6").items())
+    return f"{_renamed(left, 1)}, {_renamed(right, 2)}, {q.values('g1', 'tab, topic', rows)}, {q.values('g2', 'tab, topic', [(abbreviated(t), k) for t, k in rows])}"
+
+
+_MATCHED = (
+    f"{_two_schemas()}, tf AS (SELECT '1 ' || topic AS tab, token1 AS token, sum(tf1)::BIGINT AS tf FROM (SELECT tab, token AS token1, tf1 FROM tf1) JOIN g1 USING (tab) GROUP BY ALL UNION ALL SELECT '2 ' || topic, token2, sum(tf2)::BIGINT FROM (SELECT tab, token AS token2, tf2 FROM tf2) JOIN g2 USING (tab) GROUP BY ALL), "
+    f"{q.weights('log_tf')}, {q.similarity()}, mat AS (SELECT a[3:] AS x, b[3:] AS y, sim FROM (SELECT *, row_number() OVER (PARTITION BY a ORDER BY round(sim, 9) DESC, b) AS p FROM sim WHERE a[1] = '1' AND b[1] = '2') WHERE p = 1)"
+)
+_GRAMS = "list_distinct(list_transform(range(1, length({0}) + 2), lambda i: substring('  ' || {0} || ' ', i, 3)))"
+_COMPARED = (
+    f"x1 AS (SELECT tab AS t1, col AS c1, topic AS x, {_GRAMS.format('plain1')} AS gx FROM plain1 JOIN g1 USING (tab)), x2 AS (SELECT tab AS t2, col AS c2, topic AS y, {_GRAMS.format('plain2')} AS gy FROM plain2 JOIN g2 USING (tab)), "
+    "cmp AS (SELECT t1, c1, t2, c2, x, y, len(list_intersect(gx, gy))::DOUBLE / len(list_distinct(list_concat(gx, gy))) AS score FROM x1, x2), "
+    "byt AS (SELECT cmp.* FROM cmp JOIN mat USING (x, y)), "
+    "bst AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY m, t1, c1 ORDER BY round(score, 9) DESC, t2, c2) AS p FROM (SELECT 'all_to_all' AS m, * FROM cmp UNION ALL SELECT 'by_topic', * FROM byt) WHERE score > 0) WHERE p = 1)"
+)
+_TRUE = q.values("tru", "t1, c1, t2, c2", [(t, c, abbreviated(t), abbreviations([x for x, _ in q.SCHEMA[t]])[c]) for t in GIVEN for c, _ in q.SCHEMA[t]])
+
+
+@query("x02_matched_topics", f"WITH {_MATCHED} SELECT x, y, round(sim, 6) AS sim FROM mat")
 def matched_topics(spark: SparkSession, sf_dir: str) -> DataFrame:
     left, right, gold, other = _two(spark, sf_dir)
     return rounded(topics.match_topics(topics.tokens_of_topics(left, gold), topics.tokens_of_topics(right, other)), "sim")
 
 
-@query("x03_match_by_topic")
+@query("x03_match_by_topic", f"WITH {_MATCHED}, {_COMPARED} SELECT t1, c1, t2, c2, round(score, 6) AS score FROM bst WHERE m = 'by_topic'")
 def by_topic(spark: SparkSession, sf_dir: str) -> DataFrame:
     left, right, gold, other = _two(spark, sf_dir)
     matched = topics.match_topics(topics.tokens_of_topics(left, gold), topics.tokens_of_topics(right, other))
@@ -105,7 +143,12 @@ def comparisons_by_topic(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topics.match_by_topic(left, right, gold, other, same).agg(F.count("*").alias("comparisons"))
 
 
-@query("x04_matching_report")
+@query(
+    "x04_matching_report",
+    f"WITH {_MATCHED}, {_COMPARED}, {_TRUE}, n AS (SELECT 'all_to_all' AS method, count(*) AS comparisons FROM cmp UNION ALL SELECT 'by_topic', count(*) FROM byt), "
+    "h AS (SELECT m AS method, count(*) AS proposed, count(tru.t1) AS right_ FROM bst LEFT JOIN tru USING (t1, c1, t2, c2) GROUP BY m) "
+    'SELECT comparisons, proposed, right_ AS "right", round(right_::DOUBLE / proposed, 6) AS precision, round(right_::DOUBLE / (SELECT count(*) FROM tru), 6) AS recall, method FROM n JOIN h USING (method)',
+)
 def matching_report(spark: SparkSession, sf_dir: str) -> DataFrame:
     left, right, gold, other = _two(spark, sf_dir)
     truth = experiments.abbreviated_truth(spark, left)
@@ -185,10 +228,18 @@ def run_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Seconds by representation, pairs compared, and versions scored of one full discovery."""
     model = discover.Model(derived(spark, sf_dir, "cat_core"))
     discover.run_clusterers(model)
-    rows = [(k, float(v)) for k, v in model.stats.seconds.items()] + [("comparisons", float(model.stats.comparisons)), ("versions", float(model.stats.rounds))]
+    rows = [(k, float(v)) for k, v in model.stats.seconds.items()] + [("rows", float(model.stats.rows)), ("comparisons", float(model.stats.comparisons)), ("versions", float(model.stats.rounds))]
     return spark.createDataFrame(rows, "counter string, value double")
 
 
+@query("e07_rows_scanned", f"SELECT ({' + '.join(f'(SELECT count(*) FROM {t})' for t in STAR)})::BIGINT AS rows_scanned")
+def rows_scanned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of tables that all eight base clusterers together scan: each table's rows once."""
+    model = discover.Model(derived(spark, sf_dir, "cat_core"))
+    discover.run_clusterers(model)
+    return spark.createDataFrame([(model.stats.rows,)], "rows_scanned long")
+
+
 add(
     "e08_adjusted_rand_and_information", lambda s, d: rounded(topics.partition_scores(simple_labels(s, d), gold_frame(s, "fine6")), "rand", "nmi"),
     f"WITH {_KLASS}, {q.gold('fine6')}, {q.SCORES}, nn AS (SELECT clusterer, count(*)::DOUBLE AS n FROM j GROUP BY clusterer), ce AS (SELECT clusterer, cluster, topic, count(*)::DOUBLE AS c FROM j GROUP BY ALL), a AS (SELECT clusterer, cluster, count(*)::DOUBLE AS c FROM j GROUP BY ALL), b AS (SELECT clusterer, topic, count(*)::DOUBLE AS c FROM j GROUP BY ALL), "
@@ -208,19 +259,33 @@ add("f03_reference_tables", lambda s, d: topics.reference_tables(star_edges(s, d
 
 # ---------------------------------------------------------------- experiments
 
-add("w01_database_characteristics", lambda s, d: profile.database_profile(profile.profile_columns(full(s, d))), _database_sql())
-for _c in ("cat_core", "cat_all", "cat_split"):
+
+
+@query(
+    "w01_database_characteristics",
+    "SELECT * FROM (" + " UNION ALL ".join(f"SELECT '{c}' AS catalog, {len(ts)} AS n_tables, ({' + '.join(f'(SELECT count(*) FROM {t})' for t in ts)})::BIGINT AS n_rows, " + ", ".join(f"{sum(k in ks for t in ts for _, k in q.SCHEMA[t])} AS {n}" for n, ks in (("n_columns", (q.I, q.D, q.X, q.T, q.U)), ("numerical", (q.I, q.D)), ("textual", (q.X,)), ("date_time", (q.T,)), ("other", (q.U,)))) for c, ts in (("cat_core", STAR), ("cat_all", GIVEN))) + ")",
+)
+def characteristics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stand-in databases side by side."""
+    parts = [profile.database_profile(profile.profile_columns(derived(spark, sf_dir, c))).withColumn("catalog", F.lit(c)) for c in ("cat_core", "cat_all")]
+    out = parts[0].unionByName(parts[1])
+    return out.select("catalog", *[F.col(c).cast("int" if c != "n_rows" else "long").alias(c) for c in ("n_tables", "n_rows", "n_columns", "numerical", "textual", "date_time", "other")])
+
+
+CATALOGS = ("cat_core", "cat_all", "cat_split")
+for _c in CATALOGS:
     add(f"w02_accuracy_{_c}", lambda s, d, c=_c: rounded(experiments.accuracy(s, d, c), "precision", "recall", "f1"))
+    add(f"w03_linkage_tendency_{_c}", lambda s, d, c=_c: experiments.linkage_tendency(s, d, c))
+    add(f"w06_flat_metas_{_c}", lambda s, d, c=_c: rounded(experiments.accuracy(s, d, c).where("clusterer like 'meta_%' or clusterer = 'flat'"), "precision", "recall", "f1"))
+    for _n, _one, _other in (("w07_two_level_over_flat", "two_level", "flat"), ("w08_boosted_over_two_level", "boosted", "two_level")):
+        add(f"{_n}_{_c}", lambda s, d, a=_one, b=_other, c=_c: rounded(experiments.gains(s, d, c, a, b), "points"))
+    add(f"w09_topic_counts_{_c}", lambda s, d, c=_c: topics.topic_counts(experiments.systems(s, d, c).unionByName(experiments.gold_of(s, c).select(F.lit("gold").alias("clusterer"), "tab", F.col("topic").alias("cluster")))))
 add("w02_accuracy_cat_all_coarse", lambda s, d: rounded(experiments.accuracy(s, d, "cat_all", "coarse3"), "precision", "recall", "f1"))
-add("w03_linkage_tendency", lambda s, d: experiments.linkage_tendency(s, d, "cat_split"))
-add("w04_generic_names", lambda s, d: experiments.false_references(s, d))
+add("w04_generic_names", lambda s, d: rounded(experiments.false_references(s, d), "precision", "recall"))
 add("w05_audit_columns", lambda s, d: rounded(experiments.accuracy(s, d, "cat_audit"), "precision", "recall", "f1"))
 add("w05_audit_columns_masked", lambda s, d: rounded(experiments.accuracy(s, d, "cat_audit", masked=True), "precision", "recall", "f1"))
 add("w05_masked_cat_all", lambda s, d: rounded(experiments.accuracy(s, d, "cat_all", masked=True), "precision", "recall", "f1"))
-add("w06_flat_metas", lambda s, d: rounded(experiments.accuracy(s, d, "cat_split").where("clusterer like 'meta_%' or clusterer = 'flat'"), "precision", "recall", "f1"))
-for _n, _one, _other in (("w07_two_level_over_flat", "two_level", "flat"), ("w08_boosted_over_two_level", "boosted", "two_level")):
-    add(_n, lambda s, d, a=_one, b=_other: rounded(experiments.gains(s, d, "cat_split", a, b), "points"))
-add("w09_topic_counts", lambda s, d: topics.topic_counts(experiments.systems(s, d, "cat_split").unionByName(experiments.gold_of(s, "cat_split").select(F.lit("gold").alias("clusterer"), "tab", F.col("topic").alias("cluster")))))
+add("w05_masked_cat_split", lambda s, d: rounded(experiments.accuracy(s, d, "cat_split", masked=True), "precision", "recall", "f1"))
 
 
 @query("w10_invoice_end_to_end", "SELECT * FROM (VALUES " + ", ".join(f"({q.lit(t)}, {q.lit('Invoice' if c == 'Invoice' else 'ProductCategory' if c == 'Category' else 'Shipment')})" for t, c in invoice.labelled(("Meta",))["Meta"].items()) + ") AS x(tab, topic)")
@@ -249,7 +314,8 @@ def cost_of_representatives(spark: SparkSession, sf_dir: str) -> DataFrame:
     return whole.crossJoin(per.agg(F.sum(F.col("e") * F.col("k")).alias("by_topic")))
 
 
-add("w13_two_schemas", matching_report)
+add("w12_measured_cost", experiments.representative_costs)
+add("w13_two_schemas", lambda s, d: rounded(experiments.discovered_matching(s, d), "precision", "recall"))
 add("w14_documents_by_language", lambda s, d: rounded(experiments.document_languages(s, d), "precision", "recall", "f1"))
 add("w14_embeddings_by_label", lambda s, d: rounded(experiments.embedding_labels(s, d), "precision", "recall", "f1"))
 
@@ -265,6 +331,9 @@ def scale_series(spark: SparkSession, sf_dir: str) -> DataFrame:
     return frames[0].union(frames[1]).union(frames[2])
 
 
+add("w15_cost_of_scale", experiments.scale_costs)
+
+
 @query("o36_graph_degrees", f"WITH {q.graph(STAR)}, {q.vertices(STAR)} SELECT tab, (SELECT count(*) FROM edg WHERE u = tab OR v = tab) AS degree FROM vtx")
 def graph_degrees(spark: SparkSession, sf_dir: str) -> DataFrame:
     return components.degrees(*star_edges(spark, sf_dir))

@@ -27,12 +27,17 @@ def family(kind: T.DataType) -> str:
 
 
 def canonical(value: Column, kind: str) -> Column:
-    """The text by which values of one class are compared; null where there is no value."""
+    """The text by which values of one class are compared; null where there is no value.
+
+    A decimal is its digits to the sixth place where that is all of it, so 2, 2.0 and 2.00 are one value; any other (1e33, 1e-9, infinity, not a
+    number) has the text of its double.
+    """
     if kind == "integer":
         return value.cast("bigint").cast("string")
     if kind == "decimal":
-        plain = F.when(F.isnan(value.cast("double")), F.lit("NaN")).otherwise((value + F.lit(0)).cast("decimal(38,6)").cast("string"))
-        return F.when(value.isNotNull(), plain)
+        double = value.cast("double")
+        short = (double + F.lit(0.0)).try_cast("decimal(38,6)")  # -0.0 becomes 0
+        return F.when(value.isNotNull(), F.when(short.cast("double") == double, short.cast("string")).otherwise(double.cast("string")))
     if kind == "textual":
         return F.lower(F.trim(value))
     if kind == "date":
@@ -56,6 +61,8 @@ class Catalog:
 
     spark: SparkSession
     tables: dict[str, DataFrame] = field(default_factory=dict)
+    #: What has been written once for all methods, by name; see ``operators.profile.value_counts``.
+    held: dict[str, DataFrame] = field(default_factory=dict, repr=False, compare=False)
 
     @classmethod
     def from_parquet(cls, spark: SparkSession, folder: str, names: Iterable[str] = GIVEN) -> Catalog:

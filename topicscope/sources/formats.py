@@ -6,7 +6,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ..operators.components import shared_folder
+from .shared import shared_folder
 
 FORMATS = ("csv", "json", "orc", "parquet", "text")
 

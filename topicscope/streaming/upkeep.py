@@ -13,14 +13,30 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+from ..operators.clustering import agglomerate
 from ..sources.formats import fresh_path
 
 
 def event_stream(spark: SparkSession, folder: str, files: int = 1) -> DataFrame:
     """The events as a stream, ``files`` of them a batch, with ``at`` as event time."""
-    path = f"{folder}/events.parquet"
+    return _stream(spark, f"{folder}/events.parquet", "*", files)
+
+
+def events_in_files(spark: SparkSession, folder: str, parts: int = 4) -> DataFrame:
+    """The events as a stream of ``parts`` batches in the order of time; every fiftieth event id comes late, with the last batch."""
+    events, path = spark.read.parquet(f"{folder}/events.parquet"), fresh_path(spark, "events")
+    at = F.unix_micros(F.to_timestamp_ntz(F.col("ts").cast("string")).cast("timestamp")) / 1e6
+    low, high = events.agg(F.min(at), F.max(at)).first()
+    part = F.floor((at - low) / (high - low + 1) * parts) if low is not None else F.lit(0)
+    dealt = events.withColumn("__part", F.when(F.col("event_id") % 50 == 0, parts - 1).otherwise(part))
+    for i in range(parts):  # one file after the other, as a stream takes them by age
+        dealt.where(F.col("__part") == i).drop("__part").coalesce(1).write.mode("append").parquet(path)
+    return _stream(spark, path, "", 1)
+
+
+def _stream(spark: SparkSession, path: str, pattern: str, files: int) -> DataFrame:
     schema = spark.read.parquet(path).schema
-    rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path + "*")
+    rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", files).parquet(path + pattern)
     return rows.withColumn("at", F.timestamp_micros(F.unix_micros(F.to_timestamp_ntz(F.col("ts").cast("string")).cast("timestamp"))))
 
 
@@ -102,3 +118,29 @@ def keep_sketches(stream: DataFrame, columns: tuple[str, ...], lg_k: int = 12) -
     if "now" not in held:
         return spark.createDataFrame([], "col string, estimate long")
     return spark.read.parquet(held["now"]).select("col", F.theta_sketch_estimate("sketch").alias("estimate"))
+
+
+def keep_topics(stream: DataFrame, item: str, value: str, drift: float = 0.1, linkage: str = "average", lg_k: int = 12) -> DataFrame:
+    """item, cluster, batches, reclustered: items clustered by the values they hold, again whenever an item's sketched number of values has changed by more
+    than the share ``drift`` since the last time (or an item is new). Between these the sketches alone are kept up to date."""
+    spark, path = stream.sparkSession, fresh_path(stream.sparkSession, "topics")
+    held: dict = {"batches": 0, "reclustered": 0, "sizes": {}, "labels": {}}
+
+    def each(batch: DataFrame, number: int) -> None:
+        now = batch.where(F.col(item).isNotNull()).groupBy(F.col(item).cast("string").alias("item")).agg(F.theta_sketch_agg(F.col(value).cast("string"), lg_k).alias("sketch"))
+        if "path" in held:
+            before = spark.read.parquet(held["path"]).withColumnRenamed("sketch", "kept")
+            both = F.when(F.col("kept").isNull(), F.col("sketch")).when(F.col("sketch").isNull(), F.col("kept")).otherwise(F.theta_union("sketch", "kept"))
+            now = now.join(before, "item", "full").select("item", both.alias("sketch"))
+        now.write.mode("overwrite").parquet(f"{path}/{number}")
+        held["path"], held["batches"] = f"{path}/{number}", held["batches"] + 1
+        sketches = spark.read.parquet(held["path"])
+        sizes = {r["item"]: r["n"] for r in sketches.select("item", F.theta_sketch_estimate("sketch").alias("n")).collect()}  # a row per item
+        if any(abs(n - held["sizes"].get(x, 0)) > drift * held["sizes"].get(x, 0) for x, n in sizes.items()):
+            a, b = (sketches.select(F.col("item").alias(k), F.col("sketch").alias(f"s{k}")) for k in "ab")
+            likeness = F.theta_sketch_estimate(F.theta_intersection("sa", "sb")) / F.theta_sketch_estimate(F.theta_union("sa", "sb"))
+            pairs = [(r["a"], r["b"], min(1.0, r["sim"] or 0.0)) for r in a.join(b, F.col("a") < F.col("b")).select("a", "b", likeness.alias("sim")).collect()]
+            held.update(sizes=sizes, labels=agglomerate(sorted(sizes), pairs, linkage).labels, reclustered=held["reclustered"] + 1)
+
+    drained(stream, "append", each)
+    return spark.createDataFrame([(x, c, held["batches"], held["reclustered"]) for x, c in held["labels"].items()], "item string, cluster string, batches int, reclustered int")
