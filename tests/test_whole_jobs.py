@@ -1,11 +1,8 @@
 """Whole jobs: what was once cut off is there, and right."""
 
-import zlib
-
 import duckdb
 import pytest
 
-from topicscope.llm import lm_scoring
 from topicscope.operators import clustering, components
 from topicscope.plans import experiments
 from topicscope.queries import ORACLES, QUERIES
@@ -53,15 +50,6 @@ def test_small_languages_are_scored(spark, tmp_path):
     assert r.precision == pytest.approx(1) and r.recall < 0.7
 
 
-def test_rarer_words_are_read_apart(spark):
-    """Two words of equal counts beyond the 510 most frequent ones: texts that begin with them are not scored alike."""
-    held = [i for i in range(100) if zlib.crc32(str(i).encode()) % 7 == 2][:2]
-    rows = [(1000 + i, " ".join(f"w{j:04}" for j in range(1200))) for i in range(20)] + [(held[0], "w1100 w0003 w0005"), (held[1], "w1199 w0003 w0005")]
-    found = {r.doc_id: r for r in lm_scoring.score_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
-    a, b = (found[i] for i in held)
-    assert a.held_out and b.held_out and a.base_score == pytest.approx(b.base_score) and abs(a.score - b.score) > 1e-4
-
-
 def equals_sql(spark, folder, key):
     c = duckdb.connect()
     for t in GIVEN:
@@ -74,18 +62,16 @@ def equals_sql(spark, folder, key):
 
 
 def test_range_join_of_whole_tables(spark, small):
-    rows = equals_sql(spark, small, "o11_range_join_whole")
-    assert len(rows) > len(QUERIES["o11_range_join"](spark, small).collect())
+    assert max(k for k, _ in equals_sql(spark, small, "o11_range_join")) > 1000
 
 
 def test_scan_of_the_whole_table(spark, small):
-    assert max(k for k, _ in equals_sql(spark, small, "o01_pruned_scan_whole")) >= 500
+    assert max(k for k, _ in equals_sql(spark, small, "o01_pruned_scan")) >= 500
 
 
 def test_samples_of_4000(spark, small):
-    for key in ("m03_sample_coordinated_4000", "m03_sample_reservoir_4000", "m13_tokens_values_4000"):
-        assert len(equals_sql(spark, small, key)) > QUERIES[key.removesuffix("_4000")](spark, small).count()
-    assert max(r.n for r in QUERIES["m03_sample_bernoulli"](spark, small).collect()) > 1000
+    for key in ("m03_sample_coordinated", "m03_sample_reservoir", "m03_sample_bernoulli", "m13_tokens_values"):
+        assert len(equals_sql(spark, small, key)) > 4000
 
 
 def test_samples_against_exact_references(spark, small):

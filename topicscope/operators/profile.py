@@ -108,17 +108,6 @@ def sampled_sets(catalog: Catalog, k: int = 4000, mode: str = "coordinated") ->
     return catalog.held[name]
 
 
-def sample_sets(sets: DataFrame, k: int = 4000, coordinated: bool = True, seed: int = 11) -> DataFrame:
-    """At most ``k`` values of each column's set: those of smallest hash, or by a hash that differs from column to column.
-
-    Ranks are taken per column in 64 parts first, so no column is sorted in one task.
-    """
-    ranked = sets.withColumn("r", F.xxhash64(F.lit(seed), "h") if coordinated else F.xxhash64(F.lit(seed), "cid", "h"))
-    for by in (("cid", F.pmod("h", F.lit(64))), ("cid",)):
-        ranked = ranked.withColumn("i", F.row_number().over(Window.partitionBy(*by).orderBy("r", "h"))).where(F.col("i") <= k).drop("i")
-    return ranked.drop("r")
-
-
 def column_sizes(sets: DataFrame) -> DataFrame:
     return sets.groupBy("cid").agg(F.count("*").alias("size"))
 

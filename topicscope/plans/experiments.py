@@ -99,11 +99,11 @@ def sampled_references(spark: SparkSession, folder: str, k: int = 4000) -> DataF
     exact = kept(represent.similarity_of_values(c).select("a", "b", F.col("sim").alias("exact")), "exact")
     references = {tuple(r) for r in represent.find_references(c).collect()}  # catalog-sized
     rows = []
-    for name in ("coordinated", "reservoir", "sketched"):
+    for name in ("coordinated", "independent", "sketched"):
         if name == "sketched":
             found, sampled = represent.similarity_of_values(c, sketched=True), None
         else:
-            sets = sampled_sets(c, k, name)
+            sets = sampled_sets(c, k, "coordinated" if name == "coordinated" else "reservoir")
             found = represent.value_similarity(represent.column_jaccard(c, sets=sets), widths)
             sampled = {tuple(r) for r in represent.find_references(c, candidates=represent.reference_candidates(c, sets=sets)).collect()}
         gap = F.abs(F.col("exact") - F.col("sim"))
