@@ -4,8 +4,9 @@ Counts: words of all training documents are counted exactly. The ``table`` most
 their counts; the others' counts are looked up by a join, so no table that grows with the corpus is ever broadcast.
 
 Model: the words of that table (fewer where ``symbols`` says so), one symbol for all rarer words and one for the end are read and
-predicted by a gated recurrent unit. Its output is factored: a softmax over classes of about the square root of the symbols, at least
-32, then one inside the class, whose biases start at the training counts. A rare word's probability is the rare symbol's times (c + 1) / (N' + V' + 1) among rare words, with
+predicted by a gated recurrent unit. Its output is factored: a softmax over classes, then one inside the class, whose biases start at the
+training counts. Symbols come in order of frequency, and classes are cut where the square roots of their shares sum to equal parts, so
+frequent words have small classes and a word costs far fewer than twice the square root of the symbols. A rare word's probability is the rare symbol's times (c + 1) / (N' + V' + 1) among rare words, with
 a share for any word never seen, so the model is a proper distribution over all texts.
 
 Training: in each of ``rounds`` rounds every partition trains a copy of the weights on its share of the training documents
@@ -34,11 +35,11 @@ from pyspark.sql import functions as F
 
 from .common import crc_remainder, most_frequent, text_or_empty, written
 
-END, RARE, WIDTH = 0, 1, 32
+END, RARE = 0, 1
 #: Pieces in which the weights are averaged.
 PIECES = 64
 #: Updates until the full learning rate is reached, and updates that a partition's lanes are sized for.
-WARM_UP, UPDATES = 40, 250
+WARM_UP, UPDATES = 40, 400
 
 
 @dataclass
@@ -52,25 +53,45 @@ class Corpus:
     rare_tokens: int
     rare_distinct: int
     starts: np.ndarray  # counts of the symbols
-    width: int = WIDTH  # symbols of a class
+
+
+def class_bounds(share: np.ndarray) -> np.ndarray:
+    """Where classes begin, and the end: the sums of the symbols' square-rooted shares are about equal, and there are about as many classes as
+    a symbol's class has members on average.
+
+    >>> class_bounds(np.full(64, 1 / 64)).tolist()
+    [0, 8, 16, 24, 32, 40, 48, 56, 64]
+    """
+    root = np.cumsum(np.sqrt(share))
+    classes = max(1, round(float(root[-1])))
+    cuts = np.searchsorted(root, root[-1] * np.arange(1, classes) / classes - 1e-9) + 1
+    return np.unique(np.r_[0, cuts, len(share)])
 
 
 class Network:
-    """Weights by name, all float32; the symbols' classes are runs of ``width``."""
+    """Weights by name, all float32; the symbols' classes are the runs between ``bounds``."""
 
-    def __init__(self, counts: np.ndarray, hidden: int, seed: int = 1, width: int = WIDTH) -> None:
+    def __init__(self, counts: np.ndarray, hidden: int, seed: int = 1) -> None:
         rng, v = np.random.default_rng(seed), len(counts)
-        k = v // width
         share = (counts + 0.5) / (counts + 0.5).sum()
-        by_class = share.reshape(k, width)
+        self.bounds = class_bounds(share)
+        self.class_of = np.repeat(np.arange(len(self.bounds) - 1), np.diff(self.bounds))
+        by_class = np.add.reduceat(share, self.bounds[:-1])
         make = lambda *shape, scale=0.1: (rng.standard_normal(shape) * scale).astype(np.float32)
-        self.hidden, self.width = hidden, width
+        self.hidden, self.scratch = hidden, {}
         self.w = {
             "in": make(v, 3 * hidden), "gates": make(hidden, 2 * hidden, scale=0.2), "new": make(hidden, hidden, scale=0.2), "bias": np.zeros(3 * hidden, np.float32),
-            "class": make(hidden, k), "class_bias": np.log(by_class.sum(axis=1)).astype(np.float32), "word": make(k, hidden, width), "word_bias": np.log(by_class / by_class.sum(axis=1, keepdims=True)).astype(np.float32),
+            "class": make(len(by_class), hidden), "class_bias": np.log(by_class).astype(np.float32), "word": make(v, hidden), "word_bias": np.log(share / by_class[self.class_of]).astype(np.float32),
         }
         self.w["bias"][:hidden] = -1.0
 
+    def room(self, name: str) -> np.ndarray:
+        """An array for a gradient, kept from window to window; only rows that the window has met are written and meant."""
+        w = self.w[name]
+        if name not in self.scratch or self.scratch[name].dtype != w.dtype:
+            self.scratch[name] = np.zeros(w.shape, w.dtype)
+        return self.scratch[name]
+
     def inputs(self, x: np.ndarray | slice) -> np.ndarray:
         """What symbols put into gates and new state: for the gates negated, for the new state times -2, as 1 / (1 + exp(.)) takes them."""
         into = self.w["in"][x] + self.w["bias"]
@@ -113,33 +134,39 @@ class Network:
     def output(self, states: np.ndarray, y: np.ndarray, gradient: np.ndarray | None = None) -> tuple:
         """Natural log probability of each symbol after its state (hidden, tokens); with ``gradient`` (each token's weight) the gradients instead."""
         w = self.w
-        k = y // self.width
-        order = np.argsort(k.astype(np.uint16), kind="stable")  # short keys are sorted by digits
-        states, k, inside = states[:, order], k[order], y[order] % self.width
-        cuts = np.searchsorted(k, np.arange(w["class"].shape[1] + 1)).tolist()
+        order = np.argsort(y.astype(np.uint16) if len(self.class_of) <= 1 << 16 else y.astype(np.uint32), kind="stable")  # by class as well; short keys are sorted by digits
+        states, y = np.ascontiguousarray(states[:, order]), y[order]
+        k = self.class_of[y]
+        bounds = self.bounds.tolist()
+        cuts = np.searchsorted(y, self.bounds).tolist()
         at = np.arange(len(y))
-        own, logits, total = _softmax(w["class"].T @ states + w["class_bias"][:, None], k, at)
+        own, logits, total = _softmax(w["class"] @ states, w["class_bias"], k, at)
         score = None if gradient is not None else own - np.log(total)
         grads, back = None, None
         if gradient is not None:
             gradient = gradient[order]
             logits *= gradient / total
             logits[k, at] -= gradient
-            back = w["class"] @ logits
-            grads = {"class": states @ logits.T, "class_bias": logits.sum(axis=1), "word": np.zeros(w["word"].shape, w["word"].dtype), "word_bias": np.zeros_like(w["word_bias"])}
+            back = w["class"].T @ logits
+            grads = {"class": logits @ states.T, "class_bias": logits.sum(axis=1), "word": self.room("word"), "word_bias": self.room("word_bias")}
         for c in range(len(cuts) - 1):
             a, b = cuts[c], cuts[c + 1]
+            low, high = bounds[c], bounds[c + 1]
             if a == b:
+                if grads is not None:
+                    grads["word"][low:high] = 0
+                    grads["word_bias"][low:high] = 0
                 continue
-            s, cell = states[:, a:b], inside[a:b]
-            own, inner, total = _softmax(w["word"][c].T @ s + w["word_bias"][c][:, None], cell, at[: b - a])
+            s, cell, word = states[:, a:b], y[a:b] - low, w["word"][low:high]
+            own, inner, total = _softmax(word @ s, w["word_bias"][low:high], cell, at[: b - a])
             if grads is None:
                 score[a:b] += own - np.log(total)
             else:
                 inner *= gradient[a:b] / total
                 inner[cell, at[: b - a]] -= gradient[a:b]
-                grads["word"][c], grads["word_bias"][c] = s @ inner.T, inner.sum(axis=1)
-                back[:, a:b] += w["word"][c] @ inner
+                np.matmul(inner, s.T, out=grads["word"][low:high])
+                inner.sum(axis=1, out=grads["word_bias"][low:high])
+                back[:, a:b] += word.T @ inner
         place = np.empty(len(y), np.int64)
         place[order] = at
         return (score[place], None, None) if grads is None else (None, grads, back[:, place])
@@ -176,7 +203,7 @@ class Network:
         flat = x.ravel().astype(np.uint16 if len(w["in"]) <= 1 << 16 else np.uint32)  # short keys are sorted by digits
         order = np.argsort(flat, kind="stable")
         met, first = np.unique(flat[order], return_index=True)
-        grads["in"] = np.zeros(w["in"].shape, w["in"].dtype)  # unlike zeros_like, costs what is written
+        grads["in"] = self.room("in")
         grads["in"][met] = np.add.reduceat(rows[order], first, axis=0)
 
 
@@ -192,8 +219,9 @@ def _sigmoid(x: np.ndarray) -> None:
     np.reciprocal(x, out=x)
 
 
-def _softmax(logits: np.ndarray, row: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _softmax(logits: np.ndarray, bias: np.ndarray, row: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """The chosen logits, exponentials in place, and their sums; logits stay below what a float's exponential can hold."""
+    logits += bias[:, None]
     np.minimum(logits, 80, out=logits)
     own = logits[row, at]
     np.exp(logits, out=logits)
@@ -248,51 +276,65 @@ class Lanes:
 class Trainer:
     """Adam over windows of lanes; the gradient is the mean over the window's tokens, its norm at most 1.
 
-    Of what is kept by word or class (``SPARSE``), a step reads and moves only the rows that the window has met.
+    Of what is kept by symbol (``SPARSE``), a step reads and moves only the rows that the window has met, each by its gradient over the
+    root of its own running mean square (one number a row, corrected for how often the row was met).
     """
 
     SPARSE = ("in", "word", "word_bias")
 
     def __init__(self, net: Network, rate: float) -> None:
         self.net, self.rate, self.step = net, rate, 0
-        self.m, self.v = ({k: np.zeros(w.shape, w.dtype) for k, w in net.w.items()} for _ in range(2))
+        self.m, self.v = ({k: np.zeros(w.shape, w.dtype) for k, w in net.w.items() if k not in self.SPARSE} for _ in range(2))
+        self.square, self.times = ({k: np.zeros(len(net.w[k]), net.w[k].dtype) for k in self.SPARSE} for _ in range(2))
 
     def run(self, documents: Iterator[tuple[int, np.ndarray]], lanes: int, span: int) -> int:
         np.seterr(over="ignore")
-        track, tokens = Lanes(lanes, span, self.net.hidden), 0
+        net, tokens = self.net, 0
+        track = Lanes(lanes, span, net.hidden)
         for x, y, number, first in track.windows(documents):
             fresh = first > 0
-            states, saved, track.state = self.net.forward(x, fresh, track.state)
+            states, saved, track.state = net.forward(x, fresh, track.state)
             use = (number.ravel() >= 0).astype(np.float32)
             n = int(use.sum())
-            _, grads, back = self.net.output(flat_states(states), y.ravel(), use / max(n, 1))
-            self.net.backward(x, fresh, saved, back.reshape(self.net.hidden, *x.shape).transpose(1, 0, 2), grads)
-            classes = np.unique(y // self.net.width)
-            self.update(grads, n / (lanes * span), {"in": np.unique(x), "word": classes, "word_bias": classes})
+            _, grads, back = net.output(flat_states(states), y.ravel(), use / max(n, 1))
+            net.backward(x, fresh, saved, back.reshape(net.hidden, *x.shape).transpose(1, 0, 2), grads)
+            classes = np.bincount(net.class_of[y.ravel()], minlength=len(net.bounds) - 1) > 0
+            self.update(grads, n / (lanes * span), np.unique(x), classes[net.class_of].astype(np.float32))
             tokens += n
         return tokens
 
-    def update(self, grads: dict, share: float, met: dict[str, np.ndarray]) -> None:
-        """``share``: how full the window was; when few lanes are left, steps are as much smaller. ``met``: the rows with a gradient."""
+    def update(self, grads: dict, share: float, read: np.ndarray, met: np.ndarray) -> None:
+        """``share``: how full the window was; when few lanes are left, steps are as much smaller. ``read``: the rows of ``in`` with a gradient;
+        ``met``: 1 for symbols of a class that the window has met, whose rows of ``word`` have one; the others' are 0."""
         self.step += 1
-        parts = {k: g[met[k]] if k in self.SPARSE else g for k, g in grads.items()}
-        clip = min(1.0, 1.0 / max(math.sqrt(sum(float(g.ravel() @ g.ravel()) for g in parts.values())), 1e-12))
-        rate = self.rate * share * min(1.0, self.step / WARM_UP) * math.sqrt(1 - 0.99**self.step) / (1 - 0.9**self.step)
+        parts = {k: g[read] if k == "in" else g for k, g in grads.items()}
+        squares = {k: np.einsum("ij,ij->i", g, g) if g.ndim > 1 else g * g for k, g in parts.items() if k in self.SPARSE}
+        norm = sum(float(squares[k].sum()) if k in squares else float(g.ravel() @ g.ravel()) for k, g in parts.items())
+        clip = min(1.0, 1.0 / max(math.sqrt(norm), 1e-12))
+        rate = self.rate * share * min(1.0, self.step / WARM_UP)
         for k, g in parts.items():
-            at = met[k] if k in self.SPARSE else slice(None)
+            if k in squares:
+                at, q = read if k == "in" else slice(None), squares[k]
+                q *= 0.01 * clip * clip / (g.shape[1] if g.ndim > 1 else 1)
+                self.times[k][at] += 1 if k == "in" else met
+                q += self.square[k][at] * (0.99 if k == "in" else 1 - 0.01 * met)
+                self.square[k][at] = q
+                by = rate * clip / (np.sqrt(q / np.maximum(1 - 0.99 ** self.times[k][at], 0.01)) + 1e-6)
+                g *= by[:, None] if g.ndim > 1 else by
+                self.net.w[k][at] -= g
+                continue
             g *= clip
-            m, v = self.m[k][at], self.v[k][at]
+            m, v = self.m[k], self.v[k]
             m *= 0.9
             m += 0.1 * g
             g *= g
             v *= 0.99
             v += 0.01 * g
-            self.m[k][at], self.v[k][at] = m, v
             np.sqrt(v, out=g)
             g += 1e-6
             np.divide(m, g, out=g)
-            g *= rate
-            self.net.w[k][at] -= g
+            g *= rate * math.sqrt(1 - 0.99**self.step) / (1 - 0.9**self.step)
+            self.net.w[k] -= g
 
 
 def words_of(text: bytes) -> list[bytes]:
@@ -336,15 +378,14 @@ def corpus_of(docs: DataFrame, symbols: int | None, table: int) -> tuple[Corpus,
     ends = docs.count()
     top = sorted(((bytes(r["word"]), r["c"]) for r in most_frequent(counts, "c", table).collect()), key=lambda x: (-x[1], x[0]))
     symbols = symbols or len(top) + 2
-    width = max(WIDTH, 2 ** round(math.log2(math.sqrt(symbols))))
     frequent = {w: (i + 2 if i + 2 < symbols else RARE, c) for i, (w, c) in enumerate(top)}
     named = sum(c for s, c in frequent.values() if s != RARE)
-    starts = np.zeros(-(-symbols // width) * width)
+    starts = np.zeros(symbols)
     for s, c in frequent.values():
         if s != RARE:
             starts[s] = c
     starts[END], starts[RARE] = ends, n - named
-    return Corpus(frequent, ends, n + ends, v + (ends > 0), n - named, v - sum(s != RARE for s, _ in frequent.values()), starts, width), counts
+    return Corpus(frequent, ends, n + ends, v + (ends > 0), n - named, v - sum(s != RARE for s, _ in frequent.values()), starts), counts
 
 
 def _mean_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -362,9 +403,9 @@ def _mean_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array([piece], pa.int32()), pa.array([n], pa.int64()), pa.array([(total / n).astype(np.float32).tobytes()], pa.binary())], ["piece", "n", "w"])
 
 
-def train(docs: DataFrame, corpus: Corpus, hidden: int = 24, rounds: int = 2, span: int = 32, lanes: tuple[int, int] = (8, 128), rate: float = 0.01) -> Network:
-    """``docs``: doc_id and text of the training documents. ``lanes``: fewest and most; a partition's tokens make some 250 updates a round between these."""
-    net = Network(corpus.starts, hidden, width=corpus.width)
+def train(docs: DataFrame, corpus: Corpus, hidden: int = 32, rounds: int = 2, span: int = 32, lanes: tuple[int, int] = (8, 128), rate: float = 0.01) -> Network:
+    """``docs``: doc_id and text of the training documents. ``lanes``: fewest and most; a partition's tokens make some ``UPDATES`` updates a round between these."""
+    net = Network(corpus.starts, hidden)
     cuts = np.linspace(0, sum(w.size for w in net.w.values()), PIECES + 1).astype(np.int64).tolist()
     spark = docs.sparkSession
     words = spark.sparkContext.broadcast({w: s for w, (s, _) in corpus.frequent.items() if s != RARE})
@@ -376,7 +417,7 @@ def train(docs: DataFrame, corpus: Corpus, hidden: int = 24, rounds: int = 2, sp
         def trained(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
             own, named = sent.value, words.value
             own_net = copy(own)
-            own_net.w = {k: v.copy() for k, v in own.w.items()}
+            own_net.w, own_net.scratch = {k: v.copy() for k, v in own.w.items()}, {}
             texts = ((0, _symbols(words_of(t.as_py()), named)) for batch in batches for t in batch.column(0))
             tokens = Trainer(own_net, rate).run(texts, side_by_side, span)
             if tokens:
@@ -460,8 +501,6 @@ def held_out(column: str = "doc_id") -> Column:
 
 def score_documents(docs: DataFrame, symbols: int | None = None, table: int = 65_536, **training) -> DataFrame:
     """Learns from what is not held out; per document doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score."""
-    if symbols and symbols % WIDTH:
-        raise ValueError(f"symbols must be a multiple of {WIDTH}")
     own = docs.select("doc_id", "text", held_out().alias("held_out"))
     learn = own.where(~F.col("held_out"))
     corpus, counts = corpus_of(learn, symbols, table)
