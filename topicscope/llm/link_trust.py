@@ -120,3 +120,31 @@ def judge_urls(pages: DataFrame, rules: tuple = RULES, least: float = 0.1, dampi
     blocked = written(host_verdicts(judged, pages, least, damping, tolerance).where("blocked").select("host", F.lit(True).alias("blocked"), "n_pages"), "blocked")
     found = join_split(judged, blocked, ["host"], "n_pages", judged.count(), "left")
     return found.select("page_id", "host", "path", "rule", F.coalesce("by_rule", F.when(F.col("blocked"), "block").otherwise("allow")).alias("verdict"))
+
+
+def _oracle() -> str:
+    """The same as SQL: rules by length, links between hosts, and what moves along them for 80 rounds, by which less than a hundred-thousandth is left."""
+    rules = ", ".join(f"('{v}', '{h}', '{p}')" for v, h, p in RULES)
+    moved = lambda name, seed, a, b: (
+        f"{name}0 AS (SELECT host, {seed} AS amount FROM hosts WHERE {seed} > 0), {name}_out AS (SELECT {a} AS host, sum(n) AS total FROM edges GROUP BY 1), "
+        f"{name} AS (SELECT 0 AS round, host, amount FROM {name}0 UNION ALL SELECT {name}.round + 1, e.{b}, 0.85 * sum({name}.amount * e.n / o.total) FROM {name} JOIN edges e ON e.{a} = {name}.host JOIN {name}_out o ON o.host = {name}.host WHERE {name}.round < 80 GROUP BY {name}.round, e.{b}), "
+        f"{name}_rank AS (SELECT host, 0.15 * sum(amount) AS rank FROM {name} GROUP BY host)"
+    )
+    host = lambda url: f"translate(regexp_extract({url}, '^[^/?#]*', 0), '{UPPER}', '{UPPER.lower()}')"
+    href = HREF.replace("'", "''")
+    return f"""
+WITH RECURSIVE rules(verdict, h, p) AS (VALUES {rules}),
+cut AS (SELECT row_number() OVER () AS id, page_id, html, CASE WHEN strpos(url, '://') > 0 THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages),
+loc AS (SELECT id, page_id, html, {host("rest")} AS host, regexp_extract(regexp_extract(rest, '^[^?#]*', 0), '/.*$', 0, 's') AS path FROM cut),
+fit AS (SELECT id, first(h || p ORDER BY length(h || p) DESC) AS rule, first(verdict ORDER BY length(h || p) DESC) AS by_rule FROM loc JOIN rules ON (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p) GROUP BY id),
+judged AS (SELECT loc.*, rule, by_rule FROM loc LEFT JOIN fit USING (id)),
+hosts AS (SELECT host, (count(*) FILTER (WHERE by_rule = 'allow'))::DOUBLE / count(*) AS good, (count(*) FILTER (WHERE by_rule = 'block'))::DOUBLE / count(*) AS bad FROM judged WHERE host <> '' GROUP BY host),
+links AS (SELECT host AS src, unnest(regexp_extract_all(html, '{href}', 1)) AS target FROM loc),
+edges AS (SELECT src, dst, count(*) AS n FROM (SELECT src, {host("regexp_replace(target, '^[^/]*//', '')")} AS dst FROM links) WHERE src <> '' AND dst <> '' AND src <> dst GROUP BY ALL),
+{moved("trust", "good", "src", "dst")}, {moved("doubt", "bad", "dst", "src")}
+SELECT page_id, host, path, rule, coalesce(by_rule, CASE WHEN coalesce(d.rank, 0) >= 0.1 * 0.15 AND coalesce(d.rank, 0) > coalesce(t.rank, 0) THEN 'block' ELSE 'allow' END) AS verdict
+FROM judged LEFT JOIN trust_rank t USING (host) LEFT JOIN doubt_rank d USING (host)
+"""
+
+
+ORACLE = _oracle()

@@ -68,4 +68,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op9_lm_scoring": op9_lm_scoring,
     "op10_mixing": op10_mixing,
 }
-ORACLE_SQL: dict[str, str] = {"op5_exact_dedup": exact_dedup.ORACLE}
+ORACLE_SQL: dict[str, str] = {"op2_link_trust": link_trust.ORACLE, "op5_exact_dedup": exact_dedup.ORACLE}
