@@ -216,7 +216,7 @@ def test_text_scores_word_by_word(spark, small):
     learn = own.where("not held_out")
     corpus, counts = lm_scoring.corpus_of(learn, None, 300)
     net = lm_scoring.train(learn, corpus, hidden=5)
-    w, h = {k: v.astype(np.float64) for k, v in net.w.items()}, 5
+    w, h = {k: v.astype(np.float16).astype(np.float64) for k, v in net.w.items()}, 5  # as workers get them
     rare = {bytes(r.word): r.c for r in counts.collect()}
     sig = lambda x: 1 / (1 + np.exp(-x))
 

@@ -20,7 +20,10 @@ count is 0; an empty table gives no rows.
 
 from __future__ import annotations
 
+import ctypes
+import glob
 import math
+import os
 from collections import Counter
 from collections.abc import Iterator
 from copy import copy
@@ -85,6 +88,14 @@ class Network:
         }
         self.w["bias"][:hidden] = -1.0
 
+    def __getstate__(self) -> dict:
+        """On the way to the workers numbers have 16 bits."""
+        return self.__dict__ | {"scratch": {}, "w": {k: w.astype(np.float16) for k, w in self.w.items()}}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__.update(state)
+        self.w = {k: w.astype(np.float32) for k, w in self.w.items()}
+
     def room(self, name: str) -> np.ndarray:
         """An array for a gradient, kept from window to window; only rows that the window has met are written and meant."""
         w = self.w[name]
@@ -273,6 +284,20 @@ class Lanes:
             yield np.ascontiguousarray(out.transpose(1, 2, 0))
 
 
+def one_thread() -> None:
+    """Lets the matrix library that numpy brings use one thread in this worker, where it can be told so.
+
+    Tasks already fill the cores; for products as small as these, more threads wait for each other most of the time.
+    """
+    for path in glob.glob(os.path.join(os.path.dirname(np.__file__), "..", "numpy.libs", "*openblas*")):
+        library = ctypes.CDLL(path)
+        for name in ("scipy_openblas_set_num_threads64_", "scipy_openblas_set_num_threads", "openblas_set_num_threads64_", "openblas_set_num_threads"):
+            tell = getattr(library, name, None)
+            if tell is not None:
+                tell(ctypes.c_int(1))
+                break
+
+
 class Trainer:
     """Adam over windows of lanes; the gradient is the mean over the window's tokens, its norm at most 1.
 
@@ -289,6 +314,7 @@ class Trainer:
 
     def run(self, documents: Iterator[tuple[int, np.ndarray]], lanes: int, span: int) -> int:
         np.seterr(over="ignore")
+        one_thread()
         net, tokens = self.net, 0
         track = Lanes(lanes, span, net.hidden)
         for x, y, number, first in track.windows(documents):
@@ -427,6 +453,7 @@ def train(docs: DataFrame, corpus: Corpus, hidden: int = 32, rounds: int = 2, sp
 
         copies = docs.where(share == k).select(text_or_empty().cast("binary").alias("text")).mapInArrow(trained, "piece int, n long, w binary")
         means = copies.repartition(PIECES, "piece").mapInArrow(_mean_of, "piece int, n long, w binary").collect()  # one copy of the weights
+        sent.destroy()  # nor do its files stay with the executors
         if means:
             change, at = np.concatenate([np.frombuffer(r["w"], np.float32) for r in sorted(means, key=lambda r: r["piece"])]), 0
             for name, w in list(net.w.items()):
@@ -467,6 +494,7 @@ def scored(docs: DataFrame, corpus: Corpus, net: Network, span: int = 32, lanes:
                     number += 1
 
         np.seterr(over="ignore")
+        one_thread()
         track, inputs = Lanes(lanes, span, own.hidden), own.inputs(slice(None))
         for x, y, number, first in track.windows(documents()):
             states, _, track.state = own.forward(x, first > 0, track.state, inputs)
