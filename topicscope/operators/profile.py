@@ -167,8 +167,9 @@ def find_composite_keys(df: DataFrame, most_columns: int = 3, exclude: tuple[str
 def sample_values(catalog: Catalog, k: int = 4000, mode: str = "coordinated", seed: int = 11) -> DataFrame:
     """tab, col, v: at most ``k`` values of each column.
 
-    ``coordinated`` keeps the k values of smallest hash, so a subset of a column stays a subset in the samples, and its sample is the
-    same wherever it is taken; ``reservoir`` keeps k different values by a hash that differs from column to column; ``bernoulli`` keeps
+    ``coordinated`` keeps the k values of smallest hash: its sample of a column is the same wherever it is taken, and values below a hash are in
+    all samples that reach it. A subset with fewer values than its superset reaches beyond the superset's sample, so an inclusion may be missed on
+    samples. ``reservoir`` keeps k different values by a hash that differs from column to column; ``bernoulli`` keeps
     each value with the chance that gives k on average. Ranks are taken per column in 64 parts first, so no column is sorted in one task.
     """
     if mode not in ("coordinated", "reservoir", "bernoulli"):

@@ -83,7 +83,7 @@ def reference_candidates(catalog: Catalog, profile: DataFrame | None = None, nam
     """Each column against each key of the same class in another table: sizes, cover, name likeness, inclusion.
 
     ``profile`` must hold exact distinct counts. ``sample``: inclusion, sizes and cover are taken from so many values of each column at most, those of
-    smallest hash, by which a subset stays a subset; keys come from all values. ``sets``: other value sets to compare. Values are grouped once for
+    smallest hash; keys come from all values. ``sets``: other value sets to compare. Values are grouped once for
     all pairs; nothing is joined pair by pair, and no table is scanned but for the catalog's written value counts or samples.
     """
     profile = profile if profile is not None else column_counts(catalog)
