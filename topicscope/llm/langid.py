@@ -6,8 +6,8 @@ as the mean over these n-grams. A document's score is the mean over its words; t
 
 Learning reads text and label of documents outside the held-out third, at most ``training_documents`` of them in
 expectation, drawn by a hash (the documented bound of the training sample). Counting is a map with pre-aggregated
-sums; each language keeps its ``words`` most frequent words and ``grams`` n-grams of each order, so the model that
-goes to all workers has a fixed bound per language.
+sums; each language keeps ``words`` words and ``grams`` n-grams of each order, namely the most frequent sixteenth of that number in each
+of 16 parts by hash, so no language is put in order in one task and the model that goes to all workers has a fixed bound per language.
 
 Defined results: text that is null or without any letter is ``und`` with score 0, as is everything when nothing
 could be learned; ties go to the first language by name; repeated rows are predicted alike; an empty table gives no
