@@ -2,10 +2,11 @@
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from topicscope.operators import clustering, components
 from topicscope.plans import experiments
-from topicscope.queries import ORACLES, QUERIES
+from topicscope.queries import ORACLES, QUERIES, relational
 from topicscope.sources.catalog import GIVEN
 
 
@@ -65,6 +66,15 @@ def test_range_join_of_whole_tables(spark, small):
     assert max(k for k, _ in equals_sql(spark, small, "o11_range_join")) > 1000
 
 
+def test_only_small_tables_are_sent_to_all_tasks(spark, small):
+    plan = lambda df: df._jdf.queryExecution().optimizedPlan().toString()
+    orders, lines = relational.t(spark, small, "orders"), relational.t(spark, small, "lineitem")
+    many = spark.range(9_000_000).select(F.col("id").alias("o_orderkey"), F.lit("5-LOW").alias("o_orderpriority"))
+    assert "strategy=broadcast" in plan(relational.inner_join(orders, lines, "broadcast"))
+    assert "strategy=broadcast" not in plan(relational.inner_join(many, lines, "broadcast"))
+    assert len(equals_sql(spark, small, "o07_inner_join_broadcast")) == 5
+
+
 def test_scan_of_the_whole_table(spark, small):
     assert max(k for k, _ in equals_sql(spark, small, "o01_pruned_scan")) >= 500
 
