@@ -51,6 +51,15 @@ def test_small_languages_are_scored(spark, tmp_path):
     assert r.precision == pytest.approx(1) and r.recall < 0.7
 
 
+def test_rare_words_of_short_texts_make_no_items(spark, tmp_path):
+    """All words of these texts are equally frequent; the shared one counts, and every document is scored still."""
+    word = lambda i: "".join(chr(97 + int(c)) for c in f"{i:05}")
+    rows = [(i, f"{s} rare{word(i)}", s) for i, s in enumerate(["the", "der"] * 150)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(f"{tmp_path}/documents.parquet")
+    (r,) = experiments.document_languages(spark, str(tmp_path)).collect()
+    assert r["items"] == 2 and r.gold == 2 * 150 * 149 // 2 and r.precision == r.recall == pytest.approx(1)
+
+
 def equals_sql(spark, folder, key):
     c = duckdb.connect()
     for t in GIVEN:
