@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from topicscope.queries import ORACLES, QUERIES
 from topicscope.sources.catalog import GIVEN
 
-KEYS = ["a01_votes", "a01_weighted_votes"]
+KEYS = ["a01_votes", "a01_weighted_votes", "a02_disagreement"]
 
 
 @pytest.fixture(scope="module")
