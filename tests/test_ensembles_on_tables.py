@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from topicscope.queries import ORACLES, QUERIES
 from topicscope.sources.catalog import GIVEN
 
-KEYS = ["a01_votes", "a01_weighted_votes", "a02_disagreement", "a02_worked_disagreement", "a03_exhaustive_search", "a04_worked_meta", "a05_worked_meta_average", "a05_worked_meta_complete", "a06_majority_average", "a01_votes_given"]
+KEYS = ["a01_votes", "a01_weighted_votes", "a02_disagreement", "a02_worked_disagreement", "a03_exhaustive_search", "a04_worked_meta", "a05_worked_meta_average", "a05_worked_meta_complete", "a06_majority_average", "a01_votes_given", "a02_disagreement_given"]
 
 
 @pytest.fixture(scope="module")
