@@ -75,6 +75,25 @@ def test_range_join_of_whole_tables(spark, small):
     assert max(k for k, _ in equals_sql(spark, small, "o11_range_join")) > 1000
 
 
+def test_a_crowded_day_is_shared_out(spark, monkeypatch):
+    """All left rows on one day: the pairs are compared in several tasks, and all are found."""
+    monkeypatch.setattr(relational, "PAIRS", 1000, raising=False)
+    left = spark.range(300).select("id", F.expr("timestamp '2000-01-03 00:00:00' + make_interval(0, 0, 0, 0, 0, id % 30)").alias("at"))
+    right = spark.range(900).select(F.col("id").alias("other"), F.expr("timestamp '2000-01-01 00:00:00' + make_interval(0, 0, 0, id % 60)").alias("lo")).withColumn("hi", F.expr("lo + INTERVAL 2 DAY"))
+    for k, v in (("adaptive.coalescePartitions.enabled", "false"), ("autoBroadcastJoinThreshold", "-1")):
+        spark.conf.set(f"spark.sql.{k}", v)
+    try:
+        found = relational.range_join(left, right, "at", "lo", "hi", 1).select("id", "other", F.spark_partition_id().alias("task")).collect()
+    finally:
+        spark.conf.unset("spark.sql.adaptive.coalescePartitions.enabled")
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    on = [(r.id, r["at"]) for r in left.collect()]
+    to = [(r.other, r.lo, r.hi) for r in right.collect()]
+    assert sorted((r.id, r.other) for r in found) == sorted((i, o) for i, at in on for o, lo, hi in to if lo <= at <= hi)
+    assert len({r.task for r in found}) > 4
+    assert relational.range_join(left.where("id < 0"), right, "at", "lo", "hi", 1).count() == 0
+
+
 def test_only_small_tables_are_sent_to_all_tasks(spark, small):
     plan = lambda df: df._jdf.queryExecution().optimizedPlan().toString()
     orders, lines = relational.t(spark, small, "orders"), relational.t(spark, small, "lineitem")
