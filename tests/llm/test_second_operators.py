@@ -165,6 +165,29 @@ def test_output_is_a_distribution():
     assert np.exp(net.output(states, np.arange(64))[0]).sum() == pytest.approx(1, abs=1e-5)
 
 
+def test_only_met_classes_have_gradients():
+    """Gradients of output weights are no larger than what the window has met, and equal the sum over its tokens; huge logits stay finite."""
+    rng = np.random.default_rng(3)
+    net = lm_scoring.Network(np.full(4096, 2.0), 6)
+    y, states = np.r_[np.arange(5), rng.integers(640, 704, 30)], rng.uniform(-1, 1, (6, 35)).astype(np.float32)
+    grads = net.output(states, y, np.full(35, 1 / 35, np.float32))[1]
+    want = np.zeros((4096, 6))
+    for t, word in enumerate(y):
+        low, high = net.bounds[net.class_of[word]], net.bounds[net.class_of[word] + 1]
+        p = np.exp(net.w["word"][low:high] @ states[:, t] + net.w["word_bias"][low:high])
+        p /= p.sum()
+        p[word - low] -= 1
+        want[low:high] += np.outer(p, states[:, t]) / 35
+    assert set(grads["word"].parts) == {int(net.bounds[net.class_of[w]]) for w in y}
+    assert grads["word"].squares == pytest.approx((want**2).sum(axis=1), abs=1e-6)
+    w, by = net.w["word"].copy(), rng.random(4096).astype(np.float32)
+    grads["word"].take(w, by)
+    assert w == pytest.approx(net.w["word"] - by[:, None] * want, abs=1e-6)
+    net.w["word"] *= 10_000
+    with np.errstate(over="ignore"):
+        assert np.isfinite(net.output(states, y)[0]).all()
+
+
 @pytest.mark.parametrize("which", ["odd_documents", "no_documents", "documents"])
 def test_scores(which, request, spark, small):
     docs = spark.read.parquet(small.replace("0.001", "0.01") + "/documents.parquet") if which == "documents" else request.getfixturevalue(which)
