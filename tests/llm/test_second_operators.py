@@ -188,6 +188,63 @@ def test_only_met_classes_have_gradients():
         assert np.isfinite(net.output(states, y)[0]).all()
 
 
+def test_grouped_classes_are_a_distribution_and_have_gradients():
+    rng = np.random.default_rng(4)
+    net = lm_scoring.Network(rng.integers(1, 50, 9000).astype(float), 4)
+    net.w = {k: v.astype(np.float64) for k, v in net.w.items()}
+    assert net.plain < 2048 and (9000 - net.plain) % 1024 == 0 and net.bounds[-1] == 9000
+    assert np.exp(net.output(np.repeat(rng.standard_normal((4, 1)), 9000, axis=1), np.arange(9000))[0]).sum() == pytest.approx(1, abs=1e-9)
+    y = np.r_[np.full(40, net.plain + 20), net.plain + np.arange(15), net.plain + 5000, 8999, 8999, 8980, 3]  # groups of 1, 3, 15 and 40 tokens
+    states, use = rng.uniform(-1, 1, (4, len(y))), np.full(len(y), 1 / len(y))
+    _, grads, back = net.output(states, y, use)
+    loss = lambda: -net.output(states, y)[0].sum() / len(y)
+    for name in ("group", "member"):
+        made, bias = np.zeros(net.w[name].shape), np.zeros(net.w[name].shape[:2])
+        for i, (part, q) in enumerate(zip(grads[name].parts, grads[name].squares, strict=True)):
+            bias[part[0]], before = grads[name].bias[i], net.w[name].copy()
+            grads[name].take(net.w[name], i, np.ones(q.shape))
+            made[part[0]], net.w[name] = (before - net.w[name])[part[0]], before
+            assert q == pytest.approx((made[part[0]] ** 2).sum(axis=2))
+        for of, w in ((made, net.w[name]), (bias, net.w[name + "_bias"])):
+            met = np.argwhere(of)
+            for spot in map(tuple, [*met[rng.integers(0, len(met), 8)], *(rng.integers(0, w.shape) for _ in range(3))]):
+                old = w[spot]
+                w[spot] = old + 1e-4
+                up = loss()
+                w[spot] = old - 1e-4
+                down = loss()
+                w[spot] = old
+                assert of[spot] == pytest.approx((up - down) / 2e-4, abs=1e-7), name
+    for h, t in ((0, 0), (1, 45), (3, 56)):
+        old = states[h, t]
+        states[h, t] = old + 1e-4
+        up = loss()
+        states[h, t] = old - 1e-4
+        down = loss()
+        states[h, t] = old
+        assert back[h, t] == pytest.approx((up - down) / 2e-4, abs=1e-7)
+
+
+def test_a_rare_word_moves_its_group_alone():
+    net = lm_scoring.Network(np.r_[np.arange(65_538, 0, -1)].astype(float), 16)
+    before = {k: w.copy() for k, w in net.w.items()}
+    assert lm_scoring.Trainer(net, 0.01).run(iter([(0, np.array([60_000, lm_scoring.END]))]), 8, 32) == 2
+    moved = {k: int((net.w[k] != w).reshape(-1, w.shape[-1]).any(axis=1).sum()) for k, w in before.items()}
+    low, high = net.bounds[net.class_of[lm_scoring.END]], net.bounds[net.class_of[lm_scoring.END] + 1]
+    assert moved["member"] == 16 and moved["group"] == 64 and moved["word"] == high - low  # one class of some thousand rows before
+
+
+def test_long_documents_do_not_run_on_beside_empty_lanes():
+    docs = [(i, np.full(n, i)) for i, n in enumerate([40] * 64 + [640])]
+    track, windows, seen = lm_scoring.Lanes(8, 10, 3), 0, Counter()
+    for x in track.windows(iter(docs)):
+        track.state = np.zeros((3, x.shape[2]), np.float32)
+        windows += 1
+        seen.update(x[1][x[2] >= 0].tolist())
+    assert seen == {i: len(d) for i, d in docs}
+    assert windows <= 65  # 96 in the order in which they come
+
+
 @pytest.mark.parametrize("which", ["odd_documents", "no_documents", "documents"])
 def test_scores(which, request, spark, small):
     docs = spark.read.parquet(small.replace("0.001", "0.01") + "/documents.parquet") if which == "documents" else request.getfixturevalue(which)
