@@ -94,6 +94,27 @@ def test_a_crowded_day_is_shared_out(spark, monkeypatch):
     assert relational.range_join(left.where("id < 0"), right, "at", "lo", "hi", 1).count() == 0
 
 
+def test_rows_of_equal_values_are_compared_in_blocks(spark):
+    """A range join's merge compares and returns blocks of rows, not rows; ids without a value, columns of one name and values without rows beside them stay."""
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    nodes = lambda p: [p, *(x for i in range(p.children().size()) for x in nodes(p.children().apply(i)))]
+    try:
+        left = spark.range(1500).selectExpr("if(id = 7, null, id) AS id", "timestamp '2000-01-03 00:00:00' + make_interval(0, 0, 0, id % 3) AS at")
+        right = spark.range(600).selectExpr("if(id = 5, null, id) AS id", "id % 7 AS more", "if(id = 9, null, timestamp '2000-01-01 00:00:00' + make_interval(0, 0, 0, id % 2)) AS lo").withColumn("hi", F.expr("lo + INTERVAL 2 DAY"))
+        joined = relational.range_join(left, right, "at", "lo", "hi", 1)
+        assert joined.columns == ["id", "at", "id", "more", "lo", "hi"]
+        key = lambda r: tuple((x is None, x) for x in r)
+        found = sorted(map(tuple, joined.collect()), key=key)
+        on, to = list(map(tuple, left.collect())), list(map(tuple, right.collect()))
+        assert found == sorted(((*a, *b) for a in on for b in to if b[2] is not None and b[2] <= a[1] <= b[3]), key=key)
+        (merged,) = (n.metrics().apply("numOutputRows").value() for n in nodes(joined._jdf.queryExecution().executedPlan()) if n.nodeName() == "SortMergeJoin")
+        assert len(found) > 400_000 and 0 < merged * 500 < len(found)
+        times, spans = left.select("at"), right.select("lo", "hi")
+        assert relational.range_join(times, spans, "at", "lo", "hi", 1).count() == len(found)
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+
+
 def test_only_small_tables_are_sent_to_all_tasks(spark, small):
     plan = lambda df: df._jdf.queryExecution().optimizedPlan().toString()
     orders, lines = relational.t(spark, small, "orders"), relational.t(spark, small, "lineitem")
